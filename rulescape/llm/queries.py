@@ -11,6 +11,8 @@ from .langid import identify_languages
 from .mixing import mix_to_weights
 from .packing import pack_documents
 from .simhash import near_duplicates
+from .substring_dedup import remove_repeated_words
+from .suffix_dedup import remove_repeated_bytes
 from .url_filter import judge_urls, parse_rules
 from .vector_search import nearest_neighbours
 
@@ -42,10 +44,18 @@ def op4_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_to_weights(_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeated_words(_table(spark, sf_dir, "documents")).drop("n_spans")
+
+
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify_languages(_table(spark, sf_dir, "documents"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeated_bytes(_table(spark, sf_dir, "documents"))
+
+
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_groups(_table(spark, sf_dir, "documents")).drop("raw_hash")
 
@@ -65,7 +75,9 @@ QUERIES = {
     "op2_chat_format": op2_chat_format,
     "op3_vector_search": op3_vector_search,
     "op4_mix_sources": op4_mix_sources,
+    "op5_substring_dedup": op5_substring_dedup,
     "op6_language_id": op6_language_id,
+    "op7_suffix_dedup": op7_suffix_dedup,
     "op8_exact_dedup": op8_exact_dedup,
     "op9_pack_sequences": op9_pack_sequences,
     "op10_url_filter": op10_url_filter,
@@ -112,6 +124,47 @@ WITH d AS (
 SELECT doc_id, size, source_size, target,
   CAST(CASE WHEN source_size = 0 THEN 0 ELSE (budget // source_size) * size + greatest(0, least(size, budget % source_size - start)) END AS BIGINT) AS taken
 FROM e""",
+    "op5_substring_dedup": f"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), {_WORDS}) AS ws FROM documents WHERE doc_id IS NOT NULL
+), w AS (
+  SELECT doc_id, i, array_to_string(ws[i:i + 12], ' ') AS k FROM d, unnest(range(1, len(ws) - 11)) AS r(i)
+), l AS (
+  SELECT k, min(doc_id) AS least FROM w GROUP BY k
+), g AS (
+  SELECT DISTINCT doc_id, i + j AS p FROM w JOIN l USING (k), unnest(range(0, 13)) AS r(j) WHERE least < doc_id
+), p AS (
+  SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS p FROM d
+), a AS (
+  SELECT p.doc_id, count(g.p) AS n_removed, coalesce(string_agg(p.word, ' ' ORDER BY p.p) FILTER (g.p IS NULL), '') AS kept
+  FROM p LEFT JOIN g ON p.doc_id = g.doc_id AND p.p = g.p GROUP BY p.doc_id
+)
+SELECT d.doc_id, CAST(len(d.ws) AS BIGINT) AS n_words, coalesce(a.n_removed, 0) AS n_removed, sha256(coalesce(a.kept, '')) AS kept_sha256
+FROM d LEFT JOIN a ON d.doc_id = a.doc_id""",
+    "op7_suffix_dedup": """
+WITH d AS (
+  SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, CAST(octet_length(encode(coalesce(text, ''))) AS BIGINT) AS n FROM documents WHERE doc_id IS NOT NULL
+), w AS (
+  SELECT doc_id, i, substr(h, 2 * i + 1, 100) AS k FROM d, unnest(range(0, n - 49)) AS r(i)
+), l AS (
+  SELECT k, min(doc_id) AS least FROM w GROUP BY k
+), s AS (
+  SELECT doc_id, i, lag(i) OVER (PARTITION BY doc_id ORDER BY i) AS before FROM w JOIN l USING (k) WHERE least < doc_id
+), c AS (
+  SELECT doc_id, i, sum(CASE WHEN before IS NULL OR i > before + 50 THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY i) AS span FROM s
+), r AS (
+  SELECT doc_id, span, min(i) AS a, max(i) + 50 AS b, row_number() OVER (PARTITION BY doc_id ORDER BY span) AS place FROM c GROUP BY doc_id, span
+), x AS (
+  SELECT r.doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY r.doc_id ORDER BY place), 0) AS prior FROM r
+), y AS (
+  SELECT x.doc_id, count(*) AS n_spans, CAST(sum(b - a) AS BIGINT) AS n_removed,
+    string_agg(substr(d.h, CAST(2 * prior + 1 AS BIGINT), CAST(2 * (a - prior) AS BIGINT)), '' ORDER BY a)
+      || substr(any_value(d.h), CAST(2 * max(b) + 1 AS BIGINT)) AS kept
+  FROM x JOIN d ON x.doc_id = d.doc_id GROUP BY x.doc_id
+)
+SELECT d.doc_id, d.n AS n_bytes, coalesce(y.n_removed, 0) AS n_removed, coalesce(y.n_spans, 0) AS n_spans,
+  sha256(unhex(coalesce(y.kept, d.h))) AS kept_sha256
+FROM d LEFT JOIN y ON d.doc_id = y.doc_id""",
     "op8_exact_dedup": """
 WITH d AS (
   SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents WHERE doc_id IS NOT NULL
