@@ -27,9 +27,9 @@ from .common import partitions_for, stash
 
 CAPACITY = 2048
 #: Fillings tried around one largest piece, and branches tried in all; beyond them the best-fit filling goes on alone.
-FILLINGS, BRANCHES = 24, 4000
-#: Different words whose ids a worker remembers; beyond that it forgets them and goes on.
-REMEMBERED = 300_000
+FILLINGS, BRANCHES = 12, 256
+#: Different words of a generation whose ids a worker remembers.
+REMEMBERED = 350_000
 
 
 # ---------------------------------------------------------------- solving a table of counts
@@ -49,17 +49,16 @@ class Packing:
 
 def lower_bound(counts: dict[int, int], capacity: int) -> int:
     """No packing has fewer bins: the best, over thresholds, of counting large pieces alone and pouring the rest."""
-    total = sum(length * n for length, n in counts.items())
-    best = -(-total // capacity)
-    lengths = sorted(counts)
-    for low in [0, *(x for x in lengths if 2 * x <= capacity)]:
-        alone = sum(n for x, n in counts.items() if x > capacity - low)
-        half = [(x, counts[x]) for x in lengths if 2 * x > capacity and x <= capacity - low]
-        many = sum(n for _, n in half)
-        space = many * capacity - sum(x * n for x, n in half)
-        small = sum(x * counts[x] for x in lengths if low <= x and 2 * x <= capacity)
-        best = max(best, alone + many + max(0, -(-(small - space) // capacity)))
-    return best
+    table = np.zeros(capacity + 2, dtype=np.int64)
+    table[list(counts)] = list(counts.values())
+    number, words = np.cumsum(table), np.cumsum(table * np.arange(capacity + 2))  # of lengths up to x
+    low = np.arange(capacity // 2 + 1)
+    alone = number[capacity] - number[capacity - low]
+    many = number[capacity - low] - number[capacity // 2]
+    space = many * capacity - (words[capacity - low] - words[capacity // 2])
+    small = words[capacity // 2] - np.where(low > 0, words[low - 1], 0)
+    bound = alone + many + np.maximum(0, -(-(small - space) // capacity))
+    return max(int(bound.max()), -(-int(words[capacity]) // capacity))
 
 
 def best_fit(counts: dict[int, int], capacity: int) -> Packing:
@@ -133,7 +132,7 @@ def fillings(counts: dict[int, int], largest: int, capacity: int, most: int = FI
         return [()]
     found: list[tuple[int, ...]] = [(sizes[0],)]
     seen = {found[0]}
-    budget = [60 * most]
+    budget = [30 * most]
 
     def grow(at: int, chosen: tuple[int, ...], left: int) -> None:
         for i in range(at, len(sizes)):
@@ -206,20 +205,96 @@ def complete_bins(counts: dict[int, int], capacity: int = CAPACITY, branches: in
 # ---------------------------------------------------------------- tokens
 
 
+#: A word of letters (their lower case is one letter each and composed) with marks behind it: two tokenizer words.
+_PLAIN = r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?|-]*)"
+
+
 class _Ids(dict):
-    """Ids, as little-endian 32-bit bytes, of what lies between blanks and line breaks; the tokenizer never joins across them."""
+    """Ids, as little-endian 32-bit bytes, of what lies between blanks and line breaks.
 
-    def __init__(self, tokenizer) -> None:
-        super().__init__()
-        self.tokenizer = tokenizer
+    Serves tokenizers that drop white space and so never join across it; others get whole texts.  Words are remembered
+    in two generations: when the young one is full, it becomes the old one, and what is met again moves up.
+    """
+
+    def __init__(self, path: str) -> None:
+        import re
+
+        from tokenizers import Tokenizer
 
-    def __missing__(self, chunk: str) -> bytes:
-        if len(self) > REMEMBERED:
+        super().__init__()
+        self.tokenizer = Tokenizer.from_file(path)
+        self.old: dict[str, bytes] = {}
+        self.stems: dict[str, bytes] = {}
+        self.old_stems: dict[str, bytes] = {}
+        self.plain = re.compile(_PLAIN).fullmatch
+        encode = lambda *parts: [i for p in parts for i in self.tokenizer.encode(p, add_special_tokens=False).ids]
+        suffix = getattr(self.tokenizer.model, "end_of_word_suffix", None)
+        self.splits = encode("one two\nThree") == encode("one", "two", "Three")
+        self.stemmed = bool(suffix) and encode("Éone,|- TWO") == encode("éone", ",|-", "two")
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(True), dtype=bool)
+        self.ends[[i for word, i in self.tokenizer.get_vocab(False).items() if suffix and word.endswith(suffix)]] = True
+
+    def learn(self, chunks: set[str]) -> None:
+        """Encode the chunks that are not known, many in one go."""
+        if len(self) + len(chunks) > REMEMBERED:
+            self.old = dict(self)
             self.clear()
-        ids = np.asarray(self.tokenizer.encode(chunk, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        if len(chunk) <= 64:
-            self[chunk] = ids
-        return ids
+        if len(self.stems) > REMEMBERED:
+            self.old_stems, self.stems = self.stems, {}
+        new = chunks.difference(self)
+        parts: dict[str, tuple[str, str]] = {}
+        stems: set[str] = set()
+        other: list[str] = []
+        for c in new:
+            if (ids := self.old.get(c)) is not None:
+                self[c] = ids
+            elif self.stemmed and (m := self.plain(c)):
+                parts[c] = m[1].lower(), m[2]
+                stems.update(parts[c])
+            else:
+                other.append(c)
+        for at in range(0, len(other), 4096):
+            some = other[at : at + 4096]
+            self.update(zip(some, (np.asarray(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch(some, add_special_tokens=False)), strict=True))
+        stems.discard("")
+        wanted = []
+        for w in stems.difference(self.stems):
+            if (ids := self.old_stems.get(w)) is not None:
+                self.stems[w] = ids
+            else:
+                wanted.append(w)
+        for at in range(0, len(wanted), 4096):
+            some = wanted[at : at + 4096]
+            ids = np.asarray(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u4")
+            cut = (np.flatnonzero(self.ends[ids]) + 1).tolist()
+            if len(cut) != len(some):
+                raise ValueError("the tokenizer does not end every word once")
+            raw = ids.tobytes()
+            self.stems.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(some, [0, *cut], cut, strict=False))
+        stem = self.stems
+        stem[""] = b""
+        for c, (word, marks) in parts.items():
+            self[c] = stem[word] + stem[marks]
+
+    def encoded(self, text: str) -> bytes:
+        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+
+    def of_all(self, texts: list[str | None]) -> list[bytes]:
+        if not self.splits:
+            return [self.encoded(t) if t else b"" for t in texts]
+        split = [t.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") if t else [] for t in texts]
+        self.learn(set().union(*split))
+        return [b"".join(map(self.__getitem__, chunks)) for chunks in split]
+
+
+def _worker_ids(path: str) -> _Ids:
+    """One memory of words for each Python worker, over all tasks that it runs."""
+    import sys
+
+    held = sys.__dict__.setdefault("_rulescape_ids", {})
+    if path not in held:
+        held[path] = _Ids(path)
+    return held[path]
 
 
 PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long"
@@ -229,22 +304,25 @@ def tokenised_pieces(docs: DataFrame, tokenizer_path: str, capacity: int, id_col
     """Pieces of at most ``capacity`` tokens of every whole text and its end token 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from tokenizers import Tokenizer
-
-        ids_of = _Ids(Tokenizer.from_file(tokenizer_path))
-        breaks = str.maketrans("\n\t\r", "   ")
+        ids_of = _worker_ids(tokenizer_path)
         end = b"\0\0\0\0"
-        for batch in batches:
+
+        def some(docs: list, texts: list) -> pa.RecordBatch:
             rows: list[tuple] = []
-            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                ids = b"".join(map(ids_of.__getitem__, text.translate(breaks).split(" "))) + end if text else end
+            for doc, ids in zip(docs, ids_of.of_all(texts), strict=True):
+                ids += end
                 for piece, at in enumerate(range(0, len(ids), 4 * capacity)):
                     part = ids[at : at + 4 * capacity]
                     rows.append((doc, piece, at // 4, len(part) // 4, zlib.crc32(part), part))
             columns = list(zip(*rows, strict=True)) if rows else [[]] * 6
             kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.binary()]
             names = ["doc_id", "piece", "start", "length", "ids_crc32", "ids"][: 5 + with_ids]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)][: 5 + with_ids], names)
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)][: 5 + with_ids], names)
+
+        for batch in batches:
+            docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+            for at in range(0, len(docs), 512):
+                yield some(docs[at : at + 512], texts[at : at + 512])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     return rows.mapInArrow(run, PIECES + (", ids binary" if with_ids else ""))
