@@ -156,7 +156,7 @@ def tilted_groups(periods: DataFrame, schedule: list[tuple[int, int]] | None = N
     newest = F.max("period_id").over(Window.partitionBy())
     age = newest - F.col("period_id")  # the period table is small
     if base:
-        slot = F.floor(F.log(F.lit(float(base)), (age + 1).cast("double")) + F.lit(1e-12)).cast("int")
+        slot = F.floor(F.ln((age + 1).cast("double")) / F.ln(F.lit(float(base))) + F.lit(1e-12)).cast("int")
     else:
         slot, start, number = None, 0, 0
         for at, (width, keep) in enumerate(schedule):

@@ -158,3 +158,8 @@ def load(spark, path: str, cfg: MiningConfig, index_cfg: IndexConfig | None = No
 
     names = ("archive", "regions", "edges", "grid", "shards")
     return RuleIndex(cfg, *(table(n) for n in ("periods", "itemsets", "rules", "locations")), index_cfg=index_cfg or IndexConfig(), **{n: table(n) for n in names})
+
+
+def index_of_items(index: RuleIndex) -> DataFrame:
+    """The item shards, built if the index has none."""
+    return index.shards if index.shards is not None else item_shards(index.rules)

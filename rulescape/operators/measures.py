@@ -20,8 +20,14 @@ def summarise(trajectory: DataFrame, m: int, eps: float = 0.0, absent: str = "ze
     earlier = F.when(F.col("place") == 0, 0).when(gap_before, (F.abs(F.col("support")) > eps).cast("int")).otherwise((F.abs(F.col("support") - F.col("_before")) > eps).cast("int"))
     gap_after = (F.col("place") < m - 1) & (F.coalesce("_after", F.lit(m)) > F.col("place") + 1)
     later = F.when(gap_after, (F.abs(F.col("support")) > eps).cast("int")).otherwise(0)
-    number = F.lit(float(m)) if absent == "zero" else F.count("*").cast("double")
-    spread = lambda c: F.sqrt(F.greatest(F.lit(0.0), F.sum(F.col(c) * F.col(c)) / number - (F.sum(c) / number) * (F.sum(c) / number)))
+    n = F.count("*")
+    zeros = 1.0 - n / F.lit(float(m)) if absent == "zero" else F.lit(0.0)
+    number = F.lit(float(m)) if absent == "zero" else n
+
+    def spread(c: str):
+        """Deviation of what is there, widened by the zeros; no difference of large numbers is taken."""
+        return F.sqrt((n * F.var_pop(c) + n * F.avg(c) * F.avg(c) * zeros) / number)
+
     changes = F.sum(earlier + later)
     return rows.groupBy("rule_key").agg(
         (F.count_if("valid") / F.lit(m)).alias("coverage"),
