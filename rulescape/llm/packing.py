@@ -13,6 +13,7 @@ are packed as often as they come.  Other columns are ignored, whatever their nam
 
 from __future__ import annotations
 
+import json
 import zlib
 from bisect import bisect_right
 from collections.abc import Iterator
@@ -29,7 +30,7 @@ CAPACITY = 2048
 #: Fillings tried around one largest piece, and branches tried in all; beyond them the best-fit filling goes on alone.
 FILLINGS, BRANCHES = 12, 256
 #: Different words of a generation whose ids a worker remembers.
-REMEMBERED = 350_000
+REMEMBERED = 600_000
 
 
 # ---------------------------------------------------------------- solving a table of counts
@@ -205,15 +206,20 @@ def complete_bins(counts: dict[int, int], capacity: int = CAPACITY, branches: in
 # ---------------------------------------------------------------- tokens
 
 
-#: A word of letters (their lower case is one letter each and composed) with marks behind it: two tokenizer words.
-_PLAIN = r"([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,;:!?|-]*)"
+#: Fixed values of the tokenizer file that the fast way is made for: its normalisers, and its pattern of words.
+NORMALIZERS = ["NFC", "Replace", "Lowercase"]
+WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: The same words in texts of ASCII and Latin letters, lower-cased; letters first, as most words are.
+_LATIN_WORDS = r"[a-zß-öø-ÿ]+|[0-9]|'s|'t|'re|'ve|'m|'ll|'d|[^\sa-zß-öø-ÿ0-9]+"
 
 
-class _Ids(dict):
-    """Ids, as little-endian 32-bit bytes, of what lies between blanks and line breaks.
+class _Ids:
+    """Ids of texts, as little-endian 32-bit bytes.
 
-    Serves tokenizers that drop white space and so never join across it; others get whole texts.  Words are remembered
-    in two generations: when the young one is full, it becomes the old one, and what is met again moves up.
+    Where the tokenizer lower-cases, drops white space and splits words by the pattern above, texts of ASCII and Latin
+    letters are split here, and each different word is encoded once, many in one go.  Words are remembered in two
+    generations: when the young one is full, it becomes the old one, and what is met again moves up.  All other texts
+    and tokenizers go through the library whole.
     """
 
     def __init__(self, path: str) -> None:
@@ -221,71 +227,60 @@ class _Ids(dict):
 
         from tokenizers import Tokenizer
 
-        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
+        self.ids: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
-        self.stems: dict[str, bytes] = {}
-        self.old_stems: dict[str, bytes] = {}
-        self.plain = re.compile(_PLAIN).fullmatch
-        encode = lambda *parts: [i for p in parts for i in self.tokenizer.encode(p, add_special_tokens=False).ids]
-        suffix = getattr(self.tokenizer.model, "end_of_word_suffix", None)
-        self.splits = encode("one two\nThree") == encode("one", "two", "Three")
-        self.stemmed = bool(suffix) and encode("Éone,|- TWO") == encode("éone", ",|-", "two")
+        file = json.loads(self.tokenizer.to_str())
+        kinds = [n.get("type") for n in (file.get("normalizer") or {}).get("normalizers", [])]
+        split = ((file.get("pre_tokenizer") or {}).get("pretokenizers") or [{}])[0].get("pattern", {}).get("Regex")
+        suffix = file["model"].get("end_of_word_suffix")
+        self.fast = kinds == NORMALIZERS and split == WORDS and bool(suffix)
+        self.specials = [a["content"] for a in file.get("added_tokens", [])]
+        self.words = re.compile(_LATIN_WORDS).findall
+        # Blanks that the two libraries class alike, the other ASCII, and the letters.
+        plain = [*b"\t\n\x0b\x0c\r", *range(32, 127), *range(0xC0, 0xD7), *range(0xD8, 0xF7), *range(0xF8, 0x100)]
+        self.plain = bytes(plain)
         self.ends = np.zeros(self.tokenizer.get_vocab_size(True), dtype=bool)
         self.ends[[i for word, i in self.tokenizer.get_vocab(False).items() if suffix and word.endswith(suffix)]] = True
 
-    def learn(self, chunks: set[str]) -> None:
-        """Encode the chunks that are not known, many in one go."""
-        if len(self) + len(chunks) > REMEMBERED:
-            self.old = dict(self)
-            self.clear()
-        if len(self.stems) > REMEMBERED:
-            self.old_stems, self.stems = self.stems, {}
-        new = chunks.difference(self)
-        parts: dict[str, tuple[str, str]] = {}
-        stems: set[str] = set()
-        other: list[str] = []
-        for c in new:
-            if (ids := self.old.get(c)) is not None:
-                self[c] = ids
-            elif self.stemmed and (m := self.plain(c)):
-                parts[c] = m[1].lower(), m[2]
-                stems.update(parts[c])
-            else:
-                other.append(c)
-        for at in range(0, len(other), 4096):
-            some = other[at : at + 4096]
-            self.update(zip(some, (np.asarray(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch(some, add_special_tokens=False)), strict=True))
-        stems.discard("")
-        wanted = []
-        for w in stems.difference(self.stems):
-            if (ids := self.old_stems.get(w)) is not None:
-                self.stems[w] = ids
-            else:
-                wanted.append(w)
-        for at in range(0, len(wanted), 4096):
-            some = wanted[at : at + 4096]
+    def _split(self, text: str) -> list[str] | None:
+        if not self.fast:
+            return None
+        try:
+            raw = text.encode("latin-1")
+        except UnicodeEncodeError:
+            return None
+        if raw.translate(None, self.plain) or any(s in text for s in self.specials):
+            return None
+        return self.words(text.lower())
+
+    def _learn(self, words: set[str]) -> None:
+        if len(self.ids) > REMEMBERED:
+            self.old, self.ids = self.ids, {}
+        new = words.difference(self.ids)
+        if self.old:
+            known = new.intersection(self.old)
+            self.ids.update(zip(known, map(self.old.__getitem__, known), strict=True))
+            new -= known
+        wanted = list(new)
+        for at in range(0, len(wanted), 8192):
+            some = wanted[at : at + 8192]
             ids = np.asarray(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u4")
-            cut = (np.flatnonzero(self.ends[ids]) + 1).tolist()
+            cut = (4 * (np.flatnonzero(self.ends[ids]) + 1)).tolist()
             if len(cut) != len(some):
                 raise ValueError("the tokenizer does not end every word once")
             raw = ids.tobytes()
-            self.stems.update((w, raw[4 * a : 4 * b]) for w, a, b in zip(some, [0, *cut], cut, strict=False))
-        stem = self.stems
-        stem[""] = b""
-        for c, (word, marks) in parts.items():
-            self[c] = stem[word] + stem[marks]
+            self.ids.update((w, raw[a:b]) for w, a, b in zip(some, [0, *cut], cut, strict=False))
+
+    def of_all(self, texts: list[str | None]) -> list[bytes]:
+        split = [self._split(t) if t else [] for t in texts]
+        self._learn(set().union(*(s for s in split if s)))
+        get = self.ids.__getitem__
+        return [b"".join(map(get, s)) if s is not None else self.encoded(t) for s, t in zip(split, texts, strict=True)]
 
     def encoded(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
-    def of_all(self, texts: list[str | None]) -> list[bytes]:
-        if not self.splits:
-            return [self.encoded(t) if t else b"" for t in texts]
-        split = [t.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") if t else [] for t in texts]
-        self.learn(set().union(*split))
-        return [b"".join(map(self.__getitem__, chunks)) for chunks in split]
-
 
 def _worker_ids(path: str) -> _Ids:
     """One memory of words for each Python worker, over all tasks that it runs."""
