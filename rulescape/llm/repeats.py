@@ -72,7 +72,7 @@ class RangeHash:
 
 
 #: A phrase: document, first window's start, windows, and hashes of the anchor, its half contexts and the whole.
-PHRASE = ["doc", "start", "n", "key", "left", "right", "whole", "check"]
+PHRASE = ["doc", "start", "n", "key", "left", "right", "whole"]
 
 
 class Parser:
@@ -137,27 +137,40 @@ class Parser:
 
 
 def _pack(columns: list[np.ndarray]) -> bytes:
-    """Columns one after the other; the first are documents."""
-    return len(columns[0]).to_bytes(4, "little") + b"".join(np.ascontiguousarray(c).tobytes() for c in columns)
+    """Columns one after the other, each in the fewest bytes its values need; documents, the first, as steps from the least.
+
+    Columns that hold numbers are sorted by document, so the steps are small and their bytes repeat.
+    """
+    doc = columns[0]
+    first = int(doc[0]) if len(doc) else 0
+    steps = np.diff(doc, prepend=first)
+    out = [len(doc).to_bytes(4, "little"), first.to_bytes(8, "little", signed=True)]
+    for column in (steps, *columns[1:]):
+        top = int(column.max(initial=0))
+        width = 8 if column.dtype.itemsize == 8 and (top >= 1 << 32 or int(column.min(initial=0)) < 0) else 4 if top >= 1 << 16 else 2 if top >= 1 << 8 else 1
+        out += [bytes([width]), column.astype(f"<u{width}").tobytes()]
+    return b"".join(out)
 
 
 def _unpack(blob: bytes, kinds: list[str]) -> list[np.ndarray]:
-    n = int.from_bytes(blob[:4], "little")
-    out, at = [], 4
+    n, first = int.from_bytes(blob[:4], "little"), int.from_bytes(blob[4:12], "little", signed=True)
+    out, at = [], 12
     for kind in kinds:
-        column = np.frombuffer(blob, dtype=kind, count=n, offset=at)
-        at += column.nbytes
+        width = blob[at]
+        column = np.frombuffer(blob, dtype=f"<u{width}", count=n, offset=at + 1).astype(kind)
+        at += 1 + n * width
         out.append(column)
+    out[0] = first + np.cumsum(out[0])
     return out
 
 
-_TRAVELS = ["<i8", "<u4", "<u1", "<u4", "<u4", "<u8", "<u4"]  # doc, start, n, left, right, whole, check
+_TRAVELS = ["<i8", "<u4", "<u1", "<u4", "<u4", "<u8"]  # doc, start, n, left, right, whole
 _COVERS = ["<i8", "<u4", "<u4"]  # doc, start, stop
 _OPENS = ["<i8", "<u4", "<u1", "<u4"]  # doc, start, n, bucket
 
 
 def _by_bucket(bucket: np.ndarray, columns: list[np.ndarray]) -> Iterator[tuple[int, bytes]]:
-    order = np.argsort(bucket, kind="stable")
+    order = np.lexsort((columns[1], columns[0], bucket))
     bucket = bucket[order]
     columns = [c[order] for c in columns]
     edges = np.flatnonzero(np.append(np.diff(bucket, prepend=-1) != 0, True))
@@ -186,15 +199,15 @@ def _step1(parser: Parser, buckets: int, owners: int):
         got = _split_long(parser.parsed(docs, texts))
         if not len(got["doc"]):
             return _rows([])
-        order = np.lexsort((got["doc"], got["check"], got["whole"]))
+        order = np.lexsort((got["doc"], got["n"], got["whole"]))
         got = {name: column[order] for name, column in got.items()}
-        fresh = np.append(True, (np.diff(got["whole"]) != 0) | (np.diff(got["check"]) != 0))
+        fresh = np.append(True, (np.diff(got["whole"]) != 0) | (np.diff(got["n"]) != 0))
         least = got["doc"][np.flatnonzero(fresh)][np.cumsum(fresh) - 1]
         again = got["doc"] != least
         stop = got["start"] + got["n"] - 1 + parser.window
         rows = [(0, b, x) for b, x in _by_bucket(got["doc"][again] % owners, [got["doc"][again], got["start"][again].astype("<u4"), stop[again].astype("<u4")])]
         kept = {name: column[~again] for name, column in got.items()}
-        columns = [kept["doc"], kept["start"].astype("<u4"), kept["n"].astype("<u1"), kept["left"].astype("<u4"), kept["right"].astype("<u4"), kept["whole"].astype("<u8"), kept["check"].astype("<u4")]
+        columns = [kept["doc"], kept["start"].astype("<u4"), kept["n"].astype("<u1"), kept["left"].astype("<u4"), kept["right"].astype("<u4"), kept["whole"].astype("<u8")]
         rows += [(1, b, x) for b, x in _by_bucket((kept["key"] % _U(buckets)).astype(np.int64), columns)]
         return _rows(rows)
 
@@ -231,12 +244,12 @@ def _step2(parser: Parser, owners: int):
                 yield _rows(passed)
         if not parts:
             return
-        doc, start, n, left, right, whole, check = (np.concatenate(c) for c in zip(*parts, strict=True))
+        doc, start, n, left, right, whole = (np.concatenate(c) for c in zip(*parts, strict=True))
         home = np.concatenate(homes)
         del parts, homes
-        order = np.lexsort((doc, check, whole))
-        doc, start, n, left, right, whole, check, home = (c[order] for c in (doc, start, n, left, right, whole, check, home))
-        fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(check) != 0))
+        order = np.lexsort((doc, n, whole))
+        doc, start, n, left, right, whole, home = (c[order] for c in (doc, start, n, left, right, whole, home))
+        fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(n) != 0))
         group = np.cumsum(fresh) - 1
         again = doc != doc[np.flatnonzero(fresh)][group]
         stop = start.astype(np.int64) + n - 1 + parser.window
@@ -312,7 +325,7 @@ def _step3(parser: Parser, phrase_buckets: int):
                 text = text or b""
                 start, stop = ready[0].of(doc)
                 if blob is not None:
-                    more = _unpack(blob, ["<u4", "<u4"])
+                    _, *more = _unpack(blob, _COVERS)
                     start, stop = np.concatenate([start, more[0]]), np.concatenate([stop, more[1]])
                 begin, n, home = ready[1].of(doc)
                 if len(begin):
@@ -321,7 +334,7 @@ def _step3(parser: Parser, phrase_buckets: int):
                         content = parser.content(tokens, s, s + count - 1 + parser.window)
                         contents.setdefault(b % phrase_buckets, []).append((doc, s, count, content))
                         size += len(content)
-                    out.append((1, doc, None, None, None, None, at, text.decode("utf-8", "replace"), _pack([start.astype("<u4"), stop.astype("<u4")])))
+                    out.append((1, doc, None, None, None, None, at, text.decode("utf-8", "replace"), _pack([np.full(len(start), doc, "<i8"), start.astype("<u4"), stop.astype("<u4")])))
                 else:
                     out.append((0, doc, *_outcome(parser, text, start, stop), None, None, None))
                 size += len(text) if len(begin) else 100

@@ -130,7 +130,7 @@ class WordPhrases(Parser):
         return {
             "piece": piece, "start": start - firsts[piece], "n": count, "key": self.hashes[0].of(sums[0], low, high),
             "left": half(low - side, high), "right": half(low, high + side),
-            "whole": self.hashes[0].of(sums[0], start, stop), "check": self.hashes[1].of(sums[1], start, stop) >> _U(32),
+            "whole": self.hashes[1].of(sums[1], start, stop),
         }
 
     def _least_inside(self, level: _Level, at: np.ndarray, n: int) -> np.ndarray:

@@ -16,10 +16,10 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .repeats import MIX1, MIX2, Parser, RangeHash, covered_by_lesser, mix
+from .repeats import MIX1, Parser, RangeHash, covered_by_lesser, mix
 
 #: Bytes under the rolling hash; bits that hold a place beside a hash.
-GRAM, PLACE = 12, 28
+GRAM, PLACE = 8, 28
 
 _U = np.uint64
 
@@ -48,7 +48,7 @@ class BytePhrases(Parser):
         for k in range(8):
             part = np.frombuffer(padded, dtype="<u8", offset=k, count=(n + 32 - k) // 8)
             eight[k::8] = part[: len(eight[k::8])]
-        gram = mix(eight[:n] * MIX1 + (eight[GRAM - 8 : n + GRAM - 8] ^ (eight[:n] >> _U(7))) * MIX2)
+        gram = mix(eight[:n] * MIX1)
         low = _U((1 << PLACE) - 1)
         least = (gram & ~low) | np.arange(n, dtype=np.uint64)
         width = 1
@@ -81,7 +81,7 @@ class BytePhrases(Parser):
         return {
             "piece": piece, "start": start - firsts[piece], "n": count, "key": gram[trigger],
             "left": half(trigger - side, trigger + GRAM), "right": half(trigger, trigger + GRAM + side),
-            "whole": self.hashes[0].of(sums[0], start, stop), "check": self.hashes[1].of(sums[1], start, stop) >> _U(32),
+            "whole": self.hashes[1].of(sums[1], start, stop),
         }
 
     def content(self, tokens: bytes, start: int, stop: int) -> bytes:
