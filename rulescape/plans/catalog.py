@@ -675,6 +675,32 @@ for _name in ("w3b", "w4", "w8", "w9"):
     _textual(_name)
 
 
+# ---------------------------------------------------------------- streams
+
+
+@query("stream_rules", f"{_pre('w5')} SELECT {_RULE_COLUMNS} FROM rules WHERE period_id <= 4")
+def _stream(spark, d):
+    """The events as a stream: rules of the periods that it closes are those of the batch."""
+    from ..sources.scratch import new_path
+    from ..streaming.ingest import Ingest, event_stream, start_ingest
+
+    path = new_path(spark, "stream")
+    ingest = Ingest(f"{path}/out", WORKLOADS["w5"].mining)
+    source = new_path(spark, "stream-source")
+    spark.read.parquet(f"{d}/events.parquet").write.parquet(source)
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in spark.read.parquet(source).schema)
+    start_ingest(event_stream(spark, source, 1000, schema), ingest, f"{path}/checkpoint").awaitTermination()
+    return ingest.table(spark, "rules").where("period_id <= 4").select(*_RULE_COLUMNS.split(", "))
+
+
+@query("sliding_supports", "WITH e AS (SELECT event_type AS item, CAST(ts AS DATE) AS day FROM events WHERE event_type IS NOT NULL) SELECT CAST(epoch_us(CAST(day - CAST(back AS INTEGER) AS TIMESTAMP)) AS BIGINT) AS window_start, item, count(*) AS events FROM e, unnest(range(0, 7)) AS r(back) GROUP BY ALL")
+def _sliding(spark, d):
+    from ..sources.tables import load_table
+    from ..streaming.ingest import sliding_supports
+
+    return sliding_supports(load_table(spark, d, "events")).select(F.unix_micros("window_start").alias("window_start"), "item", "events")
+
+
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """The newest period's rules with their trajectories over the last four periods."""
     return explore.mine_rules(index_of(spark, d, "w1"), 0.02, 0.12, _SPEC, "single")
