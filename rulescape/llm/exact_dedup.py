@@ -213,6 +213,9 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that stay, with all their columns; of repeated rows of one id and text, one stays."""
-    stay = exact_groups(docs, id_col, text_col).where("kept").select(F.col("doc_id").alias("_id"), F.col("raw_hash").alias("_raw"))
+    groups = exact_groups(docs, id_col, text_col)
+    stay = groups.where("kept").select(F.col("doc_id").alias("_id"), F.col("raw_hash").alias("_raw"))
     same = (F.col(id_col).cast("long") == F.col("_id")) & (F.xxhash64(F.col(text_col)) == F.col("_raw"))
-    return docs.join(stay, same).drop("_id", "_raw").dropDuplicates([id_col, text_col])
+    kept = docs.join(stay, same).drop("_id", "_raw")
+    repeated = groups.where("NOT kept AND doc_id = keep_id").limit(1).count()
+    return kept.dropDuplicates([id_col, text_col]) if repeated else kept

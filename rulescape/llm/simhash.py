@@ -27,6 +27,8 @@ from pyspark.sql import functions as F
 from .common import as_bytes, partitions_for, release_shuffles, stash
 
 BITS, SEED = 64, 42
+#: Words of a wide fingerprint; the width of its blocks, and the share of bits in which near copies may differ.
+WIDE, BLOCK, APART = 4, 16, 0.22
 #: Children of an index node; node pairs that are expanded at once; members beyond which a bucket is dealt in tiles.
 FANOUT, SLICE, TILE = 8, 16_384, 40_000
 
@@ -51,6 +53,40 @@ def _fingerprint(text: bytes | None, words_each: int, digest) -> int:
     return int(np.packbits(2 * votes > count, bitorder="little").view("<u8")[0])
 
 
+def _wide(text: bytes | None, words_each: int, digest) -> np.ndarray:
+    """Several independent fingerprints of one text, from remixed shingle hashes."""
+    words = (text or b"").lower().split()
+    count = max(1, len(words) - words_each + 1) if words else 0
+    if not count:
+        return np.zeros(WIDE, dtype=np.uint64)
+    shingles = [b" ".join(words)] if count == 1 else map(b" ".join, zip(*(words[i:] for i in range(words_each)), strict=False))
+    hashes = np.fromiter(map(digest, shingles), dtype="<u8", count=count)
+    out = np.zeros(WIDE, dtype=np.uint64)
+    for k in range(WIDE):
+        votes = np.zeros(BITS, dtype=np.int64)
+        for at in range(0, count, 4096):
+            x = hashes[at : at + 4096]
+            if k:
+                x = (x ^ (x >> np.uint64(29 + k))) * np.uint64(0x9E3779B97F4A7C15 + 2 * k)
+                x ^= x >> np.uint64(32)
+            votes += np.unpackbits(x.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
+        out[k] = np.packbits(2 * votes > count, bitorder="little").view("<u8")[0]
+    return out
+
+
+def wide_fingerprints(docs: DataFrame, words_each: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, f0 .. f3: 256 bits."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        digest = partial(xxhash.xxh64_intdigest, seed=SEED)
+        for batch in batches:
+            made = np.array([_wide(t, words_each, digest) for t in as_bytes(batch.column(1))], dtype=np.uint64).reshape(-1, WIDE).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k]) for k in range(WIDE))], ["doc_id", *(f"f{k}" for k in range(WIDE))])
+
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
+    return rows.mapInArrow(run, "doc_id long, " + ", ".join(f"f{k} long" for k in range(WIDE)))
+
+
 def fingerprints(docs: DataFrame, words_each: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fp (the 64 bits as a long)."""
 
@@ -78,9 +114,11 @@ def gray_rank(codes: np.ndarray) -> np.ndarray:
 class GrayIndex:
     """Buckets of codes as forests of nodes with shared bits; ``links`` joins every bucket with itself."""
 
-    def __init__(self, buckets: np.ndarray, codes: np.ndarray) -> None:
+    def __init__(self, buckets: np.ndarray, codes: np.ndarray, wide: np.ndarray | None = None, most: int = 0) -> None:
+        """``wide``: further words of each code; linked ones differ in ``most`` bits over all words at most."""
         self.order = np.lexsort((gray_rank(codes), buckets))
         self.codes = codes[self.order]
+        self.wide, self.most = (wide[self.order] if wide is not None else None), most
         bucket = np.unique(buckets[self.order], return_inverse=True)[1].astype(np.int64)
         self.root = np.arange(len(codes))
         full = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -144,6 +182,9 @@ class GrayIndex:
             near = differ <= distance
             ca, cb = ca[near], cb[near]
             if depth == 1:
+                if len(ca) and self.wide is not None:
+                    close = np.bitwise_count(self.wide[ca] ^ self.wide[cb]).sum(axis=1) <= self.most
+                    ca, cb = ca[close], cb[close]
                 if len(ca):
                     self._unite(ca, cb)
                     uniform = self._uniform()
@@ -248,8 +289,101 @@ def near_duplicates(docs: DataFrame, words_each: int = 3, distance: int = 3, id_
     return marked.join(classes, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def drop_near_copies(docs: DataFrame, words_each: int = 5, distance: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One document of each component, the one with the least id, with all columns."""
-    classes = near_duplicates(docs, words_each, distance, id_col, text_col)
-    stay = classes.where("doc_id = component_id").select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(stay, F.col(id_col).cast("long") == F.col("_id")).drop("_id")
+def _join_wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Buckets of wide codes: each linked row with up to three leaders of its group (least, greatest, a random id)."""
+    parts = [tuple(batch.column(i).to_numpy(zero_copy_only=False) for i in range(3 + WIDE)) for batch in batches]
+    if not parts:
+        return
+    keys, word, reps, *codes = (np.concatenate(x) for x in zip(*parts, strict=True))
+    many = np.unique(keys, return_inverse=True, return_counts=True)
+    shared = many[2][many[1]] > 1
+    if not shared.any():
+        return
+    wide = np.stack(codes, axis=1).view(np.uint64)[shared]
+    keys, word, reps = keys[shared].astype(np.uint64), word[shared], reps[shared]
+    first = wide[np.arange(len(wide)), word]
+    index = GrayIndex(keys, first, wide, int(APART * BITS * WIDE))
+    index.links(int(1.6 * APART * BITS))
+    reps, root = reps[index.order], index.root
+    order = np.argsort(root, kind="stable")
+    edge = np.append(True, np.diff(root[order]) != 0)
+    start = np.flatnonzero(edge)
+    group = np.cumsum(edge) - 1
+    own = reps[order]
+    mixed = (own.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20)
+    at_random = np.lexsort((mixed, group))
+    leaders = (np.minimum.reduceat(own, start)[group], np.maximum.reduceat(own, start)[group], own[at_random[start]][group])
+    a, b = np.concatenate([own] * 3), np.concatenate(leaders)
+    pairs = np.unique(np.stack([np.maximum(a, b), np.minimum(a, b)], axis=1)[a != b], axis=0)
+    yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+
+
+def _shingle_sets(words_each: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = []
+            for text in as_bytes(batch.column(1)):
+                words = (text or b"").lower().split()
+                count = len(words) - words_each + 1
+                shingles = map(b" ".join, zip(*(words[i:] for i in range(words_each)), strict=False)) if count > 1 else [b" ".join(words)]
+                sets.append(np.unique(np.fromiter(map(xxhash.xxh32_intdigest, shingles), dtype="<u4")).tobytes())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["id", "shingles"])
+
+    return run
+
+
+def _similar(similarity: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
+                x, y = np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")
+                small, large = min(len(x), len(y)), max(len(x), len(y))
+                common = len(np.intersect1d(x, y, assume_unique=True)) if small >= similarity * large else 0
+                keep.append(common >= similarity * (small + large - common))
+            mask = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(mask) for i in range(2)], ["a", "b"])
+
+    return run
+
+
+def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, component_id of the documents that have a near copy: shingle sets whose shared part of the union reaches
+    ``similarity``.
+
+    Candidates come from 256-bit fingerprints through the same index: those that agree on one of sixteen 16-bit
+    blocks and differ in few bits overall; a group of candidates is held against three of its members, never all
+    pairs, and every link is checked on the shingles themselves.  So what is linked is right, and a link is missed
+    where sixteen blocks all differ (about one in fifty at a similarity of 0.8) or where a member of a large group
+    resembles none of the three.
+    """
+    spark = docs.sparkSession
+    marked = stash(wide_fingerprints(docs, 2, id_col, text_col), "wide-fingerprints")
+    names = [f"f{k}" for k in range(WIDE)]
+    codes = stash(marked.groupBy(*names).agg(F.min("doc_id").alias("rep")), "wide-codes")
+    keys = [
+        F.struct(F.xxhash64(F.lit(k), F.lit(low), F.shiftrightunsigned(f"f{k}", low).bitwiseAND(F.lit((1 << BLOCK) - 1).cast("long"))).alias("key"), F.lit(k).alias("word"))
+        for k in range(WIDE) for low in range(0, BITS, BLOCK)
+    ]
+    rows = codes.select("rep", *names, F.explode(F.array(*keys)).alias("e")).select("e.key", "e.word", "rep", *names)
+    parts = max(partitions_for(codes), -(-codes.count() // 50_000))
+    found = rows.repartition(parts, "key").mapInArrow(_join_wide, "a long, b long")
+    same = marked.join(codes, names).where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    edges = stash(found.unionByName(same).distinct(), "near-candidates")
+    release_shuffles(spark)
+    wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).join(wanted, "id", "left_semi")
+    sets = stash(texts.mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets")
+    release_shuffles(spark)
+    left, right = (sets.select(F.col("id").alias(n), F.col("shingles").alias(f"s{n}")) for n in "ab")
+    pairs = edges.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
+    linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked")
+    release_shuffles(spark)
+    return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))
+
+
+def drop_near_copies(docs: DataFrame, words_each: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One document of each class of near copies, the one with the least id, and all others, with all columns."""
+    classes = near_copy_classes(docs, words_each, similarity, id_col, text_col)
+    gone = stash(classes.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct(), "near-gone")
+    return docs.join(gone, F.col(id_col).cast("long") == F.col("_id"), "left_anti")
