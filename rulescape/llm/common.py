@@ -51,15 +51,22 @@ def release_shuffles(spark: SparkSession) -> None:
         time.sleep(0.3)
 
 
-def input_bytes(df: DataFrame) -> int:
-    """Spark's own estimate of a plan's size; for a scan, its files' bytes."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+def input_bytes(df: DataFrame) -> int | None:
+    """Bytes of the tables that a plan reads; None where Spark does not know (rows from the driver, an RDD).
+
+    Taken at the leaves: what Spark guesses above a join may be off by orders of magnitude.
+    """
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    return None if any(s >= 1 << 60 for s in sizes) else sum(sizes)
 
 
 def partitions_for(df: DataFrame, bytes_each: int = PARTITION_BYTES) -> int:
-    """Shuffle partitions in proportion to df's bytes, at least the session's number."""
-    size = min(input_bytes(df), 1 << 50)
-    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-size // bytes_each))
+    """Shuffle partitions in proportion to the bytes that df reads, at least the session's number; where the bytes are
+    not known, at least as many as df has itself."""
+    size = input_bytes(df)
+    own = df.rdd.getNumPartitions() if size is None else -(-size // bytes_each)
+    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), own)
 
 
 def as_bytes(column: pa.Array) -> list[bytes | None]:

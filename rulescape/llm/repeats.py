@@ -192,7 +192,7 @@ def _rows(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
 # ---------------------------------------------------------------- the four steps
 
 
-def _step1(parser: Parser, buckets: int, owners: int):
+def _step1(parser: Parser, buckets: int, owners: int, shift: int):
     """Documents to phrases (kind 1, by anchor) and to ranges that the batch itself shows covered (kind 0, by owner)."""
 
     def emit(docs: list[int], texts: list[bytes]) -> pa.RecordBatch:
@@ -203,7 +203,7 @@ def _step1(parser: Parser, buckets: int, owners: int):
         got = {name: column[order] for name, column in got.items()}
         fresh = np.append(True, (np.diff(got["whole"]) != 0) | (np.diff(got["n"]) != 0))
         least = got["doc"][np.flatnonzero(fresh)][np.cumsum(fresh) - 1]
-        again = got["doc"] != least
+        again = got["doc"] >> shift != least >> shift
         stop = got["start"] + got["n"] - 1 + parser.window
         rows = [(0, b, x) for b, x in _by_bucket(got["doc"][again] % owners, [got["doc"][again], got["start"][again].astype("<u4"), stop[again].astype("<u4")])]
         kept = {name: column[~again] for name, column in got.items()}
@@ -227,7 +227,7 @@ def _step1(parser: Parser, buckets: int, owners: int):
     return run
 
 
-def _step2(parser: Parser, owners: int):
+def _step2(parser: Parser, owners: int, shift: int):
     """Phrases that meet by anchor: covered whole (kind 0), or open (kind 1); both by owner."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -251,7 +251,7 @@ def _step2(parser: Parser, owners: int):
         doc, start, n, left, right, whole, home = (c[order] for c in (doc, start, n, left, right, whole, home))
         fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(n) != 0))
         group = np.cumsum(fresh) - 1
-        again = doc != doc[np.flatnonzero(fresh)][group]
+        again = doc >> shift != doc[np.flatnonzero(fresh)][group] >> shift
         stop = start.astype(np.int64) + n - 1 + parser.window
         yield _rows([(0, b, x) for b, x in _by_bucket(doc[again] % owners, [doc[again], start[again], stop[again].astype("<u4")])])
         lead = np.flatnonzero(~again)
@@ -262,7 +262,7 @@ def _step2(parser: Parser, owners: int):
             edge = np.append(True, np.diff(h) != 0)
             first = np.flatnonzero(edge)
             low, high = np.minimum.reduceat(d, first), np.maximum.reduceat(d, first)
-            mixed = ((low != high) & (h[first] != 0))[np.cumsum(edge) - 1]
+            mixed = ((low >> shift != high >> shift) & (h[first] != 0))[np.cumsum(edge) - 1]
             open_[side[mixed]] = True
         lead = lead[open_]
         yield _rows([(1, b, x) for b, x in _by_bucket(doc[lead] % owners, [doc[lead], start[lead], n[lead], home[lead]])])
@@ -365,7 +365,7 @@ def _outcome(parser: Parser, text: bytes, start: np.ndarray, stop: np.ndarray) -
     return count, int(covered.sum()), spans, hashlib.sha256(parser.kept(tokens, covered)).hexdigest()
 
 
-def _step4(parser: Parser, owners: int):
+def _step4(parser: Parser, owners: int, shift: int):
     """Contents of open phrases, compared in full: ranges covered by windows of lesser documents (kind 0, by owner)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -386,7 +386,7 @@ def _step4(parser: Parser, owners: int):
         least = parser.least_owners(doc, count, contents)
         owner = np.repeat(doc, count)
         place = np.repeat(start - np.append(0, np.cumsum(count)[:-1]), count) + np.arange(int(count.sum()))
-        hit = np.flatnonzero(least < owner)
+        hit = np.flatnonzero(least >> shift < owner >> shift)
         if len(hit):
             # Neighbouring windows of one phrase make one range.
             apart = (np.diff(hit) != 1) | (np.diff(place[hit]) != 1) | (np.diff(owner[hit]) != 0)
@@ -405,13 +405,35 @@ def _prime(least: int) -> int:
 BLOBS = "kind int, bucket int, blob binary"
 
 
+def _numbered(rows: DataFrame) -> tuple[DataFrame, int]:
+    """Rows whose doc_id names one text, and by how many bits it then stands above the plain id.
+
+    Where ids repeat, a few bits of the text's hash are put behind the id; the hash is salted until different texts of
+    one id differ in them.
+    """
+    if rows.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").isEmpty():
+        return rows, 0
+    top = rows.agg(F.max(F.abs("doc_id"))).first()[0]
+    shift = min(24, 62 - int(top).bit_length())
+    if shift < 8:
+        raise ValueError("repeated ids must be below 2^54")
+    for salt in range(64):
+        number = F.col("doc_id") * F.lit(1 << shift) + F.pmod(F.xxhash64(F.lit(salt), F.coalesce("text", F.lit(""))), F.lit(1 << shift))
+        named = rows.withColumn("number", number)
+        clash = named.groupBy("number").agg(F.count_distinct(F.xxhash64(F.coalesce("text", F.lit("")))).alias("n")).where("n > 1")
+        if clash.isEmpty():
+            return named.select(F.col("number").alias("doc_id"), "text"), shift
+    raise ValueError("too many texts with one id")
+
+
 def covered_by_lesser(docs: DataFrame, parser: Parser, id_col: str, text_col: str) -> DataFrame:
     """doc_id, n_tokens, n_removed, n_spans, kept_sha256 of every row with an id."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     parts = partitions_for(rows, EACH)
+    rows, shift = _numbered(rows)
     owners, buckets = _prime(3 * parts), 3 * parts
-    met = rows.mapInArrow(_step1(parser, buckets, owners), BLOBS).repartition(parts, "kind", "bucket").mapInArrow(_step2(parser, owners), BLOBS)
+    met = rows.mapInArrow(_step1(parser, buckets, owners, shift), BLOBS).repartition(parts, "kind", "bucket").mapInArrow(_step2(parser, owners, shift), BLOBS)
     met = stash(met, "repeat-met")
     release_shuffles(spark)
 
@@ -424,8 +446,9 @@ def covered_by_lesser(docs: DataFrame, parser: Parser, id_col: str, text_col: st
     step = stash(joined(met, texts).mapInArrow(_step3(parser, buckets), DONE), "repeat-step")
     release_shuffles(spark)
     contents = step.where("kind = 2").select("bucket", "blob").repartition(parts, "bucket")
-    found = stash(contents.mapInArrow(_step4(parser, owners), BLOBS), "repeat-found")
+    found = stash(contents.mapInArrow(_step4(parser, owners, shift), BLOBS), "repeat-found")
     release_shuffles(spark)
     rest = joined(found, step.where("kind = 1").select("bucket", "doc_id", "text", "blob")).mapInArrow(_step3(parser, buckets), DONE)
     wanted = ["doc_id", "n_tokens", "n_removed", "n_spans", "kept_sha256"]
-    return step.where("kind = 0").select(*wanted).unionByName(rest.where("kind = 0").select(*wanted))
+    done = step.where("kind = 0").select(*wanted).unionByName(rest.where("kind = 0").select(*wanted))
+    return done.withColumn("doc_id", F.shiftright("doc_id", shift)) if shift else done
