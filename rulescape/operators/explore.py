@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from . import archive as history
 from . import measures
+from . import regions as space
 from .index import RuleIndex, search_region
 from .rollup import rollup
 from .timeline import PeriodSpec, resolve_spec
@@ -146,8 +147,18 @@ def find_regions(index: RuleIndex, s: float, c: float, spec: PeriodSpec, mode: s
         need = F.count("*").over(_whole()) == len(periods)
         found = found.withColumn("_all", need).where("_all").drop("_all")
     key = ["period_id", "cut_s", "cut_c"]
-    counts = index.locations.where(F.col("period_id").isin(periods) & _meets(s, c)).groupBy("period_id").agg(F.sum("n_rules").alias("n_answer"))
-    return found.join(index.regions, key).join(counts, "period_id").select(*key, "lowers", "n_own", "n_answer")
+    points = index.locations.where(F.col("period_id").isin(periods))
+    counts = points.where(_meets(s, c)).groupBy("period_id").agg(F.sum("n_rules").alias("n_answer"))
+    table = index.regions if index.regions is not None else _described(found, points)
+    return found.join(table, key).join(counts, "period_id").select(*key, "lowers", "n_own", "n_answer")
+
+
+def _described(found: DataFrame, points: DataFrame) -> DataFrame:
+    """Lower corners and own rules of a few regions, from the locations: where cuts are not stored."""
+    key = ["period_id", "cut_s", "cut_c"]
+    corners = space.lower_corners(found, points).groupBy(*key).agg(F.array_sort(F.collect_list(F.struct("s", "c"))).alias("lowers"))
+    own = points.select("period_id", F.col("support").alias("cut_s"), F.col("confidence").alias("cut_c"), F.col("n_rules").alias("n_own"))
+    return corners.join(own, key, "left").fillna(0, ["n_own"])
 
 
 def _whole():

@@ -119,6 +119,13 @@ def grouped(txn: DataFrame, periods: DataFrame, theta: float, max_len: int) -> D
     return sized.groupBy("period_id").applyInPandas(mine, "period_id int, itemset array<string>, k int, cnt bigint")
 
 
+def preview(txn: DataFrame, periods: DataFrame, theta: float, max_len: int, fraction: float, slack: float = 0.8, seed: int = 3) -> DataFrame:
+    """Itemsets of a sample of the transactions at a lowered threshold: a quick first look, never the answer."""
+    sample = txn.sample(fraction=fraction, seed=seed)
+    sizes = sample.groupBy("period_id").agg(F.count("*").alias("n_txn"))
+    return levelwise(sample, sizes, theta * slack, max_len).join(F.broadcast(periods.select("period_id")), "period_id", "left_semi")
+
+
 def brute_force(baskets: list[tuple[int, list[str]]], max_len: int) -> dict[tuple[int, tuple[str, ...]], int]:
     """Counts of all itemsets of small baskets, in plain Python."""
     out: dict[tuple[int, tuple[str, ...]], int] = {}

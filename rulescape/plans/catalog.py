@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,7 +15,7 @@ from ..operators import rules as ruleset
 from ..operators.index import answer, dominated, index_of_items, search_region
 from ..operators.timeline import PeriodSpec
 from . import oracles as o
-from .workloads import WORKLOADS, index_of, transactions
+from .workloads import WORKLOADS, index_of, static_index_of, transactions
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -249,8 +250,8 @@ def _mine(mode: str):
 
         @query("baseline_static", sql)
         def run_static(spark, d):
-            txn, periods = transactions(spark, d, "w1")
-            ix = baselines.static_index(txn, periods, WORKLOADS["w1"].mining, 10)
+            txn, _ = transactions(spark, d, "w1")
+            ix = static_index_of(spark, d, "w1", 10)
             return _q1(baselines.static_query(ix, 10, txn, S1, C1, _SPEC))
 
 
@@ -330,6 +331,22 @@ _find("single", " WHERE spot.period_id = 5")
 _find("exact", " QUALIFY count(*) OVER () = 5")
 
 
+@query("find_regions_implicit", _FIND)
+def _find_implicit(spark, d):
+    """The same where cuts are not stored but found from the locations on request."""
+    ix = replace(index_of(spark, d, "w5", "rules"), regions=None)
+    found = explore.find_regions(ix, 0.1, 0.4, PeriodSpec.each(1, 5), "fuzzy")
+    lowers = F.array_join(F.transform("lowers", lambda k: F.concat(F.format_string("%.6f", k["s"]), F.lit(":"), F.format_string("%.6f", k["c"]))), "|")
+    return found.withColumn("lowers", lowers)
+
+
+@query("mining_preview")
+def _preview(spark, d):
+    """A look at half of the transactions with a lowered threshold."""
+    txn, periods = transactions(spark, d, "w1")
+    return mining.preview(txn, periods, 0.01, 2, 0.5).select("period_id", text("itemset").alias("itemset"), "cnt")
+
+
 @query("recommend_setting", f"{_W5}, {o.CORNERS}, spot AS (SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c, CAST(sum(n_rules) AS BIGINT) AS n_answer FROM loc WHERE {_AT} AND period_id = 3 GROUP BY period_id) SELECT cut_s AS tight_s, cut_c AS tight_c, s AS loose_s, c AS loose_c, n_answer FROM spot JOIN corner USING (period_id, cut_s, cut_c)")
 def _recommend(spark, d):
     return explore.recommend(index_of(spark, d, "w5"), 0.1, 0.4, 3)

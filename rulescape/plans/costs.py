@@ -10,7 +10,7 @@ from statistics import mean, median
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.index import RuleIndex
+from ..operators.index import RuleIndex, answer, dominated, search_region
 from ..sources.tables import force
 
 
@@ -25,6 +25,21 @@ def timed(make: Callable[[], DataFrame], runs: int = 5, warm: int = 1) -> dict[s
     return {"mean": mean(seconds), "median": median(seconds), "runs": runs}
 
 
+def response_split(index: RuleIndex, s: float, c: float, period: int) -> dict[str, float]:
+    """C4: seconds to find the region, to collect what it dominates, and to fetch the rules; and how many of each."""
+    out: dict[str, float] = {}
+    steps = {
+        "search": lambda: search_region(index, s, c, [period]),
+        "collect": lambda: dominated(index, period, s, c),
+        "fetch": lambda: answer(index, period, s, c),
+    }
+    for name, make in steps.items():
+        began = time.perf_counter()
+        out[f"{name}_rows"] = make().count()
+        out[f"{name}_s"] = time.perf_counter() - began
+    return out
+
+
 def orders_of_magnitude(slow: float, fast: float) -> float:
     """C5."""
     return math.log10(slow / fast)

@@ -10,7 +10,7 @@ from ..operators import baselines, explore, mining, rollup
 from ..operators import rules as ruleset
 from ..operators.timeline import PeriodSpec
 from .costs import offline_by_task, orders_of_magnitude, overhead, sizes, timed
-from .workloads import WORKLOADS, index_of, transactions
+from .workloads import WORKLOADS, index_of, static_index_of, transactions
 
 #: Fixed ladders of thresholds: (fixed confidence, supports), (fixed support, confidences).
 LADDERS = {
@@ -36,7 +36,7 @@ def mining_queries(spark: SparkSession, sf_dir: str, name: str, vary: str = "sup
     txn, periods = transactions(spark, sf_dir, name)
     w, spec, index = WORKLOADS[name], _last(name), index_of(spark, sf_dir, name)
     newest = str(w.periods)
-    static = baselines.static_index(txn, periods, w.mining, w.periods) if "static" in systems else None
+    static = static_index_of(spark, sf_dir, name, w.periods) if "static" in systems else None
     rows = []
     for s, c in _points(name, vary):
         ways = {

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..config import ArchiveConfig, IndexConfig, MiningConfig, Thresholds
+from ..operators.baselines import static_index
 from ..operators.index import RuleIndex, build_index
 from ..operators.mining import wide
 from ..operators.timeline import period_table
@@ -81,3 +82,13 @@ def index_of(spark: SparkSession, sf_dir: str, name: str, parts: str = "all", sh
     if parts == "rules" and full in _built:
         return _built[full]  # type: ignore[return-value]
     return _once(spark, (sf_dir, name, "index", parts, shards), make)  # type: ignore[return-value]
+
+
+def static_index_of(spark: SparkSession, sf_dir: str, name: str, period: int) -> RuleIndex:
+    """The one-period index of the static baseline, built offline like the others."""
+
+    def make() -> RuleIndex:
+        txn, periods = transactions(spark, sf_dir, name)
+        return static_index(txn, periods, WORKLOADS[name].mining, period)
+
+    return _once(spark, (sf_dir, name, "static", period), make)  # type: ignore[return-value]

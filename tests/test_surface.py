@@ -3,6 +3,7 @@
 from rulescape.functions.sql_surface import register_table_functions, register_views, rules_at
 from rulescape.operators.rules import derive_rules
 from rulescape.plans import experiments
+from rulescape.plans.costs import response_split
 from rulescape.plans.workloads import index_of
 from rulescape.sources.tables import export_rules, load_basket_lines, write_by_period
 
@@ -40,6 +41,8 @@ def test_experiments_run(spark, sf):
     assert experiments.offline_cost(spark, sf, "w2")["itemsets"] > 0 and experiments.stored_sizes(spark, sf, "w2")["archive_values"] > 0
     assert experiments.region_queries(spark, sf, "w2", runs=1)
     assert experiments.shard_cost(spark, sf, "w5", "click", 1)["shards"] > 0
+    split = response_split(index_of(spark, sf, "w5"), 0.1, 0.4, 5)
+    assert split["search_rows"] == 1 and split["collect_rows"] > 0 and split["fetch_rows"] > 0
     errors = experiments.rollup_errors(spark, sf, "w5", 5, (0.01, 0.2), (0.1,))
     assert errors[0]["support_error"] <= errors[1]["support_error"] and all(r["support_holds"] == 1.0 == r["confidence_holds"] for r in errors)
 
