@@ -26,11 +26,13 @@ def scratch_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
-def stash(df: DataFrame, name: str) -> DataFrame:
+def stash(df: DataFrame, name: str, compact: bool = False) -> DataFrame:
     """Write df to the shared folder and read it back: cuts the lineage, survives a lost executor.
 
+    ``compact``: narrow rows of many tasks are put together first, in as many files as their bytes need.
     The folder is deleted when the application ends.
     """
+    df = df.hint("rebalance") if compact else df
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)

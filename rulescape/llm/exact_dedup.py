@@ -199,7 +199,7 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     parts = partitions_for(rows)
     folded = stash(rows.mapInArrow(_fold, FOLDED), "exact-folded")
     texts = folded.where("lead").select("rep", "doc_id", "n", "h", "content")
-    resolved = stash(texts.repartition(parts, "h").mapInArrow(_grace, RESOLVED), "exact-groups")
+    resolved = stash(texts.repartition(parts, "h").mapInArrow(_grace, RESOLVED), "exact-groups", compact=True)
     release_shuffles(docs.sparkSession)
     return (
         folded.select("rep", "doc_id", "lead", "sha", "raw")

@@ -74,7 +74,7 @@ def mix_to_weights(
     rows = docs.select(
         F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")
     ).where("doc_id IS NOT NULL")
-    sized = stash(rows, "mix-sizes")
+    sized = stash(rows, "mix-sizes", compact=True)
     targets = source_targets(sized, weights, share, max_epochs)
     buckets = max(4 * partitions_for(sized), -(-sized.count() // BUCKET_ROWS))
     keyed = sized.withColumn("key", F.md5(F.col("doc_id").cast("string")))

@@ -351,7 +351,7 @@ def pack_documents(
 
     What reaches the driver is a count for each length, at most ``capacity`` rows.
     """
-    pieces = stash(tokenised_pieces(docs, tokenizer_path, capacity, id_col, text_col, with_ids), "pack-pieces")
+    pieces = stash(tokenised_pieces(docs, tokenizer_path, capacity, id_col, text_col, with_ids), "pack-pieces", compact=not with_ids)
     counts = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}
     packing = complete_bins(counts, capacity)
     if not counts:

@@ -434,7 +434,7 @@ def covered_by_lesser(docs: DataFrame, parser: Parser, id_col: str, text_col: st
     rows, shift = _numbered(rows)
     owners, buckets = _prime(3 * parts), 3 * parts
     met = rows.mapInArrow(_step1(parser, buckets, owners, shift), BLOBS).repartition(parts, "kind", "bucket").mapInArrow(_step2(parser, owners, shift), BLOBS)
-    met = stash(met, "repeat-met")
+    met = stash(met, "repeat-met", compact=True)
     release_shuffles(spark)
 
     def joined(found: DataFrame, texts: DataFrame) -> DataFrame:
@@ -446,8 +446,7 @@ def covered_by_lesser(docs: DataFrame, parser: Parser, id_col: str, text_col: st
     step = stash(joined(met, texts).mapInArrow(_step3(parser, buckets), DONE), "repeat-step")
     release_shuffles(spark)
     contents = step.where("kind = 2").select("bucket", "blob").repartition(parts, "bucket")
-    found = stash(contents.mapInArrow(_step4(parser, owners, shift), BLOBS), "repeat-found")
-    release_shuffles(spark)
+    found = contents.mapInArrow(_step4(parser, owners, shift), BLOBS)
     rest = joined(found, step.where("kind = 1").select("bucket", "doc_id", "text", "blob")).mapInArrow(_step3(parser, buckets), DONE)
     wanted = ["doc_id", "n_tokens", "n_removed", "n_spans", "kept_sha256"]
     done = step.where("kind = 0").select(*wanted).unionByName(rest.where("kind = 0").select(*wanted))

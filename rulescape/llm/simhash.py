@@ -278,9 +278,9 @@ def least_members(edges: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, words_each: int = 3, distance: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id (the least doc_id reachable over links)."""
     spark = docs.sparkSession
-    marked = stash(fingerprints(docs, words_each, id_col, text_col), "fingerprints")
+    marked = stash(fingerprints(docs, words_each, id_col, text_col), "fingerprints", compact=True)
     codes = stash(marked.groupBy("fp").agg(F.min("doc_id").alias("rep")), "codes")
-    links = stash(near_links(codes, distance), "near-links")
+    links = stash(near_links(codes, distance), "near-links", compact=True)
     release_shuffles(spark)
     components = least_members(links)
     classes = codes.join(components, codes["rep"] == components["v"], "left").select("fp", F.coalesce("least", "rep").alias("component_id"))
@@ -358,7 +358,7 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     resembles none of the three.
     """
     spark = docs.sparkSession
-    marked = stash(wide_fingerprints(docs, 2, id_col, text_col), "wide-fingerprints")
+    marked = stash(wide_fingerprints(docs, 2, id_col, text_col), "wide-fingerprints", compact=True)
     names = [f"f{k}" for k in range(WIDE)]
     codes = stash(marked.groupBy(*names).agg(F.min("doc_id").alias("rep")), "wide-codes")
     keys = [
@@ -373,11 +373,11 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     release_shuffles(spark)
     wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).join(wanted, "id", "left_semi")
-    sets = stash(texts.mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets")
+    sets = stash(texts.mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets", compact=True)
     release_shuffles(spark)
     left, right = (sets.select(F.col("id").alias(n), F.col("shingles").alias(f"s{n}")) for n in "ab")
     pairs = edges.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
-    linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked")
+    linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked", compact=True)
     release_shuffles(spark)
     return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))
 
