@@ -515,11 +515,21 @@ def _exact(spark, d):
     return rollup.exact_rollup(transactions(spark, d, "w5")[0], ix.rules, _HALVES)
 
 
-@query("rollup_error")
+_ERROR = f"""{_ROLL}, ti AS (SELECT l.label, txn, list(DISTINCT item) AS items FROM b JOIN l ON b.period_id = l.period_id GROUP BY l.label, txn),
+k AS (SELECT DISTINCT rule_key, antecedent, consequent FROM rules),
+ex AS (SELECT label, rule_key, count(*) FILTER (list_has_all(items, antecedent) AND list_has_all(items, consequent)) AS ez, count(*) FILTER (list_has_all(items, antecedent)) AS ey FROM k CROSS JOIN ti GROUP BY label, rule_key),
+x AS (SELECT r.*, CAST(n - n_present AS DOUBLE) AS gone, CAST(z_cnt AS DOUBLE) AS z, CAST(x_cnt AS DOUBLE) AS y, CAST(ez AS DOUBLE) / n AS es, CAST(ez AS DOUBLE) / ey AS ec FROM rolled r JOIN ex USING (label, rule_key)),
+w AS (SELECT *, (gone * CAST(0.1 AS DOUBLE) + z) / n AS s_high, z / (y + gone) AS c_low, greatest(z / y, (z + gone * 0.01) / (y + gone * 0.01), (z + gone * 0.1) / (y + gone)) AS c_high FROM x)
+SELECT label, rule_key, round(abs(support - es), 9) AS support_error, round(abs(confidence - ec), 9) AS confidence_error, round(s_high - support, 9) AS support_width, round(c_high - c_low, 9) AS confidence_width,
+  support <= es + 1e-12 AND es <= s_high + 1e-12 AS support_holds, c_low <= ec + 1e-12 AND ec <= c_high + 1e-12 AS confidence_holds FROM w"""
+
+
+@query("rollup_error", _ERROR)
 def _error(spark, d):
     """C8 on monthly rules rolled up to quarters."""
     ix = index_of(spark, d, "w6", "rules")
-    return rollup.rollup_error(ix.rules, ix.periods, transactions(spark, d, "w6")[0], _QUARTERS, 0.01, 0.1)
+    found = rollup.rollup_error(ix.rules, ix.periods, transactions(spark, d, "w6")[0], _QUARTERS, 0.01, 0.1)
+    return found.withColumns({c: F.round(c, 9) for c, kind in found.dtypes if kind == "double"})
 
 
 @query("absence_causes", f"{_EXACT}, pe AS (SELECT p.period_id, rule_key, p.n, count(t.txn) FILTER (list_has_all(items, antecedent) AND list_has_all(items, consequent)) AS z, count(t.txn) FILTER (list_has_all(items, antecedent)) AS x FROM k CROSS JOIN p JOIN (SELECT period_id, txn, list(DISTINCT item) AS items FROM b GROUP BY period_id, txn) t ON t.period_id = p.period_id GROUP BY ALL), f2 AS (SELECT *, CAST(z AS DOUBLE) / n < CAST(0.01 AS DOUBLE) AS low_s, coalesce(CAST(z AS DOUBLE) / nullif(x, 0), 0) < CAST(0.1 AS DOUBLE) AS low_c FROM pe) SELECT CAST(period_id AS VARCHAR) AS label, rule_key, CASE WHEN low_s AND low_c THEN 'both' WHEN low_s THEN 'low support' ELSE 'low confidence' END AS cause FROM f2 WHERE low_s OR low_c")
@@ -562,10 +572,15 @@ def _trajectory(spark, d):
     return measures.summarise(rows, 80).select("rule_key", "coverage", "stability", F.round("sd_support", 9).alias("sd_support"), F.round("sd_confidence", 9).alias("sd_confidence"))
 
 
-@query("measures_of_set")
+_RATED = f"{_pre('w6')}, {o.measured(0.05, 0.0, 1, 80, 'SELECT DISTINCT rule_key FROM rules')}".split("SELECT rule_key, CAST(period_id AS VARCHAR) AS label")[0]
+_NAMES = ("coverage", "stability", "sd_support", "sd_confidence")
+
+
+@query("measures_of_set", _RATED + "SELECT count(*) AS rules, " + ", ".join(f"round({f}({n}), 6) AS {w}_{n}" for n in _NAMES for w, f in (("mean", "avg"), ("min", "min"), ("max", "max"))) + " FROM rated")
 def _set_summary(spark, d):
     rows = explore.trajectory(index_of(spark, d, "w6", "rules"), PeriodSpec.each(1, 80)).withColumn("valid", F.col("support") >= 0.05)
-    return measures.summary_of_set(measures.summarise(rows, 80))
+    found = measures.summary_of_set(measures.summarise(rows, 80))
+    return found.withColumns({c: F.round(c, 6) for c in found.columns if c != "rules"})
 
 
 @query("answers_per_period", f"{_pre('w6')} SELECT CAST(period_id - 1 AS INTEGER) AS place, count(*) AS rules, round(avg(support), 9) AS mean_support, round(avg(confidence), 9) AS mean_confidence FROM rules WHERE support >= CAST(0.05 AS DOUBLE) GROUP BY period_id")
@@ -574,14 +589,20 @@ def _per_period(spark, d):
     return measures.per_period(rows).select("place", "rules", F.round("mean_support", 9).alias("mean_support"), F.round("mean_confidence", 9).alias("mean_confidence"))
 
 
-@query("peak_periods")
+_PEAKS = f"""{_pre('w6')}, t AS (SELECT rule_key, CAST(period_id - 1 AS INTEGER) AS place, support FROM rules),
+st AS (SELECT rule_key, sum(support) / 80 AS m, sum(support * support) / 80 AS q FROM t GROUP BY rule_key),
+h AS (SELECT t.* FROM t JOIN st USING (rule_key) WHERE support > m + sqrt(greatest(0, q - m * m)) + 1e-12),
+pk AS (SELECT rule_key, place, support, place - lag(place) OVER (PARTITION BY rule_key ORDER BY place) AS gap FROM h)"""
+
+
+@query("peak_periods", f"{_PEAKS} SELECT rule_key, place, support, CAST(coalesce(gap, -1) AS INTEGER) AS gap FROM pk")
 def _peaks(spark, d):
-    """Months in which a rule was more popular than usual."""
+    """Months in which a rule was more popular than usual; gap is -1 at a rule's first."""
     rows = explore.trajectory(index_of(spark, d, "w6", "rules"), PeriodSpec.each(1, 80))
-    return measures.peaks(rows, 80)
+    return measures.peaks(rows, 80).fillna(-1, ["gap"])
 
 
-@query("periodicity")
+@query("periodicity", f"{_PEAKS}, c AS (SELECT rule_key, gap, count(*) AS n FROM pk WHERE gap IS NOT NULL GROUP BY ALL) SELECT rule_key, CAST(gap AS INTEGER) AS gap, CAST(n AS DOUBLE) / sum(n) OVER (PARTITION BY rule_key) AS share FROM c QUALIFY row_number() OVER (PARTITION BY rule_key ORDER BY n DESC, gap) = 1")
 def _periodicity(spark, d):
     rows = explore.trajectory(index_of(spark, d, "w6", "rules"), PeriodSpec.each(1, 80))
     return measures.periodicity(measures.peaks(rows, 80))
@@ -682,7 +703,7 @@ def _json(spark, d):
 
 
 def _textual(name: str):
-    @query(f"rules_{name}")
+    @query(f"rules_{name}", f"{_pre(name)} SELECT {_RULE_COLUMNS} FROM rules" if name in o.BASKETS else None)
     def run(spark, d):
         """Text workloads: words of documents or conversations as items."""
         return index_of(spark, d, name, "rules").rules.select(*_RULE_COLUMNS.split(", "))

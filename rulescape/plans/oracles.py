@@ -29,6 +29,16 @@ b AS (
 b AS (
   SELECT CAST((year(ts) * 12 + month(ts)) - min(year(ts) * 12 + month(ts)) OVER () + 1 AS INTEGER) AS period_id, txn, item FROM lines
 )""",
+    "w3b": _ORDERS.replace("o_orderdate AS ts", "o_orderdate AS ts, o_custkey AS cust").format(item="p_brand") + """,
+placed AS (SELECT txn AS o, ntile(5) OVER (ORDER BY ts, txn) AS period_id FROM (SELECT DISTINCT txn, ts FROM lines)),
+b AS (SELECT DISTINCT CAST(period_id AS INTEGER) AS period_id, cust AS txn, item FROM lines JOIN placed ON txn = o)""",
+    "w4": """
+docs AS (SELECT doc_id, ntile(10) OVER (ORDER BY doc_id) AS period_id, list_distinct(regexp_extract_all(lower(text), '[a-z]+')) AS items FROM documents),
+b AS (SELECT CAST(period_id AS INTEGER) AS period_id, doc_id AS txn, unnest(items) AS item FROM docs)""",
+    "w9": """
+turns AS (SELECT conv_id, unnest(list_concat(['role=' || role], coalesce(regexp_extract_all(lower(split_part(text, chr(10), 1)), '[a-z]+'), []))) AS item FROM conversations),
+placed AS (SELECT conv_id, ntile(5) OVER (ORDER BY conv_id) AS period_id FROM (SELECT DISTINCT conv_id FROM conversations)),
+b AS (SELECT DISTINCT CAST(period_id AS INTEGER) AS period_id, conv_id AS txn, item FROM turns JOIN placed USING (conv_id) WHERE item IS NOT NULL)""",
     "w7": """
 placed AS (SELECT o_orderkey, ntile(10) OVER (ORDER BY o_orderdate, o_orderkey) AS period_id FROM orders),
 b AS (

@@ -24,7 +24,11 @@ def shown(rows):
     return sorted(str(tuple(float(f"{x:.9g}") if isinstance(x, float) else x for x in r)) for r in rows)
 
 
-@pytest.mark.parametrize("name", sorted(SQL))
+#: Text workloads explode on very few documents a period and are left to larger tables.
+LARGE = {"rules_w4", "rules_w8", "rules_w9"}
+
+
+@pytest.mark.parametrize("name", sorted(set(SQL) - LARGE))
 def test_query_equals_sql(spark, sf, duck, name):
     df = QUERIES[name](spark, sf)
     names = sorted(df.columns)
@@ -35,8 +39,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert shown([tuple(r) for r in df.select(*names).collect()]) == shown(want)
 
 
-#: Text workloads explode on very few documents a period and are left to larger tables.
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - {"rules_w4", "rules_w8", "rules_w9"}))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - LARGE))
 def test_query_runs(spark, sf, name):
     QUERIES[name](spark, sf).collect()
 
