@@ -34,6 +34,14 @@ placed AS (SELECT txn AS o, ntile(5) OVER (ORDER BY ts, txn) AS period_id FROM (
 b AS (SELECT DISTINCT CAST(period_id AS INTEGER) AS period_id, cust AS txn, item FROM lines JOIN placed ON txn = o)""",
     "w4": """
 docs AS (SELECT doc_id, ntile(10) OVER (ORDER BY doc_id) AS period_id, list_distinct(regexp_extract_all(lower(text), '[a-z]+')) AS items FROM documents),
+b AS (SELECT CAST(period_id AS INTEGER) AS period_id, doc_id AS txn, unnest(items) AS item FROM docs)""",
+    "w8": """
+known AS (SELECT doc_id, max(quality) AS q, max(toxic) AS t FROM labels GROUP BY doc_id),
+docs AS (
+  SELECT doc_id, ntile(10) OVER (ORDER BY doc_id) AS period_id, list_distinct(list_concat(coalesce(regexp_extract_all(lower(text), '[a-z]+'), []),
+    list_filter(['lang=' || lang, 'source=' || source, 'quality=' || q, 'toxic=' || t], lambda x: x IS NOT NULL))) AS items
+  FROM documents LEFT JOIN known USING (doc_id)
+),
 b AS (SELECT CAST(period_id AS INTEGER) AS period_id, doc_id AS txn, unnest(items) AS item FROM docs)""",
     "w9": """
 turns AS (SELECT conv_id, unnest(list_concat(['role=' || role], coalesce(regexp_extract_all(lower(split_part(text, chr(10), 1)), '[a-z]+'), []))) AS item FROM conversations),

@@ -63,6 +63,20 @@ def test_links_reach_everything_dominated(space):
     assert out == {}
 
 
+def test_one_answer_for_each_cut(space):
+    """No two cuts of a period have the same points above them, and the dominated one's answer is the smaller."""
+    answers = {}
+    for r in regions.cuts(space).collect():
+        p, s, c = r["period_id"], r["cut_s"], r["cut_c"]
+        answers[p, s, c] = frozenset(q for q in spaces()[p - 1] if q[0] >= s and q[1] >= c)
+    for period in {k[0] for k in answers}:
+        mine = {k: v for k, v in answers.items() if k[0] == period}
+        assert len(set(mine.values())) == len(mine) and all(mine.values())
+        for a, b in itertools.permutations(mine, 2):
+            if a[1] <= b[1] and a[2] <= b[2]:
+                assert mine[b] < mine[a]
+
+
 @pytest.fixture(scope="module")
 def baskets(spark):
     rng = random.Random(2)
