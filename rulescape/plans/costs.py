@@ -62,7 +62,7 @@ def sizes(index: RuleIndex, param: str = "support") -> dict[str, int]:
     n = index.periods.count()
     kept = index.archive.where(F.col("param") == param).agg(F.sum(F.size("vals")).alias("v"), F.count("*").alias("words"), F.count_distinct("rule_key").alias("rules")).first()
     return {
-        "itemset_entries": index.itemsets.count(), "rules": kept["rules"], "archive_values": kept["v"], "archive_words": kept["words"],
+        "itemset_entries": index.itemsets.count(), "rules": kept["rules"], "archive_values": kept["v"] or 0, "archive_words": kept["words"],
         "dense_values": kept["rules"] * n, "rule_entries": index.rules.count(),
     }
 
