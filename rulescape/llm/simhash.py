@@ -24,13 +24,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_bytes, partitions_for, release_shuffles, stash
+from .common import PARTITION_BYTES, as_bytes, input_bytes, partitions_for, release_shuffles, stash
 
 BITS, SEED = 64, 42
-#: Words of a wide fingerprint; the width of its blocks, and the share of bits in which near copies may differ.
-WIDE, BLOCK, APART = 4, 16, 0.22
 #: Children of an index node; node pairs that are expanded at once; members beyond which a bucket is dealt in tiles.
 FANOUT, SLICE, TILE = 8, 16_384, 40_000
+#: Holders of a shingle up to which all pairs are held against each other at once; bytes of input that the sample of common
+#: shingles stands for and its least share; how many common shingles are told to every task.
+SMALL, SAMPLE_BYTES, SAMPLE_MOST, COMMON = 8, 16 << 20, 64, 200_000
 
 
 # ---------------------------------------------------------------- fingerprints
@@ -53,40 +54,6 @@ def _fingerprint(text: bytes | None, words_each: int, digest) -> int:
     return int(np.packbits(2 * votes > count, bitorder="little").view("<u8")[0])
 
 
-def _wide(text: bytes | None, words_each: int, digest) -> np.ndarray:
-    """Several independent fingerprints of one text, from remixed shingle hashes."""
-    words = (text or b"").lower().split()
-    count = max(1, len(words) - words_each + 1) if words else 0
-    if not count:
-        return np.zeros(WIDE, dtype=np.uint64)
-    shingles = [b" ".join(words)] if count == 1 else map(b" ".join, zip(*(words[i:] for i in range(words_each)), strict=False))
-    hashes = np.fromiter(map(digest, shingles), dtype="<u8", count=count)
-    out = np.zeros(WIDE, dtype=np.uint64)
-    for k in range(WIDE):
-        votes = np.zeros(BITS, dtype=np.int64)
-        for at in range(0, count, 4096):
-            x = hashes[at : at + 4096]
-            if k:
-                x = (x ^ (x >> np.uint64(29 + k))) * np.uint64(0x9E3779B97F4A7C15 + 2 * k)
-                x ^= x >> np.uint64(32)
-            votes += np.unpackbits(x.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
-        out[k] = np.packbits(2 * votes > count, bitorder="little").view("<u8")[0]
-    return out
-
-
-def wide_fingerprints(docs: DataFrame, words_each: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, f0 .. f3: 256 bits."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        digest = partial(xxhash.xxh64_intdigest, seed=SEED)
-        for batch in batches:
-            made = np.array([_wide(t, words_each, digest) for t in as_bytes(batch.column(1))], dtype=np.uint64).reshape(-1, WIDE).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(made[:, k]) for k in range(WIDE))], ["doc_id", *(f"f{k}" for k in range(WIDE))])
-
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
-    return rows.mapInArrow(run, "doc_id long, " + ", ".join(f"f{k} long" for k in range(WIDE)))
-
-
 def fingerprints(docs: DataFrame, words_each: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fp (the 64 bits as a long)."""
 
@@ -114,11 +81,9 @@ def gray_rank(codes: np.ndarray) -> np.ndarray:
 class GrayIndex:
     """Buckets of codes as forests of nodes with shared bits; ``links`` joins every bucket with itself."""
 
-    def __init__(self, buckets: np.ndarray, codes: np.ndarray, wide: np.ndarray | None = None, most: int = 0) -> None:
-        """``wide``: further words of each code; linked ones differ in ``most`` bits over all words at most."""
+    def __init__(self, buckets: np.ndarray, codes: np.ndarray) -> None:
         self.order = np.lexsort((gray_rank(codes), buckets))
         self.codes = codes[self.order]
-        self.wide, self.most = (wide[self.order] if wide is not None else None), most
         bucket = np.unique(buckets[self.order], return_inverse=True)[1].astype(np.int64)
         self.root = np.arange(len(codes))
         full = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -182,9 +147,6 @@ class GrayIndex:
             near = differ <= distance
             ca, cb = ca[near], cb[near]
             if depth == 1:
-                if len(ca) and self.wide is not None:
-                    close = np.bitwise_count(self.wide[ca] ^ self.wide[cb]).sum(axis=1) <= self.most
-                    ca, cb = ca[close], cb[close]
                 if len(ca):
                     self._unite(ca, cb)
                     uniform = self._uniform()
@@ -289,44 +251,129 @@ def near_duplicates(docs: DataFrame, words_each: int = 3, distance: int = 3, id_
     return marked.join(classes, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def _join_wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Buckets of wide codes: each linked row with up to three leaders of its group (least, greatest, a random id)."""
-    parts = [tuple(batch.column(i).to_numpy(zero_copy_only=False) for i in range(3 + WIDE)) for batch in batches]
-    if not parts:
-        return
-    keys, word, reps, *codes = (np.concatenate(x) for x in zip(*parts, strict=True))
-    many = np.unique(keys, return_inverse=True, return_counts=True)
-    shared = many[2][many[1]] > 1
-    if not shared.any():
-        return
-    wide = np.stack(codes, axis=1).view(np.uint64)[shared]
-    keys, word, reps = keys[shared].astype(np.uint64), word[shared], reps[shared]
-    first = wide[np.arange(len(wide)), word]
-    index = GrayIndex(keys, first, wide, int(APART * BITS * WIDE))
-    index.links(int(1.6 * APART * BITS))
-    reps, root = reps[index.order], index.root
-    order = np.argsort(root, kind="stable")
-    edge = np.append(True, np.diff(root[order]) != 0)
-    start = np.flatnonzero(edge)
-    group = np.cumsum(edge) - 1
-    own = reps[order]
-    mixed = (own.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20)
-    at_random = np.lexsort((mixed, group))
-    leaders = (np.minimum.reduceat(own, start)[group], np.maximum.reduceat(own, start)[group], own[at_random[start]][group])
-    a, b = np.concatenate([own] * 3), np.concatenate(leaders)
-    pairs = np.unique(np.stack([np.maximum(a, b), np.minimum(a, b)], axis=1)[a != b], axis=0)
-    yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+# ---------------------------------------------------------------- near copies by shared shingles
 
 
-def _shingle_sets(words_each: int):
+def _shingles(text: bytes | None, words_each: int) -> np.ndarray:
+    """The different shingle hashes of a text, ascending; a shorter text is its own shingle."""
+    words = (text or b"").lower().split()
+    many = len(words) > words_each
+    shingles = map(b" ".join, zip(*(words[i:] for i in range(words_each)), strict=False)) if many else [b" ".join(words)]
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, shingles), dtype="<u8"))
+
+
+def _digests(words_each: int, every: int):
+    """For each text a digest of its set and, for one set in ``every``, the set."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        none = np.empty(0, dtype="<u8")
         for batch in batches:
-            sets = []
+            digests, sample = [], [none]
             for text in as_bytes(batch.column(1)):
-                words = (text or b"").lower().split()
-                count = len(words) - words_each + 1
-                shingles = map(b" ".join, zip(*(words[i:] for i in range(words_each)), strict=False)) if count > 1 else [b" ".join(words)]
-                sets.append(np.unique(np.fromiter(map(xxhash.xxh32_intdigest, shingles), dtype="<u4")).tobytes())
+                found = _shingles(text, words_each)
+                digests.append(xxhash.xxh3_128_digest(found.tobytes()))
+                sample.append(none if int.from_bytes(digests[-1][:8], "little") % every else found)
+            ends = pa.array(np.cumsum([len(x) for x in sample]), pa.int32())
+            lists = pa.ListArray.from_arrays(ends, pa.array(np.concatenate(sample).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digests, pa.binary()), lists], ["id", "digest", "sample"])
+
+    return run
+
+
+def _prefixes(words_each: int, similarity: float, common: np.ndarray, counts: np.ndarray, every: int):
+    """key, tile, id, size, place: the first shingles of each set, rare before common, of which two sets as similar as
+    ``similarity`` share one at least."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keys, tiles, sizes, places, kept = [], [], [], [], []
+            ids = batch.column(0).to_numpy(zero_copy_only=False)
+            mixed = (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33)
+            for at, text in enumerate(as_bytes(batch.column(1))):
+                found = _shingles(text, words_each)
+                size = len(found)
+                first = size - int(np.ceil(similarity * size - 1e-6)) + 1
+                tile = np.zeros(size, dtype=np.int32)
+                if len(common):
+                    place = np.minimum(np.searchsorted(common, found), len(common) - 1)
+                    seen = np.where(common[place] == found, counts[place], 0)
+                    parts = 1 + seen * every // TILE
+                    tile = np.where(parts > 1, 1 + (mixed[at] % parts.astype(np.uint64)).astype(np.int32), 0).astype(np.int32)
+                    order = np.argsort(seen, kind="stable")
+                    found, tile = found[order], tile[order]
+                first = min(first, size)
+                keys.append(found[:first])
+                tiles.append(tile[:first])
+                sizes.append(np.full(first, size, dtype=np.int32))
+                places.append(np.arange(first, dtype=np.int32))
+                kept.append(np.full(first, ids[at], dtype=np.int64))
+            if keys:
+                columns = (np.concatenate(keys).view(np.int64), *(np.concatenate(x) for x in (tiles, kept, sizes, places)))
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in columns], ["key", "tile", "id", "size", "place"])
+
+    return run
+
+
+def _may_match(similarity: float, size: np.ndarray, place: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Whether sets that first meet at these places can still share enough; every similar pair passes where it first meets."""
+    nx, ny = size[x].astype(np.int64), size[y].astype(np.int64)
+    wanted = np.ceil(similarity / (1 + similarity) * (nx + ny) - 1e-6)
+    return (np.minimum(nx, ny) >= similarity * np.maximum(nx, ny) - 1e-6) & (np.minimum(nx - place[x], ny - place[y]) >= wanted)
+
+
+def _columns(batches: Iterator[pa.RecordBatch], names: list[str]) -> list[np.ndarray] | None:
+    parts = [[batch.column(name).to_numpy(zero_copy_only=False) for name in names] for batch in batches]
+    return [np.concatenate(x) for x in zip(*parts, strict=True)] if parts else None
+
+
+def _pair_batch(ids: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    a, b = np.maximum(ids[x], ids[y]), np.minimum(ids[x], ids[y])
+    return np.unique(np.stack([a, b], axis=1)[a != b], axis=0)
+
+
+def _meet(similarity: float):
+    """Holders of equal shingles: all pairs of few; of many, each with three leaders (least, greatest, a random id), and
+    the rows themselves (with ``key``) for ``_meet_rest``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = _columns(batches, ["key", "tile", "id", "size", "place"])
+        if got is None:
+            return
+        key, tile, ids, size, place = got
+        order = np.lexsort((ids, tile, key))
+        key, tile, ids, size, place = (x[order] for x in (key, tile, ids, size, place))
+        edge = np.append(True, (np.diff(key) != 0) | (np.diff(tile) != 0))
+        start, group = np.flatnonzero(edge), np.cumsum(edge) - 1
+        held = np.diff(np.append(start, len(key)))[group]
+        pairs = []
+        few = np.flatnonzero((held > 1) & (held <= SMALL))
+        for step in range(1, SMALL):
+            x = few[few + step < len(key)]
+            x = x[group[x] == group[x + step]]
+            pairs.append((x, x + step))
+        many = np.flatnonzero((held > SMALL) | (tile > 0))  # a dealt shingle has holders in other tiles
+        if len(many):
+            mixed = (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(20)
+            at_random = np.lexsort((mixed, group))[start]
+            last = np.append(start[1:], len(key)) - 1
+            pairs += [(many, leaders[group[many]]) for leaders in (start, last, at_random)]
+        x, y = (np.concatenate(z) for z in zip(*pairs, strict=True))
+        fits = _may_match(similarity, size, place, x, y)
+        found = _pair_batch(ids, x[fits], y[fits])
+        none = pa.nulls(len(found), pa.int64())
+        small = pa.nulls(len(found), pa.int32())
+        names = ["a", "b", "key", "size", "place"]
+        yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1]), none, small, small], names)
+        rows = [pa.array(ids[many]), pa.nulls(len(many), pa.int64()), *(pa.array(x[many]) for x in (key, size, place))]
+        yield pa.RecordBatch.from_arrays(rows, names)
+
+    return run
+
+
+def _shingle_sets(words_each: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [_shingles(text, words_each).tobytes() for text in as_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["id", "shingles"])
 
     return run
@@ -337,7 +384,7 @@ def _similar(similarity: float):
         for batch in batches:
             keep = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                x, y = np.frombuffer(x, "<u4"), np.frombuffer(y, "<u4")
+                x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
                 small, large = min(len(x), len(y)), max(len(x), len(y))
                 common = len(np.intersect1d(x, y, assume_unique=True)) if small >= similarity * large else 0
                 keep.append(common >= similarity * (small + large - common))
@@ -347,38 +394,46 @@ def _similar(similarity: float):
     return run
 
 
+def _checked(texts: DataFrame, edges: DataFrame, words_each: int, similarity: float) -> DataFrame:
+    """The edges a, b whose shingle sets are similar."""
+    wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
+    sets = stash(texts.join(wanted, "id", "left_semi").mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets", compact=True)
+    release_shuffles(texts.sparkSession)
+    left, right = (sets.select(F.col("id").alias(n), F.col("shingles").alias(f"s{n}")) for n in "ab")
+    pairs = edges.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
+    linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked", compact=True)
+    release_shuffles(texts.sparkSession)
+    return linked
+
+
 def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id of the documents that have a near copy: shingle sets whose shared part of the union reaches
     ``similarity``.
 
-    Candidates come from 256-bit fingerprints through the same index: those that agree on one of sixteen 16-bit
-    blocks and differ in few bits overall; a group of candidates is held against three of its members, never all
-    pairs, and every link is checked on the shingles themselves.  So what is linked is right, and a link is missed
-    where sixteen blocks all differ (about one in fifty at a similarity of 0.8) or where a member of a large group
-    resembles none of the three.
+    Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
+    of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
+    in that order; the sample decides the work, never the result.  Equal sets fold into one first.
+    Every link is checked on the shingles; of more than eight holders of a shingle, each is held against three.
     """
     spark = docs.sparkSession
-    marked = stash(wide_fingerprints(docs, 2, id_col, text_col), "wide-fingerprints", compact=True)
-    names = [f"f{k}" for k in range(WIDE)]
-    codes = stash(marked.groupBy(*names).agg(F.min("doc_id").alias("rep")), "wide-codes")
-    keys = [
-        F.struct(F.xxhash64(F.lit(k), F.lit(low), F.shiftrightunsigned(f"f{k}", low).bitwiseAND(F.lit((1 << BLOCK) - 1).cast("long"))).alias("key"), F.lit(k).alias("word"))
-        for k in range(WIDE) for low in range(0, BITS, BLOCK)
-    ]
-    rows = codes.select("rep", *names, F.explode(F.array(*keys)).alias("e")).select("e.key", "e.word", "rep", *names)
-    parts = max(partitions_for(codes), -(-codes.count() // 50_000))
-    found = rows.repartition(parts, "key").mapInArrow(_join_wide, "a long, b long")
-    same = marked.join(codes, names).where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    edges = stash(found.unionByName(same).distinct(), "near-candidates")
-    release_shuffles(spark)
-    wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).join(wanted, "id", "left_semi")
-    sets = stash(texts.mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets", compact=True)
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
+    size = input_bytes(docs) or SAMPLE_BYTES
+    every = min(SAMPLE_MOST, max(1, size // SAMPLE_BYTES))
+    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>"), "near-digests", compact=True)
+    seen = marked.select(F.explode("sample").alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 2")
+    seen = seen.orderBy(F.desc("n"), "key").limit(COMMON).toArrow()
+    common, counts = seen["key"].to_numpy().view(np.uint64), seen["n"].to_numpy()
+    order = np.argsort(common)
+    codes = stash(marked.groupBy("digest").agg(F.min("id").alias("rep")), "near-codes")
+    prefix = _prefixes(words_each, similarity, common[order], counts[order], every)
+    rows = texts.join(codes.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(prefix, "key long, tile int, id long, size int, place int")
+    met = rows.repartition(partitions_for(docs, PARTITION_BYTES // 4), "key", "tile").mapInArrow(_meet(similarity), "a long, b long, key long, size int, place int")
+    met = stash(met, "near-met", compact=True)
     release_shuffles(spark)
-    left, right = (sets.select(F.col("id").alias(n), F.col("shingles").alias(f"s{n}")) for n in "ab")
-    pairs = edges.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
-    linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked", compact=True)
+    same = marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    edges = stash(met.where("key IS NULL").select("a", "b").unionByName(same).distinct(), "near-candidates")
     release_shuffles(spark)
+    linked = _checked(texts, edges, words_each, similarity)
     return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))
 
 

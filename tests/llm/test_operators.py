@@ -4,6 +4,7 @@ import hashlib
 import itertools
 import os
 import random
+from collections import Counter
 
 import duckdb
 import numpy as np
@@ -189,6 +190,38 @@ def test_near_copies_stage(spark):
     assert drop_near_copies(docs(spark, [])).count() == 0
 
 
+def _near_classes(rows):
+    """Brute force: components of the rows whose sets of five-word shingles reach 0.8."""
+    sets = {i: {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for i, w in ((i, t.lower().split()) for i, t in rows)}
+    root = {i: i for i in sets}
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for x, y in itertools.combinations(sorted(sets), 2):
+        if len(sets[x] & sets[y]) >= 0.8 * len(sets[x] | sets[y]):
+            a, b = sorted((top(x), top(y)))
+            root[b] = a
+    sizes = Counter(top(i) for i in sets)
+    return {(i, top(i)) for i in sets if sizes[top(i)] > 1}
+
+
+def test_near_copies_of_every_kind_of_edit(spark):
+    """Additions in one piece and repeated lines, which change many votes of a fingerprint at a similarity near 0.8."""
+    rng = random.Random(8)
+    words = [f"w{i}" for i in range(5000)]
+    rows = []
+    for i in range(60):
+        base = rng.choices(words, k=200)
+        more = rng.choices(words, k=45 + i % 10)
+        copy = base + more if i % 3 == 0 else more + base if i % 3 == 1 else base + base[50:70] * 30
+        rows += [(2 * i, " ".join(base)), (2 * i + 1, " ".join(copy))]
+    got = {(r["doc_id"], r["component_id"]) for r in near_copy_classes(docs(spark, rows)).collect()}
+    assert len(got) > 60 and got == _near_classes(rows)
+
+
 # ---------------------------------------------------------------- repeats
 
 
