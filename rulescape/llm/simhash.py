@@ -370,6 +370,56 @@ def _meet(similarity: float):
     return run
 
 
+def _meet_rest(similarity: float):
+    """All pairs of holders of a shingle that are not in one class yet."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        got = _columns(batches, ["key", "tile", "id", "size", "place", "label"])
+        if got is None:
+            return
+        key, tile, ids, size, place, label = got
+        order = np.lexsort((ids, size, tile, key))
+        key, tile, ids, size, place, label = (x[order] for x in (key, tile, ids, size, place, label))
+        start = np.flatnonzero(np.append(True, (np.diff(key) != 0) | (np.diff(tile) != 0)))
+        pairs, waiting = [], 0
+        for low, high in zip(start, np.append(start[1:], len(key)), strict=True):
+            ends = np.searchsorted(size[low:high], size[low:high] / similarity + 1e-6, side="right") + low
+            at = low
+            while at < high:  # members are sorted by size: each meets the later ones that are not too large
+                until = min(high, at + max(1, 1_000_000 // int(high - low)))
+                span = ends[at - low : until - low] - np.arange(at, until) - 1
+                x = np.repeat(np.arange(at, until), span)
+                if len(x):
+                    first = np.cumsum(np.append(0, span))[:-1]
+                    y = np.arange(len(x)) - first[x - at] + x + 1
+                    apart = label[x] != label[y]
+                    x, y = x[apart], y[apart]
+                    fits = _may_match(similarity, size, place, x, y)
+                    pairs.append(_pair_batch(ids, x[fits], y[fits]))
+                    waiting += len(pairs[-1])
+                at = until
+                if waiting > 500_000 or (at == high == len(key) and waiting):
+                    found = np.unique(np.concatenate(pairs), axis=0)
+                    yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], ["a", "b"])
+                    pairs, waiting = [], 0
+
+    return run
+
+
+def _rest(many: DataFrame, linked: DataFrame, similarity: float) -> DataFrame:
+    """a, b: candidates of shingles with many holders that the leaders left in different classes."""
+    labels = least_members(linked)
+    rows = many.join(labels, many["id"] == labels["v"], "left").select("key", "id", "size", "place", F.coalesce("least", "id").alias("label"))
+    rows = stash(rows, "near-many", compact=True)
+    keys = rows.groupBy("key").agg(F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high")
+    rows = rows.join(keys.select("key", F.ceil(F.col("n") / TILE).cast("int").alias("tiles")), "key")
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int"))
+    meets = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, F.col("own")) * 65536 + F.greatest(t, F.col("own")))
+    dealt = rows.withColumn("tile", F.explode(meets)).select("key", "tile", "id", "size", "place", "label")
+    dealt = dealt.repartition(partitions_for(rows, PARTITION_BYTES // 4), "key", "tile")
+    return dealt.mapInArrow(_meet_rest(similarity), "a long, b long").distinct()
+
+
 def _shingle_sets(words_each: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -413,7 +463,8 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
     of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
     in that order; the sample decides the work, never the result.  Equal sets fold into one first.
-    Every link is checked on the shingles; of more than eight holders of a shingle, each is held against three.
+    Every link is checked on the shingles.  Of more than eight holders of a shingle, each is first held against three of
+    them; then all that are not in one class by that meet pairwise, so that no candidate is left unchecked.
     """
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
@@ -434,6 +485,11 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     edges = stash(met.where("key IS NULL").select("a", "b").unionByName(same).distinct(), "near-candidates")
     release_shuffles(spark)
     linked = _checked(texts, edges, words_each, similarity)
+    many = met.where("key IS NOT NULL").select(F.col("a").alias("id"), "key", "size", "place")
+    if many.limit(1).count():
+        left = stash(_rest(many, linked, similarity), "near-rest", compact=True)
+        release_shuffles(spark)
+        linked = linked.unionByName(_checked(texts, left, words_each, similarity))
     return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))
 
 

@@ -222,6 +222,22 @@ def test_near_copies_of_every_kind_of_edit(spark):
     assert len(got) > 60 and got == _near_classes(rows)
 
 
+@pytest.mark.parametrize("tile", [4, 40_000])
+def test_near_copies_beyond_the_leaders(spark, monkeypatch, tile):
+    """Texts cut from one long one at steps: all share much with many, and each is similar to its neighbours only."""
+    from rulescape.llm import simhash
+
+    monkeypatch.setattr(simhash, "TILE", tile)
+    rng = random.Random(9)
+    rows = []
+    for at in range(1):
+        long = [f"w{rng.randrange(10**6)}" for _ in range(3000)]
+        ids = rng.sample(range(1000 * at, 1000 * at + 1000), 60)
+        rows += [(i, " ".join(long[25 * k : 25 * k + 260 + rng.randrange(15)])) for k, i in enumerate(ids)]
+    got = {(r["doc_id"], r["component_id"]) for r in near_copy_classes(docs(spark, rows)).collect()}
+    assert got == _near_classes(rows)
+
+
 # ---------------------------------------------------------------- repeats
 
 
