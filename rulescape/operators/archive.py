@@ -133,19 +133,51 @@ def merged_rules(rules: DataFrame, periods: DataFrame, groups: DataFrame) -> Dat
     )
 
 
-def merge_periods(archive: DataFrame, periods: DataFrame, low: int, high: int, param: str = "support") -> DataFrame:
-    """The archive of supports with periods low..high merged into one (weighted by their transactions); later ones move up.
+def regroup(archive: DataFrame, periods: DataFrame, groups: DataFrame, param: str = "support", segment: int = SEGMENT) -> DataFrame:
+    """The archive of one parameter over coarser periods; ``groups`` maps period_id to coarse_id, which runs from 1 without
+    gaps and does not fall as periods rise.
 
-    For confidence, merge counts with ``merged_rules`` and encode those: confidences alone do not add up.
+    Stored ratios give whole counts back: support times the period's transactions is the count of both sides, and that by
+    the confidence is the antecedent's.  So supports add up by themselves, confidences with the supports beside them in
+    ``archive``, and the counts z_cnt and x_cnt as they are.  Full segments before the first change are passed on as they are.
     """
-    sizes = F.broadcast(periods.select("period_id", "n_txn"))
-    n = periods.count()
-    rows = decode(archive.where(F.col("param") == param), n).join(sizes, "period_id")
-    to = F.when(F.col("period_id") < low, F.col("period_id")).when(F.col("period_id") <= high, F.lit(low)).otherwise(F.col("period_id") - (high - low))
-    # Counts are whole, so the stored ratio gives them back exactly.
-    counted = rows.withColumn("to", to).groupBy("rule_key", "to").agg((F.sum(F.round(F.col("value") * F.col("n_txn"))) / F.sum("n_txn")).alias("v"), F.max("value").alias("_any"))
-    placed = counted.where(F.col("_any") != 0.0).select("rule_key", F.lit(0).alias("segment_id"), F.col("to").alias("place"), "v", F.lit(n - (high - low)).alias("_size"))
-    return _encode_rows(placed, param)
+    sized = periods.select("period_id", "n_txn").join(F.broadcast(groups.select("period_id", "coarse_id")), "period_id")
+    moves = sorted((r["period_id"], r["coarse_id"]) for r in sized.select("period_id", "coarse_id").collect())  # one row for each period
+    last, count = moves[-1]
+    to = dict(moves)
+    same = 0
+    while same < last and to.get(same + 1) == same + 1 and to.get(same + 2, same + 2) > same + 1:
+        same += 1
+    whole = same // segment
+    kept = archive.where((F.col("param") == param) & (F.col("segment_id") < whole)).select("rule_key", "segment_id", "param", "bits", "vals")
+    sized = F.broadcast(sized)
+    totals = F.broadcast(sized.groupBy("coarse_id").agg(F.sum("n_txn").alias("n")))
+    wanted = ["support", "confidence"] if param == "confidence" else [param]
+    rows = decode(archive.where(F.col("param").isin(wanted) & (F.col("segment_id") >= whole)), last, segment).where("value <> 0").join(sized, "period_id")
+    z = F.round(F.col("value") * F.col("n_txn"))
+    if param == "confidence":
+        both = rows.groupBy("rule_key", "period_id", "coarse_id", "n_txn").agg(*(F.max(F.when(F.col("param") == w, F.col("value"))).alias(w) for w in wanted))
+        z = F.round(F.col("support") * F.col("n_txn"))
+        merged = both.groupBy("rule_key", "coarse_id").agg((F.sum(z) / F.sum(F.round(z / F.col("confidence")))).alias("v"))
+    elif param == "support":
+        merged = rows.groupBy("rule_key", "coarse_id").agg(F.sum(z).alias("z")).join(totals, "coarse_id").select("rule_key", "coarse_id", (F.col("z") / F.col("n")).alias("v"))
+    else:
+        merged = rows.groupBy("rule_key", "coarse_id").agg(F.sum("value").alias("v"))
+    at = F.col("coarse_id") - 1
+    placed = merged.select("rule_key", F.floor(at / segment).cast("int").alias("segment_id"), (at % segment + 1).alias("place"), "v")
+    return kept.unionByName(_encode_rows(placed.withColumn("_size", F.least(F.lit(segment), F.lit(count) - F.col("segment_id") * segment)), param))
+
+
+def merge_periods(archive: DataFrame, periods: DataFrame, low: int, high: int, param: str = "support", segment: int = SEGMENT) -> DataFrame:
+    """The archive of one parameter with periods low..high merged into one; later ones move up."""
+    p = F.col("period_id")
+    to = F.when(p < low, p).when(p <= high, F.lit(low)).otherwise(p - (high - low))
+    return regroup(archive, periods, periods.select("period_id", to.cast("int").alias("coarse_id")), param, segment)
+
+
+def tilt(archive: DataFrame, periods: DataFrame, param: str = "support", segment: int = SEGMENT, **how) -> DataFrame:
+    """The archive over a tilted time line (``tilted_groups`` says how): old periods merged, new ones as they are."""
+    return regroup(archive, periods, tilted_groups(periods, **how), param, segment)
 
 
 def tilted_groups(periods: DataFrame, schedule: list[tuple[int, int]] | None = None, base: int | None = None) -> DataFrame:

@@ -65,3 +65,28 @@ def test_naive_and_tilted(spark):
     assert log[12] == max(log.values()) and log[11] == log[10] == log[12] - 1 and log[1] == 1
     natural = {r["period_id"]: r["coarse_id"] for r in archive.tilted_groups(months, schedule=[(1, 4), (4, 0)]).collect()}
     assert [natural[p] for p in range(1, 13)] == [1, 1, 1, 1, 2, 2, 2, 2, 3, 4, 5, 6]
+
+
+def test_merge_of_any_length(spark):
+    rng = random.Random(8)
+    for length, segment, low, high in ((80, 62, 1, 2), (80, 62, 66, 70), (17, 7, 6, 9)):
+        sizes = [rng.randint(40, 60) for _ in range(length)]
+        counts = {f"r{i}": [rng.choice([0, 0, 5, 10, 20]) for _ in range(length)] for i in range(12)}
+        bodies = {k: [z + rng.randint(0, 9) if z else 0 for z in v] for k, v in counts.items()}
+        flat = [(k, p + 1, z, bodies[k][p], z / sizes[p], z / bodies[k][p]) for k, v in counts.items() for p, z in enumerate(v) if z]
+        rules = spark.createDataFrame(flat, "rule_key string, period_id int, z_cnt long, x_cnt long, support double, confidence double")
+        periods = spark.createDataFrame([(p + 1, n) for p, n in enumerate(sizes)], "period_id int, n_txn long")
+        held = archive.encode(rules, periods, "support", segment).unionByName(archive.encode(rules, periods, "confidence", segment))
+        to = [p if p < low else low if p <= high else p - high + low for p in range(1, length + 1)]
+        merged = {}
+        for k, p, z, x, _, _ in flat:
+            a, b = merged.get((k, to[p - 1]), (0, 0))
+            merged[k, to[p - 1]] = a + z, b + x
+        n_of = {}
+        for p, n in enumerate(sizes):
+            n_of[to[p]] = n_of.get(to[p], 0) + n
+        want = spark.createDataFrame([(k, p, z / n_of[p], z / x) for (k, p), (z, x) in merged.items()], "rule_key string, period_id int, support double, confidence double")
+        after = spark.createDataFrame([(p, n) for p, n in n_of.items()], "period_id int, n_txn long")
+        for param in ("support", "confidence"):
+            got = codes(archive.merge_periods(held, periods, low, high, param, segment))
+            assert got == codes(archive.encode(want, after, param, segment)), (length, segment, low, high, param)
