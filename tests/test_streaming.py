@@ -33,7 +33,10 @@ def test_stream_equals_batch_and_history_grows(spark, sf, tmp_path):
     assert pick(got) == pick(index.rules) and late_rows(query) == 0
     want = archive.encode(index.rules.where("period_id <= 4"), index.periods.where("period_id <= 4"), "support")
     code = lambda df: {(r["rule_key"], r["bits"], tuple(r["vals"])) for r in df.collect()}
-    assert code(spark.read.parquet(f"{ingest.path}/archive/upto=4")) == code(want)
+    assert code(ingest.history(spark, "support")) == code(want)
+    for table, columns in (("regions", ("period_id", "cut_s", "cut_c", "n_own")), ("edges", ("period_id", "src_s", "src_c", "dst_s", "dst_c"))):
+        rows = lambda df, columns=columns: {tuple(r) for r in df.where("period_id <= 4").select(*columns).collect()}
+        assert rows(ingest.table(spark, table)) == rows(getattr(index, table))
     before = pick(got)
     ingest.close(spark)  # nothing new to close
     assert pick(ingest.table(spark, "rules")) == before
@@ -62,3 +65,18 @@ def test_batch_forms_of_stream_operators(spark, tmp_path):
     query = deduplicated(event_stream(spark, source, 1, SCHEMA)).writeStream.format("memory").queryName("once").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
     query.awaitTermination()
     assert spark.table("once").count() == 2
+
+
+def test_weeks_without_baskets_keep_the_history(spark, tmp_path):
+    ingest = Ingest(str(tmp_path / "out"), MiningConfig(Thresholds(0.01, 0.1), 2))
+    baskets = lambda days: spark.createDataFrame([(u, f"2024-01-{d:02d} 00:00:00", ["buy", "view"]) for d in days for u in range(d % 3 + 2)], "user_id long, day string, items array<string>").withColumn("day", F.col("day").cast("timestamp"))
+    ingest.take(baskets([1, 2]), 0)  # closes nothing
+    assert ingest.done(spark) == []
+    ingest.take(baskets([3, 16]), 1)  # week 2 has no basket
+    assert ingest.done(spark) == [1, 2]
+    ingest.take(baskets([3, 16, 23]), 1)  # the batch again, with another row: it replaces what it wrote
+    assert {r["period_id"]: r["n_txn"] for r in ingest.table(spark, "periods").collect()} == {1: 3 + 4 + 2, 2: 0, 3: 3}
+    history = {(r["rule_key"], r["param"]): (r["bits"], list(r["vals"])) for r in ingest.history(spark).collect()}
+    assert history["buy=>view", "support"] == history["buy=>view", "confidence"] == (0b111, [1.0, 0.0, 1.0])
+    index = ingest.index(spark)
+    assert index.grid is not None and index.edges is not None and index.regions.count() == 2
