@@ -9,18 +9,20 @@ from .timeline import PeriodSpec, spec_table
 
 
 def rollup(rules: DataFrame, periods: DataFrame, spec: PeriodSpec) -> DataFrame:
-    """label, rule_key, z_cnt, x_cnt, n, n_present, support, confidence.
+    """label, rule_key, antecedent, consequent, z_cnt, x_cnt, n, n_present, support, confidence.
 
     Support divides by the transactions of all periods of the range, confidence by the antecedent's counts where the
-    rule was kept.  Whole counts are summed, one division comes last.
+    rule was kept.  Whole counts are summed, one division comes last.  Only the periods asked for are read.
     """
     table = F.broadcast(spec_table(rules.sparkSession, spec))
-    sizes = periods.join(table, "period_id").groupBy("label").agg(F.sum("n_txn").alias("n"))
-    kept = rules.select("period_id", "rule_key", "z_cnt", "x_cnt", F.col("n").alias("_n")).join(table, "period_id").groupBy("label", "rule_key").agg(
+    wanted = F.col("period_id").isin(sorted({p for _, low, high in spec.ranges for p in range(low, high + 1)}))
+    sizes = periods.where(wanted).join(table, "period_id").groupBy("label").agg(F.sum("n_txn").alias("n"))
+    kept = rules.where(wanted).select("period_id", "rule_key", "antecedent", "consequent", "z_cnt", "x_cnt", F.col("n").alias("_n")).join(table, "period_id").groupBy("label", "rule_key").agg(
+        F.any_value("antecedent").alias("antecedent"), F.any_value("consequent").alias("consequent"),
         F.sum("z_cnt").alias("z_cnt"), F.sum("x_cnt").alias("x_cnt"), F.sum("_n").alias("n_present")
     )
     return kept.join(F.broadcast(sizes), "label").select(
-        "label", "rule_key", "z_cnt", "x_cnt", "n", "n_present", (F.col("z_cnt") / F.col("n")).alias("support"), (F.col("z_cnt") / F.col("x_cnt")).alias("confidence")
+        "label", "rule_key", "antecedent", "consequent", "z_cnt", "x_cnt", "n", "n_present", (F.col("z_cnt") / F.col("n")).alias("support"), (F.col("z_cnt") / F.col("x_cnt")).alias("confidence")
     )
 
 
@@ -46,21 +48,31 @@ def rollup_bounds(rules: DataFrame, periods: DataFrame, spec: PeriodSpec, theta:
 def exact_rollup(txn: DataFrame, rules: DataFrame, spec: PeriodSpec) -> DataFrame:
     """label, rule_key, z_exact, x_exact, n, support, confidence of the given rules, recounted from the transactions.
 
-    Rules meet only transactions that hold all of a side's items, by the side's first item.
+    A side meets the transactions by the rarest of its items, so a hot item meets only the sides that have no other.
     """
-    table = F.broadcast(spec_table(txn.sparkSession, spec))
-    placed = txn.join(table, "period_id")
-    sizes = placed.groupBy("label").agg(F.count("*").alias("n"))
+    spark = txn.sparkSession
+    ranges = F.array(*(F.struct(F.lit(label).alias("label"), F.lit(low).alias("low"), F.lit(high).alias("high")) for label, low, high in spec.ranges))
+    here = F.transform(F.filter(ranges, lambda r: F.col("period_id").between(r["low"], r["high"])), lambda r: r["label"])
+    wanted = sorted({p for _, low, high in spec.ranges for p in range(low, high + 1)})
+    placed = txn.where(F.col("period_id").isin(wanted)).select(here.alias("labels"), "items")
+    sizes = placed.select(F.explode("labels").alias("label")).groupBy("label").agg(F.count("*").alias("n"))
     distinct = rules.select("rule_key", "antecedent", "consequent").distinct()
     x_sets = distinct.select("rule_key", F.col("antecedent").alias("need"), F.lit("x").alias("of"))
     z_sets = distinct.select("rule_key", F.array_sort(F.concat("antecedent", "consequent")).alias("need"), F.lit("z").alias("of"))
-    sets = x_sets.unionByName(z_sets).select("need").distinct().withColumn("item", F.col("need")[0])
-    held = placed.select("label", "items", F.explode("items").alias("item"))
-    counted = held.join(sets, "item").where(F.size(F.array_except("need", "items")) == 0).groupBy("label", "need").agg(F.count("*").alias("cnt"))
-    labels = sizes.crossJoin(distinct.select("rule_key"))
+    sets = x_sets.unionByName(z_sets).select("need").distinct()
+    counts = placed.select(F.explode("items").alias("item")).groupBy("item").agg(F.count("*").alias("cnt"))
+    rarest = sets.select("need", F.explode("need").alias("item")).join(counts, "item").groupBy("need").agg(F.min_by("item", F.struct("cnt", "item")).alias("item"))
+    held = placed.select("labels", "items", F.explode("items").alias("item"))
+    met = held.join(rarest, "item").where(F.size(F.array_except("need", "items")) == 0)
+    counted = met.select("need", F.explode("labels").alias("label")).groupBy("label", "need").agg(F.count("*").alias("cnt"))
+    names = spark.createDataFrame([(label,) for label, _, _ in spec.ranges], "label string")
+    labels = distinct.select("rule_key", F.explode(F.array(*(F.lit(label) for label, _, _ in spec.ranges))).alias("label")).join(F.broadcast(names.join(sizes, "label")), "label")
     side = lambda sets, name: sets.join(counted, "need").select("label", "rule_key", F.col("cnt").alias(name))
     both = labels.join(side(z_sets, "z_exact"), ["label", "rule_key"], "left").join(side(x_sets, "x_exact"), ["label", "rule_key"], "left").fillna(0, ["z_exact", "x_exact"])
-    return both.withColumns({"support": F.col("z_exact") / F.col("n"), "confidence": F.when(F.col("x_exact") > 0, F.col("z_exact") / F.col("x_exact"))})
+    return both.select(
+        "label", "rule_key", "n", "z_exact", "x_exact",
+        (F.col("z_exact") / F.col("n")).alias("support"), F.when(F.col("x_exact") > 0, F.col("z_exact") / F.col("x_exact")).alias("confidence"),
+    )
 
 
 def absence_cause(txn: DataFrame, rules: DataFrame, theta: float, lam: float, spec: PeriodSpec) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import UnavailableTime
+from ..sources.scratch import written
 
 
 def assign_periods(df: DataFrame, ts: str, width_days: float, origin: str) -> DataFrame:
@@ -27,25 +28,41 @@ def assign_calendar(df: DataFrame, ts: str, unit: str) -> DataFrame:
     return numbered.withColumn("period_id", (F.floor((number(F.col(ts)) - number(F.col("t0"))) / months) + 1).cast("int")).drop("t0")
 
 
-def assign_batches(df: DataFrame, coarse: Column, order: Sequence[str], k: int) -> DataFrame:
+def assign_batches(df: DataFrame, coarse: Column | Sequence[Column], order: Sequence[str], k: int) -> DataFrame:
     """period_id from 1: k batches of equal size in the given order (earlier ones one larger where it doesn't divide).
 
-    A row's rank is the number of rows in earlier coarse units (days, id ranges) plus its place in its own, so no task
-    ever orders the whole table.  ``coarse`` must not decrease along ``order``.
+    ``coarse`` names units of rows, from the finest to the coarsest, each within the next and none falling along ``order``.
+    A row's rank is the number of rows in earlier units of the coarsest kind, in earlier units of the next kind inside its
+    own, and so on, plus its place in its finest unit.  So a task orders the units inside one larger unit at most; only the
+    coarsest, which must be few (days, blocks of 10^9 ids), are ordered all together.
     """
-    units = df.withColumn("_unit", coarse)
-    sizes = units.groupBy("_unit").agg(F.count("*").alias("_n"))
-    before = Window.orderBy("_unit").rowsBetween(Window.unboundedPreceding, -1)
-    plan = sizes.select(
-        "_unit", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"), F.sum("_n").over(Window.partitionBy()).alias("_all")
-    )
-    inside = Window.partitionBy("_unit").orderBy(*order)
+    kinds = list(coarse) if isinstance(coarse, (list, tuple)) else [coarse]
+    names = [f"_unit{at}" for at in range(len(kinds))]
+    units = df.withColumns(dict(zip(names, kinds, strict=True)))
+    plan = written(units.groupBy(*names).agg(F.count("*").alias("_n")), "units")
+    total = plan.agg(F.sum("_n")).first()[0] or 0
+    level, tables = plan, []
+    for at in range(len(names)):
+        inside = names[at + 1 :]
+        sums = level.groupBy(*names[at:]).agg(F.sum("_n").alias("_n"))
+        earlier = Window.partitionBy(*inside).orderBy(names[at]).rowsBetween(Window.unboundedPreceding, -1)
+        tables.append(sums.withColumn(f"_before{at}", F.coalesce(F.sum("_n").over(earlier), F.lit(0))).drop("_n"))
+        level = sums
+    for at, table in enumerate(tables):
+        plan = plan.join(table, names[at:])
+    plan = plan.select(*names, sum((F.col(f"_before{at}") for at in range(len(names))), F.lit(0)).alias("_before"))
+    inside = Window.partitionBy(*names).orderBy(*order)
     rank = F.col("_before") + F.row_number().over(inside) - 1
-    each, more = F.floor(F.col("_all") / k), F.col("_all") % k
+    each, more = divmod(total, k)
     head = more * (each + 1)
-    batch = F.when(F.col("_rank") < head, F.floor(F.col("_rank") / (each + 1))).otherwise(more + F.floor((F.col("_rank") - head) / F.greatest(each, F.lit(1))))
-    ranked = units.join(plan, "_unit").withColumn("_rank", rank)
-    return ranked.withColumn("period_id", (batch + 1).cast("int")).drop("_unit", "_before", "_all", "_rank")
+    batch = F.when(F.col("_rank") < head, F.floor(F.col("_rank") / (each + 1))).otherwise(more + F.floor((F.col("_rank") - head) / max(each, 1)))
+    ranked = units.join(plan, names).withColumn("_rank", rank)
+    return ranked.withColumn("period_id", (batch + 1).cast("int")).drop(*names, "_before", "_rank")
+
+
+def id_units(column: str) -> list[Column]:
+    """Blocks of ids for ``assign_batches``: of a thousand, a million, 10^9."""
+    return [F.floor(F.col(column) / size) for size in (1_000, 1_000_000, 1_000_000_000)]
 
 
 def period_table(txn: DataFrame, ts: str | None = None) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .scratch import by_period
+
 
 def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given Parquet table; time columns without a zone are read as UTC instants."""
@@ -25,8 +27,8 @@ def load_basket_lines(spark: SparkSession, path: str, separator: str = " ") -> D
 
 
 def write_by_period(df: DataFrame, path: str, dynamic: bool = False) -> None:
-    """Parquet, one directory for each period; with ``dynamic`` only the periods in df are replaced."""
-    writer = df.repartition("period_id").write.mode("overwrite").partitionBy("period_id")
+    """Parquet, one directory for each period, of as many files as its bytes need; with ``dynamic`` only the periods in df are replaced."""
+    writer = by_period(df).write.mode("overwrite").partitionBy("period_id")
     (writer.option("partitionOverwriteMode", "dynamic") if dynamic else writer).parquet(path)
 
 
