@@ -18,6 +18,10 @@ def _mined(txn: DataFrame, periods: DataFrame, s: float, c: float, max_len: int,
     return ruleset.derive_rules(mining.frequent_itemsets(txn, periods, cfg), periods, c)
 
 
+def _periods(spec: PeriodSpec) -> list[int]:
+    return sorted({p for _, low, high in spec.ranges for p in range(low, high + 1)})
+
+
 def _recounted(txn: DataFrame, rules: DataFrame, spec: PeriodSpec, s: float, c: float, theta: float, lam: float) -> DataFrame:
     """Trajectories of rules counted from raw transactions, as far as an index with (theta, lam) would hold them."""
     exact = rollup.exact_rollup(txn, rules, spec).where((F.col("support") >= F.lit(float(theta))) & (F.col("confidence") >= F.lit(float(lam))))
@@ -27,10 +31,11 @@ def _recounted(txn: DataFrame, rules: DataFrame, spec: PeriodSpec, s: float, c:
 
 
 def scratch_query(txn: DataFrame, periods: DataFrame, s: float, c: float, spec: PeriodSpec, anchor: str, max_len: int, primary: Thresholds) -> DataFrame:
-    """B1, Q1 single: mine the anchor period with the query's thresholds, count the trajectory in the others from raw data."""
-    low = next(a for label, a, _ in spec.ranges if label == anchor)
-    here = lambda df: df.where(F.col("period_id") == low)
-    rules = written(_mined(here(txn), here(periods), s, c, max_len), "scratch-rules")
+    """B1, Q1 single: mine the anchor's transactions with the query's thresholds, count the trajectory in the others from raw data."""
+    low, high = next((a, b) for label, a, b in spec.ranges if label == anchor)
+    here = lambda df: df.where(F.col("period_id").between(low, high)).withColumn("period_id", F.lit(low))
+    sizes = here(periods).groupBy("period_id").agg(F.sum("n_txn").alias("n_txn"))
+    rules = written(_mined(here(txn), sizes, s, c, max_len), "scratch-rules")
     rows = _recounted(txn, rules, spec, s, c, primary.theta, primary.lam)
     return rows.drop("place").join(measures.summarise(rows, len(spec.ranges)), "rule_key")
 
@@ -38,7 +43,7 @@ def scratch_query(txn: DataFrame, periods: DataFrame, s: float, c: float, spec:
 def scratch_compare(txn: DataFrame, periods: DataFrame, first: tuple[float, float], second: tuple[float, float], spec: PeriodSpec, max_len: int) -> DataFrame:
     """B1, Q2 exact: mine all periods with the lower thresholds, then keep what answers one setting only."""
     theta, lam = min(first[0], second[0]), min(first[1], second[1])
-    wanted = [a for _, a, _ in spec.ranges]
+    wanted = _periods(spec)
     some = lambda df: df.where(F.col("period_id").isin(wanted))
     rules = written(_mined(some(txn), some(periods), theta, lam, max_len), "scratch-rules")
     index = RuleIndex(MiningConfig(Thresholds(theta, lam), max_len), periods, rules, rules, rules)
@@ -58,11 +63,13 @@ def itemset_rules(itemsets: DataFrame, periods: DataFrame, s: float, c: float) -
 
 def itemset_query(itemsets: DataFrame, periods: DataFrame, s: float, c: float, spec: PeriodSpec, anchor: str, primary: Thresholds) -> DataFrame:
     """B2, Q1 single: derive the anchor's rules online; trajectories need the other periods' rules derived as well."""
-    low = next(a for label, a, _ in spec.ranges if label == anchor)
-    wanted = [a for _, a, _ in spec.ranges]
-    keys = itemset_rules(itemsets.where(F.col("period_id") == low), periods, s, c).select("rule_key")
-    every = itemset_rules(itemsets.where(F.col("period_id").isin(wanted)), periods, primary.theta, primary.lam)
+    every = itemset_rules(itemsets.where(F.col("period_id").isin(_periods(spec))), periods, primary.theta, primary.lam)
     index = RuleIndex(MiningConfig(primary), periods, itemsets, every, every)
+    low, high = next((a, b) for label, a, b in spec.ranges if label == anchor)
+    if low == high:
+        keys = itemset_rules(itemsets.where(F.col("period_id") == low), periods, s, c).select("rule_key")
+    else:
+        keys = explore.matching_rules(index, s, c, spec, "single", anchor)
     valid = (F.col("support") >= F.lit(float(s))) & (F.col("confidence") >= F.lit(float(c)))
     rows = explore.trajectory(index, spec).join(keys, "rule_key", "left_semi").withColumn("valid", valid)
     return rows.drop("place").join(measures.summarise(rows, len(spec.ranges)), "rule_key")
@@ -71,7 +78,7 @@ def itemset_query(itemsets: DataFrame, periods: DataFrame, s: float, c: float, s
 def itemset_compare(itemsets: DataFrame, periods: DataFrame, first: tuple[float, float], second: tuple[float, float], spec: PeriodSpec) -> DataFrame:
     """B2, Q2 exact: derive with the lower thresholds online, keep what answers one setting only."""
     theta, lam = min(first[0], second[0]), min(first[1], second[1])
-    rules = itemset_rules(itemsets.where(F.col("period_id").isin([a for _, a, _ in spec.ranges])), periods, theta, lam)
+    rules = itemset_rules(itemsets.where(F.col("period_id").isin(_periods(spec))), periods, theta, lam)
     index = RuleIndex(MiningConfig(Thresholds(theta, lam)), periods, itemsets, rules, rules)
     return explore.compare_settings(index, first, second, spec, "exact")
 

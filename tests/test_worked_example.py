@@ -110,7 +110,7 @@ def test_items_shards_and_rule_regions(index):
     assert held == {(r["period_id"], r["rule_key"]) for r in explore.search_shards(index, ["a"], ["b"]).collect()} == {(p, k) for p in (1, 2) for k in ("a=>c", "c=>a")}
     assert explore.search_items(index.rules, ["nothing"]).count() == 0 == explore.search_shards(index, ["nothing"]).count()
     cover = near(explore.covering_region(index, ["a=>c", "c=>b"], BOTH).collect())
-    assert cover == near([(1, 1 / 11, 0.25), (2, 1 / 9, 0.25)])
+    assert cover == near([("1", 1 / 11, 0.25), ("2", 1 / 9, 0.25)])
 
 
 def test_measure_from_raw_and_time_checks(txn, index):
