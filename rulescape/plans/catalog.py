@@ -12,10 +12,10 @@ from ..config import MiningConfig, Thresholds
 from ..functions.interest import with_interest
 from ..operators import archive, baselines, explore, measures, mining, regions, rollup, timeline
 from ..operators import rules as ruleset
-from ..operators.index import answer, dominated, index_of_items, search_region
+from ..operators.index import answer, answers, coarse_index, dominated, dominated_regions, index_of_items, merged_shards, search_region
 from ..operators.timeline import PeriodSpec
 from . import oracles as o
-from .workloads import WORKLOADS, index_of, static_index_of, transactions
+from .workloads import WORKLOADS, index_of, once, static_index_of, transactions
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -49,7 +49,7 @@ def _period_sizes(name: str):
         return transactions(spark, d, name)[1].select("period_id", "n_txn")
 
 
-for _name in ("w1", "w2", "w5", "w6", "w7"):
+for _name in ("w1", "w2", "w5", "w6", "w7", "w9"):
     _period_sizes(_name)
 
 
@@ -86,14 +86,14 @@ def _single(spark, d):
     return ruleset.derive_rules(ix.itemsets, ix.periods, 0.1, "single").select(*_RULE_COLUMNS.split(", "))
 
 
-@query("rules_multi_consequent", f"{_pre('w1')} SELECT period_id, rule_key, confidence FROM rules WHERE len(consequent) > 1")
+@query("rules_multi_consequent", f"{_pre('w7')} SELECT period_id, rule_key, confidence FROM rules WHERE len(consequent) > 1")
 def _multi(spark, d):
-    return index_of(spark, d, "w1", "rules").rules.where(F.size("consequent") > 1).select("period_id", "rule_key", "confidence")
+    return index_of(spark, d, "w7", "rules").rules.where(F.size("consequent") > 1).select("period_id", "rule_key", "confidence")
 
 
-@query("rules_w1_replicated", f"WITH {o.rules('w1', 0.01, 0.1, 2)} SELECT period_id, rule_key, support, confidence FROM rules")
+@query("rules_w1_replicated", f"WITH {o.rules('w1', 0.01, 0.1, 3)} SELECT period_id, rule_key, support, confidence FROM rules")
 def _replicated(spark, d):
-    """Every basket three times: supports and confidences stay."""
+    """Every basket a hundred times: supports and confidences stay."""
     return index_of(spark, d, "w1c", "rules").rules.select("period_id", "rule_key", "support", "confidence")
 
 
@@ -184,30 +184,48 @@ def _shards(spark, d):
 
 # ---------------------------------------------------------------- lookups and answers
 
-_AT = "support >= CAST(0.1 AS DOUBLE) AND confidence >= CAST(0.4 AS DOUBLE)"
-_SEARCH = f"{_pre('w5')}, {o.LOCATIONS} SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c FROM loc WHERE {_AT} GROUP BY period_id"
+_AT = "support >= CAST(0.1 AS DOUBLE) AND confidence >= CAST(0.3 AS DOUBLE)"
+_SEARCH = f"{_pre('w6')}, {o.LOCATIONS} SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c FROM loc WHERE {_AT} GROUP BY period_id"
 
 
 @query("search_region", _SEARCH)
 def _search(spark, d):
-    return search_region(index_of(spark, d, "w5"), 0.1, 0.4)
+    return search_region(index_of(spark, d, "w6"), 0.1, 0.3)
 
 
 @query("search_region_grid", _SEARCH)
 def _search_grid(spark, d):
-    return search_region(index_of(spark, d, "w5"), 0.1, 0.4, via="grid")
+    return search_region(index_of(spark, d, "w6"), 0.1, 0.3, via="grid")
 
 
+_LOW = "CAST(0.02 AS DOUBLE)", "CAST(0.2 AS DOUBLE)"
 for _via in ("range", "graph"):
 
-    @query(f"dominated_{_via}", f"{_W5} SELECT cut_s, cut_c FROM cut WHERE period_id = 5 AND cut_s >= CAST(0.2 AS DOUBLE) AND cut_c >= CAST(0.4 AS DOUBLE)")
+    @query(f"dominated_{_via}", f"{_W5} SELECT cut_s, cut_c FROM cut WHERE period_id = 5 AND cut_s >= {_LOW[0]} AND cut_c >= {_LOW[1]}")
     def _dominated(spark, d, via=_via):
-        return dominated(index_of(spark, d, "w5"), 5, 0.2, 0.4, via)
+        return dominated(index_of(spark, d, "w5"), 5, 0.02, 0.2, via)
 
+    @query(f"answers_{_via}", f"{_pre('w5')} SELECT period_id, rule_key FROM rules WHERE support >= {_LOW[0]} AND confidence >= {_LOW[1]}")
+    def _answers(spark, d, via=_via):
+        """Every period's answer, from the region and those that it dominates."""
+        return answers(index_of(spark, d, "w5"), 0.02, 0.2, via=via).select("period_id", "rule_key")
 
-@query("answer_of_region", f"{_pre('w5')} SELECT rule_key, support, confidence FROM rules WHERE period_id = 5 AND support >= CAST(0.2 AS DOUBLE) AND confidence >= CAST(0.4 AS DOUBLE)")
+
+@query("answer_of_region", f"{_pre('w5')} SELECT rule_key, support, confidence FROM rules WHERE period_id = 5 AND support >= {_LOW[0]} AND confidence >= {_LOW[1]}")
 def _answer(spark, d):
-    return answer(index_of(spark, d, "w5"), 5, 0.2, 0.4)
+    return answer(index_of(spark, d, "w5"), 5, 0.02, 0.2)
+
+
+@query("response_split", f"{_W5}, r AS (SELECT period_id, min(support) AS s, min(confidence) AS c FROM loc WHERE period_id = 5 AND support >= {_LOW[0]} AND confidence >= {_LOW[1]} GROUP BY period_id) SELECT 'search' AS step, count(*) AS found FROM r UNION ALL SELECT 'collect', count(*) FROM cut JOIN r USING (period_id) WHERE cut_s >= s AND cut_c >= c UNION ALL SELECT 'fetch', count(*) FROM rules JOIN r USING (period_id) WHERE support >= s AND confidence >= c")
+def _split(spark, d):
+    """C4: what each step of a lookup finds (``plans/costs.py`` times the steps)."""
+    ix = index_of(spark, d, "w5")
+    steps = (("search", search_region(ix, 0.02, 0.2, [5], "grid")), ("collect", dominated_regions(ix, 0.02, 0.2, [5])), ("fetch", answers(ix, 0.02, 0.2, [5])))
+    out = None
+    for name, rows in steps:
+        one = rows.agg(F.count("*").alias("found")).select(F.lit(name).alias("step"), "found")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 S1, C1 = 0.015, 0.12
@@ -232,6 +250,11 @@ def _mine(mode: str):
     def run(spark, d):
         return _q1(explore.mine_rules(index_of(spark, d, "w1"), S1, C1, _SPEC, mode))
 
+    @query(f"mine_{mode}_index", sql)
+    def run_index(spark, d):
+        """Through grid, regions and history instead of the rule table."""
+        return _q1(explore.mine_rules(index_of(spark, d, "w1"), S1, C1, _SPEC, mode, via="index"))
+
     if mode == "single":
 
         @query("mine_single_archive", sql)
@@ -284,6 +307,10 @@ FROM rules JOIN s USING (rule_key) WHERE period_id BETWEEN 7 AND 10 AND a <> b""
     def run(spark, d):
         return explore.compare_settings(index_of(spark, d, "w1"), _A, _B, _SPEC, mode)
 
+    @query(f"compare_{mode}_index", sql)
+    def run_index(spark, d):
+        return explore.compare_settings(index_of(spark, d, "w1"), _A, _B, _SPEC, mode, via="index")
+
     if mode == "exact":
 
         @query("baseline_scratch_compare", sql)
@@ -311,33 +338,57 @@ def _diff_first(spark, d):
     return explore.compare_settings(index_of(spark, d, "w1"), _A, _B, _SPEC, "fuzzy", order="diff_first")
 
 
-_FIND = f"""{_W5}, {o.CORNERS}, low AS (
-  SELECT period_id, cut_s, cut_c, string_agg(printf('%.6f', s) || ':' || printf('%.6f', c), '|' ORDER BY s, c) AS lowers FROM corner GROUP BY ALL
-), spot AS (SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c, CAST(sum(n_rules) AS BIGINT) AS n_answer FROM loc WHERE {_AT} GROUP BY period_id)
-SELECT spot.period_id, spot.cut_s, spot.cut_c, low.lowers, coalesce(loc.n_rules, 0) AS n_own, n_answer
-FROM spot JOIN low USING (period_id, cut_s, cut_c) LEFT JOIN loc ON loc.period_id = spot.period_id AND loc.support = spot.cut_s AND loc.confidence = spot.cut_c"""
+_MONTHS = PeriodSpec.each(41, 70)
+
+
+def _found(workload: str, at: str, among: str, label: str = "CAST(period_id AS VARCHAR)", pre: str | None = None) -> str:
+    """SQL of Q3 up to a table found(label, cut_s, cut_c, lowers, n_own, n_answer)."""
+    pre = pre or f"{_pre(workload)}, {o.LOCATIONS.replace('FROM rules', f'FROM rules WHERE {among}')}"
+    return f"""{pre}, spot AS (SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c, CAST(sum(n_rules) AS BIGINT) AS n_answer FROM loc WHERE {at} GROUP BY period_id),
+{o.CORNERS.replace('FROM cut', 'FROM spot')}, low AS (
+  SELECT period_id, cut_s, cut_c, string_agg(printf('%.9f', s) || ':' || printf('%.9f', c), '|' ORDER BY s, c) AS lowers FROM corner GROUP BY ALL
+), found AS (
+  SELECT {label} AS label, spot.cut_s, spot.cut_c, low.lowers, coalesce(loc.n_rules, 0) AS n_own, n_answer
+  FROM spot JOIN low USING (period_id, cut_s, cut_c) LEFT JOIN loc ON loc.period_id = spot.period_id AND loc.support = spot.cut_s AND loc.confidence = spot.cut_c
+)"""
+
+
+def _shown(found: DataFrame) -> DataFrame:
+    return found.withColumn("lowers", F.array_join(F.transform("lowers", lambda k: F.concat(F.format_string("%.9f", k["s"]), F.lit(":"), F.format_string("%.9f", k["c"]))), "|"))
+
+
+_FIND = _found("w6", _AT, "period_id BETWEEN 41 AND 70").replace("cut.", "spot.")
 
 
 def _find(mode: str, where: str):
-    @query(f"find_regions_{mode}", _FIND + where)
+    @query(f"find_regions_{mode}", f"{_FIND} SELECT * FROM found{where}")
     def run(spark, d):
-        found = explore.find_regions(index_of(spark, d, "w5"), 0.1, 0.4, PeriodSpec.each(1, 5), mode)
-        lowers = F.array_join(F.transform("lowers", lambda k: F.concat(F.format_string("%.6f", k["s"]), F.lit(":"), F.format_string("%.6f", k["c"]))), "|")
-        return found.withColumn("lowers", lowers)
+        return _shown(explore.find_regions(index_of(spark, d, "w6"), 0.1, 0.3, _MONTHS, mode))
 
 
 _find("fuzzy", "")
-_find("single", " WHERE spot.period_id = 5")
-_find("exact", " QUALIFY count(*) OVER () = 5")
+_find("single", " WHERE label = '70'")
+_find("exact", " QUALIFY count(*) OVER () = 30")
+
+#: Settings of which some have a region in one only of three months, at any size of the tables.
+_RARE = (0.22, 0.24, 0.25, 0.255, 0.26, 0.27, 0.28, 0.29, 0.3, 0.32, 0.36, 0.4, 0.44, 0.48)
+
+
+@query("find_regions_only_one", f"{_pre('w6')}, t(s) AS (VALUES {', '.join(f'(CAST({x} AS DOUBLE))' for x in _RARE)}), g AS (SELECT s, period_id, min(support) AS cut_s, min(confidence) AS cut_c, count(*) AS n_answer FROM rules JOIN t ON support >= s AND confidence >= CAST(0.3 AS DOUBLE) WHERE period_id BETWEEN 41 AND 43 GROUP BY ALL) SELECT s AS at_least, CAST(period_id AS VARCHAR) AS label, cut_s, cut_c, n_answer FROM g QUALIFY count(*) OVER (PARTITION BY s) = 1")
+def _find_only_one(spark, d):
+    """Settings that have a region in one of three months only."""
+    out = None
+    for s in _RARE:
+        one = explore.find_regions(index_of(spark, d, "w6"), s, 0.3, PeriodSpec.each(41, 43), "only_one").select(F.lit(s).alias("at_least"), "label", "cut_s", "cut_c", "n_answer")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-@query("find_regions_implicit", _FIND)
+@query("find_regions_implicit", f"{_FIND} SELECT * FROM found")
 def _find_implicit(spark, d):
     """The same where cuts are not stored but found from the locations on request."""
-    ix = replace(index_of(spark, d, "w5", "rules"), regions=None)
-    found = explore.find_regions(ix, 0.1, 0.4, PeriodSpec.each(1, 5), "fuzzy")
-    lowers = F.array_join(F.transform("lowers", lambda k: F.concat(F.format_string("%.6f", k["s"]), F.lit(":"), F.format_string("%.6f", k["c"]))), "|")
-    return found.withColumn("lowers", lowers)
+    ix = replace(index_of(spark, d, "w6", "rules"), regions=None)
+    return _shown(explore.find_regions(ix, 0.1, 0.3, _MONTHS, "fuzzy"))
 
 
 @query("mining_preview")
@@ -347,21 +398,41 @@ def _preview(spark, d):
     return mining.preview(txn, periods, 0.01, 2, 0.5).select("period_id", text("itemset").alias("itemset"), "cnt")
 
 
-@query("recommend_setting", f"{_W5}, {o.CORNERS}, spot AS (SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c, CAST(sum(n_rules) AS BIGINT) AS n_answer FROM loc WHERE {_AT} AND period_id = 3 GROUP BY period_id) SELECT cut_s AS tight_s, cut_c AS tight_c, s AS loose_s, c AS loose_c, n_answer FROM spot JOIN corner USING (period_id, cut_s, cut_c)")
+_RECOMMEND = """{pre}, {corners}, spot AS (
+  SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c, CAST(sum(n_rules) AS BIGINT) AS n_answer FROM loc WHERE {at} GROUP BY period_id
+) SELECT cut_s AS tight_s, cut_c AS tight_c, s AS loose_s, c AS loose_c, n_answer FROM spot JOIN corner USING (period_id, cut_s, cut_c)"""
+
+
+@query("recommend_setting", _RECOMMEND.format(pre=_W5, corners=o.CORNERS, at=f"support >= {_LOW[0]} AND confidence >= {_LOW[1]} AND period_id = 3"))
 def _recommend(spark, d):
-    return explore.recommend(index_of(spark, d, "w5"), 0.1, 0.4, 3)
+    return explore.recommend(index_of(spark, d, "w5"), 0.02, 0.2, 3)
 
 
-_GIVEN = ["click=>view", "view=>click", "cart=>view"]
+_GIVEN = ["click=>view", "view=>click", "error=>signup"]
 _GIVEN_SQL = ", ".join(f"'{k}'" for k in _GIVEN)
+_OWN = f"{_pre('w5')}, own AS (SELECT rule_key, CAST(period_id AS VARCHAR) AS label, support AS cut_s, confidence AS cut_c FROM rules WHERE rule_key IN ({_GIVEN_SQL}))"
+
+
+def _regions_of(mode: str, low: int, where: str):
+    @query("regions_of_rules" + ("" if mode == "fuzzy" else f"_{mode}"), f"{_OWN} SELECT * FROM own WHERE CAST(label AS INTEGER) >= {low} {where}")
+    def run(spark, d):
+        return explore.regions_of_rules(index_of(spark, d, "w5"), _GIVEN, PeriodSpec.each(low, 5), mode)
+
 
+_regions_of("fuzzy", 1, "")
+_regions_of("exact", 1, "QUALIFY count(*) OVER (PARTITION BY rule_key) = 5")
+_regions_of("single", 1, "AND label = '5'")
 
-@query("regions_of_rules", f"{_pre('w5')} SELECT rule_key, period_id, support AS cut_s, confidence AS cut_c FROM rules WHERE rule_key IN ({_GIVEN_SQL})")
-def _regions_of(spark, d):
-    return explore.regions_of_rules(index_of(spark, d, "w5"), _GIVEN, PeriodSpec.each(1, 5))
+
+@query("regions_of_rules_only_one", f"{_pre('w1')} SELECT rule_key, CAST(period_id AS VARCHAR) AS label, support AS cut_s, confidence AS cut_c FROM rules WHERE period_id BETWEEN 7 AND 10 AND rule_key IN (SELECT rule_key FROM rules WHERE period_id = 10 AND len(antecedent) = 2) QUALIFY count(*) OVER (PARTITION BY rule_key) = 1")
+def _regions_of_one(spark, d):
+    """Of the newest period's rules with two items before the arrow, those kept in no other of four periods."""
+    ix = index_of(spark, d, "w1")
+    keys = [r["rule_key"] for r in ix.rules.where((F.col("period_id") == 10) & (F.size("antecedent") == 2)).select("rule_key").collect()]
+    return explore.regions_of_rules(ix, keys, _SPEC, "only_one")
 
 
-@query("covering_region", f"{_pre('w5')} SELECT period_id, min(support) AS cut_s, min(confidence) AS cut_c FROM rules WHERE rule_key IN ({_GIVEN_SQL}) GROUP BY period_id HAVING count(*) = {len(_GIVEN)}")
+@query("covering_region", f"{_OWN} SELECT label, min(cut_s) AS cut_s, min(cut_c) AS cut_c FROM own GROUP BY label HAVING count(*) = {len(_GIVEN)}")
 def _covering(spark, d):
     return explore.covering_region(index_of(spark, d, "w5"), _GIVEN, PeriodSpec.each(1, 5))
 
@@ -383,6 +454,27 @@ def _item_shards(spark, d):
     return explore.search_shards(index_of(spark, d, "w5", shards=True), ["click"], ["view"])
 
 
+_CLICKED = f"{_pre('w5')} SELECT rule_key FROM rules WHERE period_id = 5 AND support >= {_LOW[0]} AND confidence >= {_LOW[1]} AND list_contains(list_concat(antecedent, consequent), 'click') AND NOT list_contains(list_concat(antecedent, consequent), 'view')"
+
+
+@query("mine_items", _CLICKED)
+def _mine_items(spark, d):
+    """Q5 over the answer of Q1, by the rules' arrays."""
+    ix = index_of(spark, d, "w5", shards=True)
+    return explore.search_items(answers(ix, 0.02, 0.2, [5]), ["click"], ["view"]).select("rule_key")
+
+
+@query("mine_items_shards", _CLICKED)
+def _mine_items_shards(spark, d):
+    """The same by merging the item shards of the regions collected."""
+    return explore.mine_items(index_of(spark, d, "w5", shards=True), 0.02, 0.2, PeriodSpec.each(1, 5), ["click"], ["view"])
+
+
+@query("merged_shards", f"{_pre('w5')} SELECT period_id, rule_key FROM rules WHERE support >= {_LOW[0]} AND confidence >= {_LOW[1]} AND list_contains(antecedent, 'click')")
+def _merged_shards(spark, d):
+    return merged_shards(index_of(spark, d, "w5", shards=True), 0.02, 0.2, ["click"], [], side="antecedent")
+
+
 @query("mine_then_search", f"{_pre('w1')} SELECT rule_key FROM rules WHERE period_id = 10 AND {_OK} AND list_contains(antecedent, 'Brand#11')")
 def _chained(spark, d):
     """Q5 over the answer of Q1."""
@@ -396,7 +488,7 @@ def _chained(spark, d):
 
 
 def _as_text(df: DataFrame) -> DataFrame:
-    return df.select("rule_key", "bits", F.array_join(F.transform("vals", lambda v: F.format_string("%.6f", v)), ",").alias("vals"))
+    return df.select("rule_key", "bits", F.array_join(F.transform("vals", lambda v: F.format_string("%.9f", v)), ",").alias("vals"))
 
 
 _GRID = f"{_pre('w1')}, {o.dense('support')}"
@@ -450,10 +542,70 @@ def _merge(spark, d):
     return _as_text(archive.merge_periods(ix.archive, ix.periods, 4, 6))
 
 
-@query("archive_naive", f"{_GRID} SELECT rule_key, string_agg(printf('%.6f', v), ',' ORDER BY period_id) AS vals FROM grid GROUP BY rule_key")
+_SIZES = "n_of AS (SELECT place, sum(n) AS n FROM p JOIN at_place USING (period_id) GROUP BY place)"
+
+
+def _regrouped(place: str, value: str, among: str = "") -> str:
+    """SQL of an archive over coarser periods of W6, in segments: ``place`` of each period, ``value`` of a rule there (z, x, n)."""
+    return f"""{_pre('w6')}, at_place AS (SELECT period_id, CAST({place} AS INTEGER) AS place FROM (SELECT *, max(period_id) OVER () - period_id AS age FROM p)), {_SIZES},
+summed AS (SELECT rule_key, place, sum(z_cnt) AS z, sum(x_cnt) AS x FROM rules JOIN at_place USING (period_id) GROUP BY ALL),
+held AS (SELECT rule_key, place, CAST({value} AS DOUBLE) AS v FROM summed JOIN n_of USING (place)),
+grid AS (SELECT k.rule_key || '@' || k.seg AS rule_key, (n_of.place - 1) % 62 + 1 AS period_id, coalesce(held.v, 0) AS v
+  FROM (SELECT DISTINCT rule_key, (place - 1) // 62 AS seg FROM held) k JOIN n_of ON (n_of.place - 1) // 62 = k.seg LEFT JOIN held ON held.rule_key = k.rule_key AND held.place = n_of.place)
+{o.encoded()}"""
+
+
+def _segmented(held: DataFrame) -> DataFrame:
+    return _as_text(held.withColumn("rule_key", F.concat_ws("@", "rule_key", F.col("segment_id").cast("string"))))
+
+
+_MERGED = "CASE WHEN period_id < 66 THEN period_id WHEN period_id <= 70 THEN 66 ELSE period_id - 4 END"
+
+
+@query("archive_merge_w6", _regrouped(_MERGED, "CAST(z AS DOUBLE) / n"))
+def _merge_long(spark, d):
+    """Five of 80 months become one: the change lies in the second segment, the first stays as it is."""
+    ix = index_of(spark, d, "w6")
+    return _segmented(archive.merge_periods(ix.archive, ix.periods, 66, 70))
+
+
+@query("archive_merge_confidence", _regrouped("CASE WHEN period_id < 3 THEN period_id WHEN period_id <= 7 THEN 3 ELSE period_id - 4 END", "CAST(z AS DOUBLE) / x"))
+def _merge_confidence(spark, d):
+    """Confidences merge with the supports beside them, through whole counts."""
+    ix = index_of(spark, d, "w6")
+    return _segmented(archive.merge_periods(ix.archive, ix.periods, 3, 7, "confidence"))
+
+
+@query("archive_merge_counts", _regrouped(_MERGED, "z"))
+def _merge_counts(spark, d):
+    ix = index_of(spark, d, "w6", "rules")
+    return _segmented(archive.merge_periods(archive.encode(ix.rules, ix.periods, "z_cnt"), ix.periods, 66, 70, "z_cnt"))
+
+
+@query("archive_tilted", _regrouped("(SELECT max(slot) FROM (SELECT CASE WHEN a < 4 THEN a WHEN a < 28 THEN 4 + (a - 4) // 4 ELSE 10 + (a - 28) // 12 END AS slot FROM (SELECT max(period_id) - min(period_id) AS a FROM p))) - CASE WHEN age < 4 THEN age WHEN age < 28 THEN 4 + (age - 4) // 4 ELSE 10 + (age - 28) // 12 END + 1", "CAST(z AS DOUBLE) / n"))
+def _archive_tilted(spark, d):
+    """The history itself over a tilted time line: months, then four months, then years."""
+    ix = index_of(spark, d, "w6")
+    return _segmented(archive.tilt(ix.archive, ix.periods, schedule=[(1, 4), (4, 6), (12, 0)]))
+
+
+@query("archive_tilted_log", _regrouped("(SELECT max(CAST(floor(ln(a + 1) / ln(2) + 1e-12) AS BIGINT)) FROM (SELECT max(period_id) - min(period_id) AS a FROM p)) - CAST(floor(ln(age + 1) / ln(2) + 1e-12) AS BIGINT) + 1", "CAST(z AS DOUBLE) / x"))
+def _archive_tilted_log(spark, d):
+    ix = index_of(spark, d, "w6")
+    return _segmented(archive.tilt(ix.archive, ix.periods, "confidence", base=2))
+
+
+@query("archive_purge_w6", f"{_pre('w6')}, held AS (SELECT rule_key, period_id - 9 AS place, support AS v FROM rules WHERE period_id > 9), pl AS (SELECT period_id - 9 AS place FROM p WHERE period_id > 9), grid AS (SELECT k.rule_key || '@' || k.seg AS rule_key, (pl.place - 1) % 62 + 1 AS period_id, coalesce(held.v, 0) AS v FROM (SELECT DISTINCT rule_key, (place - 1) // 62 AS seg FROM held) k JOIN pl ON (pl.place - 1) // 62 = k.seg LEFT JOIN held ON held.rule_key = k.rule_key AND held.place = pl.place) {o.encoded()}")
+def _purge_long(spark, d):
+    """Nine of 80 months go; what is left is two segments, numbered anew."""
+    ix = index_of(spark, d, "w6")
+    return _segmented(archive.purge_segments(ix.archive.where("param = 'support'"), 9, 80))
+
+
+@query("archive_naive", f"{_GRID} SELECT rule_key, string_agg(printf('%.9f', v), ',' ORDER BY period_id) AS vals FROM grid GROUP BY rule_key")
 def _naive(spark, d):
     ix = index_of(spark, d, "w1", "rules")
-    return archive.naive_archive(ix.rules, ix.periods, "support").select("rule_key", F.array_join(F.transform("vals", lambda v: F.format_string("%.6f", v)), ",").alias("vals"))
+    return archive.naive_archive(ix.rules, ix.periods, "support").select("rule_key", F.array_join(F.transform("vals", lambda v: F.format_string("%.9f", v)), ",").alias("vals"))
 
 
 def _tilted(name: str, slot: str, **how):
@@ -486,7 +638,7 @@ _ROLL = f"""{_pre('w6')}, {_LABELLED}, r AS (
 @query("rollup_quarter", f"{_ROLL} SELECT * FROM rolled")
 def _rollup(spark, d):
     ix = index_of(spark, d, "w6", "rules")
-    return rollup.rollup(ix.rules, ix.periods, _QUARTERS)
+    return rollup.rollup(ix.rules, ix.periods, _QUARTERS).drop("antecedent", "consequent")
 
 
 def _bounds(kind: str, worst: float):
@@ -545,14 +697,88 @@ def _quarters(spark, d):
     return explore.mine_rules(index_of(spark, d, "w6"), 0.05, 0.3, spec, "exact").select("label", "rule_key", "support", "confidence")
 
 
-@query("coarse_regions", f"{_ROLL}, loc AS (SELECT DISTINCT label, support, confidence FROM rolled WHERE label IN ('73-75', '76-78')) SELECT DISTINCT a.label, least(a.support, b.support) AS cut_s, least(a.confidence, b.confidence) AS cut_c FROM loc a JOIN loc b ON a.label = b.label")
+_TWO = PeriodSpec((("73-75", 73, 75), ("76-78", 76, 78)))
+_EIGHT = PeriodSpec.every(3, 55, 78)
+_EIGHT_LABELS = ", ".join(f"'{label}'" for label, _, _ in _EIGHT.ranges)
+_AT8 = f"support >= CAST(0.05 AS DOUBLE) AND confidence >= CAST(0.2 AS DOUBLE) AND label IN ({_EIGHT_LABELS})"
+
+
+@query("mine_quarters_index", SQL["mine_quarters"])
+def _quarters_index(spark, d):
+    """The same through the regions of the coarser periods."""
+    return explore.mine_rules(index_of(spark, d, "w6"), 0.05, 0.3, _TWO, "exact", via="index").select("label", "rule_key", "support", "confidence")
+
+
+@query("compare_quarters", f"{_ROLL}, m AS (SELECT label, rule_key, support, confidence, support >= CAST(0.05 AS DOUBLE) AND confidence >= CAST(0.3 AS DOUBLE) AS a, support >= CAST(0.08 AS DOUBLE) AND confidence >= CAST(0.2 AS DOUBLE) AS b FROM rolled WHERE label IN ({_EIGHT_LABELS})), k AS (SELECT rule_key, count(*) FILTER (a) = 8 AS a, count(*) FILTER (b) = 8 AS b FROM m GROUP BY rule_key) SELECT m.rule_key, label, CASE WHEN k.a THEN 'only_first' ELSE 'only_second' END AS side, support, confidence FROM m JOIN k USING (rule_key) WHERE k.a <> k.b")
+def _compare_quarters(spark, d):
+    return explore.compare_settings(index_of(spark, d, "w6"), (0.05, 0.3), (0.08, 0.2), _EIGHT, "exact")
+
+
+_COARSE = f"{_ROLL}, loc AS (SELECT label AS period_id, support, confidence, count(*) AS n_rules FROM rolled WHERE label IN ({_EIGHT_LABELS}) GROUP BY ALL)"
+
+
+@query("coarse_regions", f"{_COARSE}, {o.CUTS} SELECT period_id AS label, cut_s, cut_c FROM cut")
 def _coarse(spark, d):
     """Regions of coarser periods, made on request from the fine ones."""
-    ix = index_of(spark, d, "w6", "rules")
-    spec = PeriodSpec((("73-75", 73, 75), ("76-78", 76, 78)))
-    merged = rollup.rollup(ix.rules, ix.periods, spec).withColumn("period_id", F.when(F.col("label") == "73-75", 1).otherwise(2))
-    found = regions.cuts(regions.locations(merged))
-    return found.select(F.when(F.col("period_id") == 1, "73-75").otherwise("76-78").alias("label"), "cut_s", "cut_c")
+    return _coarse_table(spark, d, "regions").select("label", "cut_s", "cut_c")
+
+
+def _coarse_table(spark, d, name: str) -> DataFrame:
+    table = getattr(coarse_index(index_of(spark, d, "w6"), _EIGHT, True), name)
+    names = F.array(*(F.lit(label) for label, _, _ in _EIGHT.ranges))
+    return table.withColumn("label", F.element_at(names, F.col("period_id")))
+
+
+@query("coarse_corners", f"{_COARSE}, {o.CUTS}, {o.CORNERS} SELECT period_id AS label, cut_s, cut_c, s, c FROM corner")
+def _coarse_corners(spark, d):
+    return _coarse_table(spark, d, "regions").select("label", "cut_s", "cut_c", F.explode("lowers").alias("k")).select("label", "cut_s", "cut_c", "k.s", "k.c")
+
+
+@query("coarse_edges", _EDGES.replace(_W5, f"{_COARSE}, {o.CUTS}").replace("SELECT period_id, src_s", "SELECT period_id AS label, src_s") + " WHERE NOT coalesce(other_s <= dst_s AND other_c <= dst_c AND NOT (other_s = dst_s AND other_c = dst_c), false)")
+def _coarse_edges(spark, d):
+    return _coarse_table(spark, d, "edges").select("label", "src_s", "src_c", "dst_s", "dst_c", "axis")
+
+
+for _via in ("locations", "grid"):
+
+    @query(f"coarse_search_{_via}", f"{_COARSE.replace('period_id, support, confidence, count', 'label, support, confidence, count')} SELECT label, min(support) AS cut_s, min(confidence) AS cut_c FROM loc WHERE {_AT8} GROUP BY label")
+    def _coarse_search(spark, d, via=_via):
+        found = search_region(coarse_index(index_of(spark, d, "w6"), _EIGHT, True), 0.05, 0.2, via=via)
+        return found.select(F.element_at(F.array(*(F.lit(label) for label, _, _ in _EIGHT.ranges)), F.col("period_id")).alias("label"), "cut_s", "cut_c")
+
+
+_FIND8 = _found("w6", _AT8.replace("label IN", "period_id IN"), "", "period_id", _COARSE).replace("cut.", "spot.")
+_KEPT8 = f"{_ROLL} SELECT rule_key, label, support AS cut_s, confidence AS cut_c FROM rolled WHERE label IN ({_EIGHT_LABELS}) AND rule_key IN (SELECT DISTINCT rule_key FROM rules WHERE len(antecedent) = 1 AND len(consequent) = 1)"
+
+
+@query("find_regions_quarters", f"{_FIND8} SELECT * FROM found QUALIFY count(*) OVER () = 8")
+def _find_quarters(spark, d):
+    """Q6 with Q3: the regions of a setting in eight quarters of monthly rules."""
+    return _shown(explore.find_regions(index_of(spark, d, "w6"), 0.05, 0.2, _EIGHT, "exact"))
+
+
+def _pairs(spark, d) -> list[str]:
+    one = index_of(spark, d, "w6").rules.where((F.size("antecedent") == 1) & (F.size("consequent") == 1))
+    return [r["rule_key"] for r in one.select("rule_key").distinct().collect()]
+
+
+@query("regions_of_rules_quarters", f"{_KEPT8} QUALIFY count(*) OVER (PARTITION BY rule_key) = 8")
+def _regions_of_quarters(spark, d):
+    """Q6 with Q4."""
+    return explore.regions_of_rules(index_of(spark, d, "w6"), _pairs(spark, d), _EIGHT, "exact")
+
+
+@query("covering_region_quarters", f"{_ROLL}, own AS (SELECT label, support, confidence FROM rolled WHERE label IN ({_EIGHT_LABELS}) AND rule_key IN (SELECT rule_key FROM rolled WHERE label IN ({_EIGHT_LABELS}) AND len(string_split(rule_key, '|')) = 1 GROUP BY rule_key HAVING count(*) = 8)) SELECT label, min(support) AS cut_s, min(confidence) AS cut_c FROM own GROUP BY label")
+def _covering_quarters(spark, d):
+    """The tightest region of each quarter that answers with all pair rules kept throughout."""
+    ix = index_of(spark, d, "w6")
+    kept = [r["rule_key"] for r in explore.regions_of_rules(ix, _pairs(spark, d), _EIGHT, "exact").select("rule_key").distinct().collect()]
+    return explore.covering_region(ix, kept, _EIGHT)
+
+
+@query("recommend_quarter", _RECOMMEND.format(pre=f"{_COARSE}, {o.CUTS}", corners=o.CORNERS, at="support >= CAST(0.05 AS DOUBLE) AND confidence >= CAST(0.2 AS DOUBLE) AND period_id = '76-78'"))
+def _recommend_quarter(spark, d):
+    return explore.recommend(index_of(spark, d, "w6"), 0.05, 0.2, ("76-78", 76, 78))
 
 
 # ---------------------------------------------------------------- measures, sizes, operators
@@ -705,30 +931,122 @@ def _json(spark, d):
 def _textual(name: str):
     @query(f"rules_{name}", f"{_pre(name)} SELECT {_RULE_COLUMNS} FROM rules" if name in o.BASKETS else None)
     def run(spark, d):
-        """Text workloads: words of documents or conversations as items."""
+        """Words of documents or conversations as items, and lower thresholds."""
         return index_of(spark, d, name, "rules").rules.select(*_RULE_COLUMNS.split(", "))
 
 
-for _name in ("w3b", "w4", "w8", "w9"):
+for _name in ("w1b", "w3b", "w4", "w4b", "w8", "w9"):
     _textual(_name)
 
 
 # ---------------------------------------------------------------- streams
 
 
+def _ingested(spark: SparkSession, d: str, without: int | None = None):
+    """The events as a stream, in one go, mined and indexed period by period; ``without`` leaves a week's events out."""
+    from ..sources.scratch import new_path
+    from ..streaming.ingest import Ingest, event_stream, start_ingest
+
+    def make() -> Ingest:
+        path, source = new_path(spark, "stream"), new_path(spark, "stream-source")
+        events = spark.read.parquet(f"{d}/events.parquet")
+        if without:
+            week = F.floor(F.datediff(F.to_date("ts"), F.lit("2024-01-01")) / 7) + 1
+            events = events.where(week != without)
+        events.write.parquet(source)
+        schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in events.schema)
+        ingest = Ingest(f"{path}/out", WORKLOADS["w5"].mining)
+        start_ingest(event_stream(spark, source, 1000, schema), ingest, f"{path}/checkpoint").awaitTermination()
+        return ingest
+
+    return once(spark, (d, "ingested", without), make)
+
+
 @query("stream_rules", f"{_pre('w5')} SELECT {_RULE_COLUMNS} FROM rules WHERE period_id <= 4")
 def _stream(spark, d):
     """The events as a stream: rules of the periods that it closes are those of the batch."""
+    return _ingested(spark, d).table(spark, "rules").where("period_id <= 4").select(*_RULE_COLUMNS.split(", "))
+
+
+_ANY = "WHERE event_type IS NOT NULL"
+_GAP_WEEK = _ANY + " AND date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) // 7 <> 2"
+_GAP = f"{_pre('w5').replace(_ANY, _GAP_WEEK)}, weeks AS (SELECT CAST(unnest(range(1, 5)) AS INTEGER) AS period_id)"
+
+
+@query("stream_rules_gap", f"{_GAP} SELECT {_RULE_COLUMNS} FROM rules WHERE period_id <= 4")
+def _stream_gap(spark, d):
+    """A week without any event."""
+    return _ingested(spark, d, 3).table(spark, "rules").where("period_id <= 4").select(*_RULE_COLUMNS.split(", "))
+
+
+def _stream_history(param: str):
+    kept = f"grid AS (SELECT k.rule_key, weeks.period_id, coalesce(r.{param}, 0) AS v FROM (SELECT DISTINCT rule_key FROM rules WHERE period_id <= 4) k CROSS JOIN weeks LEFT JOIN rules r ON r.rule_key = k.rule_key AND r.period_id = weeks.period_id)"
+
+    @query(f"stream_history_gap_{param}", f"{_GAP}, {kept} {o.encoded()}")
+    def run(spark, d):
+        """The history across that week is that of a batch which knows of it."""
+        return _as_text(_ingested(spark, d, 3).history(spark, param))
+
+
+_stream_history("support")
+_stream_history("confidence")
+
+
+@query("stream_regions", f"{_W5}, {o.CORNERS} SELECT period_id, cut_s, cut_c, s, c FROM corner WHERE period_id <= 4")
+def _stream_regions(spark, d):
+    table = _ingested(spark, d).table(spark, "regions").where("period_id <= 4")
+    return table.select("period_id", "cut_s", "cut_c", F.explode("lowers").alias("k")).select("period_id", "cut_s", "cut_c", "k.s", "k.c")
+
+
+@query("stream_edges", SQL["edges_w5"] + " AND period_id <= 4")
+def _stream_edges(spark, d):
+    return _ingested(spark, d).table(spark, "edges").where("period_id <= 4").select("period_id", "src_s", "src_c", "dst_s", "dst_c", "axis")
+
+
+@query("stream_mine_index", f"{_pre('w5')} SELECT CAST(period_id AS VARCHAR) AS label, rule_key, support, confidence FROM rules WHERE period_id <= 4 AND rule_key IN (SELECT rule_key FROM rules WHERE period_id <= 4 AND support >= {_LOW[0]} AND confidence >= {_LOW[1]} GROUP BY rule_key HAVING count(*) = 4)")
+def _stream_mine(spark, d):
+    """Q1 through the index that the stream has built so far: grid, regions, history."""
+    return explore.mine_rules(_ingested(spark, d).index(spark), 0.02, 0.2, PeriodSpec.each(1, 4), "exact", via="index").select("label", "rule_key", "support", "confidence")
+
+
+def _streamed(spark: SparkSession, d: str, name: str, change: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The events through a stream operator, as the sink has them at the end."""
     from ..sources.scratch import new_path
-    from ..streaming.ingest import Ingest, event_stream, start_ingest
+    from ..streaming.ingest import event_stream
+
+    path, source = new_path(spark, name), new_path(spark, f"{name}-source")
+    events = spark.read.parquet(f"{d}/events.parquet")
+    events.write.parquet(source)
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in events.schema)
+    out = change(event_stream(spark, source, 1000, schema))
+    out.writeStream.outputMode("append").option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).format("parquet").start(f"{path}/out").awaitTermination()
+    return spark.read.schema(out.schema).parquet(f"{path}/out")
+
+
+@query("stream_state_baskets", "SELECT user_id, CAST(epoch_us(CAST(CAST(ts AS DATE) AS TIMESTAMP)) AS BIGINT) AS day, string_agg(DISTINCT event_type, '|' ORDER BY event_type) AS items, count(*) AS events FROM events WHERE event_type IS NOT NULL AND CAST(ts AS DATE) < DATE '2024-01-27' GROUP BY user_id, CAST(ts AS DATE)")
+def _state_baskets(spark, d):
+    """Baskets held in keyed state and given out by a timer at the end of their day."""
+    from ..streaming.ingest import state_baskets
+
+    found = _streamed(spark, d, "state-baskets", state_baskets).where("day < DATE'2024-01-27'")
+    return found.select("user_id", F.unix_micros("day").alias("day"), text("items").alias("items"), "events")
+
+
+@query("stream_deduplicated", "SELECT DISTINCT event_id, event_type FROM events")
+def _deduplicated(spark, d):
+    """Every event twice in the stream, once in the sink."""
+    from ..streaming.ingest import deduplicated
+
+    return _streamed(spark, d, "once", lambda e: deduplicated(e.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2)))))).select("event_id", "event_type")
+
+
+@query("stream_item_levels", "SELECT event_id, event_type, CASE WHEN event_type IN ('view', 'click') THEN 'soft' WHEN event_type = 'purchase' THEN 'hard' END AS level FROM events")
+def _levels(spark, d):
+    """The stream joined with a static item dictionary."""
+    from ..streaming.ingest import with_item_levels
 
-    path = new_path(spark, "stream")
-    ingest = Ingest(f"{path}/out", WORKLOADS["w5"].mining)
-    source = new_path(spark, "stream-source")
-    spark.read.parquet(f"{d}/events.parquet").write.parquet(source)
-    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in spark.read.parquet(source).schema)
-    start_ingest(event_stream(spark, source, 1000, schema), ingest, f"{path}/checkpoint").awaitTermination()
-    return ingest.table(spark, "rules").where("period_id <= 4").select(*_RULE_COLUMNS.split(", "))
+    dictionary = spark.createDataFrame([("view", "soft"), ("click", "soft"), ("purchase", "hard")], "item string, level string")
+    return _streamed(spark, d, "levels", lambda e: with_item_levels(e, dictionary).select("event_id", "event_type", "level"))
 
 
 @query("sliding_supports", "WITH e AS (SELECT event_type AS item, CAST(ts AS DATE) AS day FROM events WHERE event_type IS NOT NULL) SELECT CAST(epoch_us(CAST(day - CAST(back AS INTEGER) AS TIMESTAMP)) AS BIGINT) AS window_start, item, count(*) AS events FROM e, unnest(range(0, 7)) AS r(back) GROUP BY ALL")

@@ -44,7 +44,7 @@ docs AS (
 ),
 b AS (SELECT CAST(period_id AS INTEGER) AS period_id, doc_id AS txn, unnest(items) AS item FROM docs)""",
     "w9": """
-turns AS (SELECT conv_id, unnest(list_concat(['role=' || role], coalesce(regexp_extract_all(lower(split_part(text, chr(10), 1)), '[a-z]+'), []))) AS item FROM conversations),
+turns AS (SELECT conv_id, unnest(list_concat(['role=' || role], coalesce(regexp_extract_all(lower(text), '[a-z]+'), []))) AS item FROM conversations),
 placed AS (SELECT conv_id, ntile(5) OVER (ORDER BY conv_id) AS period_id FROM (SELECT DISTINCT conv_id FROM conversations)),
 b AS (SELECT DISTINCT CAST(period_id AS INTEGER) AS period_id, conv_id AS txn, item FROM turns JOIN placed USING (conv_id) WHERE item IS NOT NULL)""",
     "w7": """
@@ -56,18 +56,21 @@ b AS (
 }
 
 
+BASKETS["w1b"], BASKETS["w4b"] = BASKETS["w1"], BASKETS["w4"]
+
+
 def sets(name: str, theta: float, max_len: int) -> str:
     """Common table expressions p(period_id, n), sets(period_id, items, cnt)."""
     parts = [BASKETS[name], "p AS (SELECT period_id, count(DISTINCT txn) AS n FROM b GROUP BY period_id)"]
     bar = f"CAST(count(*) AS DOUBLE) / any_value(n) >= CAST({theta} AS DOUBLE)"
     parts.append(f"s1 AS (SELECT period_id, [item] AS items, count(*) AS cnt FROM b JOIN p USING (period_id) GROUP BY period_id, item HAVING {bar})")
-    parts.append("f AS (SELECT b.period_id, b.txn, b.item FROM b JOIN s1 ON b.period_id = s1.period_id AND s1.items[1] = b.item)")
+    parts.append("f AS MATERIALIZED (SELECT b.period_id, b.txn, b.item FROM b JOIN s1 ON b.period_id = s1.period_id AND s1.items[1] = b.item)")
     parts.append("o1 AS (SELECT period_id, txn, [item] AS items, item AS last FROM f)")
     for k in range(2, max_len + 1):
         parts.append(f"o{k} AS (SELECT o.period_id, o.txn, list_append(o.items, f.item) AS items, f.item AS last FROM o{k - 1} o JOIN f ON o.period_id = f.period_id AND o.txn = f.txn AND f.item > o.last)")
         parts.append(f"s{k} AS (SELECT period_id, items, count(*) AS cnt FROM o{k} JOIN p USING (period_id) GROUP BY period_id, items HAVING {bar})")
     union = " UNION ALL ".join(f"SELECT period_id, items, cnt FROM s{k}" for k in range(1, max_len + 1))
-    parts.append(f"sets AS ({union})")
+    parts.append(f"sets AS MATERIALIZED ({union})")
     return ",\n".join(parts)
 
 
@@ -76,11 +79,11 @@ def rules(name: str, theta: float, lam: float, max_len: int) -> str:
     return (
         sets(name, theta, max_len)
         + f""",
-split AS (
+split AS MATERIALIZED (
   SELECT period_id, cnt, list_filter(items, lambda x, i: (m >> (i - 1)) & 1 = 1) AS antecedent, list_filter(items, lambda x, i: (m >> (i - 1)) & 1 = 0) AS consequent
   FROM sets, unnest(range(1, CAST(pow(2, len(items)) - 1 AS BIGINT))) AS r(m)
 ),
-rules AS (
+rules AS MATERIALIZED (
   SELECT split.period_id, array_to_string(antecedent, '|') || '=>' || array_to_string(consequent, '|') AS rule_key, antecedent, consequent,
     split.cnt AS z_cnt, sets.cnt AS x_cnt, p.n, CAST(split.cnt AS DOUBLE) / p.n AS support, CAST(split.cnt AS DOUBLE) / sets.cnt AS confidence
   FROM split JOIN sets ON split.period_id = sets.period_id AND split.antecedent = sets.items JOIN p ON p.period_id = split.period_id
@@ -114,7 +117,7 @@ def dense(value: str, low: int | None = None, high: int | None = None) -> str:
 def encoded(source: str = "grid", place: str = "period_id") -> str:
     """SELECT of rule_key, bits, vals over one segment."""
     return f"""SELECT rule_key, CAST(sum(CAST(1 AS BIGINT) << CAST({place} - 1 AS INTEGER)) AS BIGINT) AS bits,
-  array_to_string(list(printf('%.6f', v) ORDER BY {place}), ',') AS vals
+  array_to_string(list(printf('%.9f', v) ORDER BY {place}), ',') AS vals
 FROM (SELECT *, lag(v) OVER (PARTITION BY rule_key ORDER BY {place}) AS before FROM {source}) WHERE before IS NULL OR before <> v GROUP BY rule_key"""
 
 

@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.timeline import assign_batches, assign_calendar, assign_periods
+from ..operators.timeline import assign_batches, assign_calendar, assign_periods, id_units
 from .tables import load_table
 
 #: Item of an order line at each level of the product hierarchy.
@@ -37,7 +37,7 @@ def order_baskets(spark, sf_dir: str, level: str, batches: int, by_customer: boo
     """Orders (or customers within a batch) as baskets, in equal batches by date and key; orders without lines stay out."""
     lines = order_lines(spark, sf_dir, level)
     orders = lines.select("txn_id", "ts").distinct()
-    placed = assign_batches(orders, F.col("ts"), ["ts", "txn_id"], batches).select("txn_id", "period_id")
+    placed = assign_batches(orders, [F.floor(F.col("txn_id") / 1_000_000), F.col("ts")], ["ts", "txn_id"], batches).select("txn_id", "period_id")
     txn = F.col("custkey") if by_customer else F.col("txn_id")
     return lines.join(placed, "txn_id").select("period_id", txn.cast("string").alias("txn_id"), "item").distinct()
 
@@ -67,7 +67,7 @@ def document_baskets(spark, sf_dir: str, batches: int, labels: bool = False) ->
         docs = docs.join(known, "doc_id", "left")
         tags = [F.concat(F.lit(f"{name}="), F.col(c).cast("string")) for name, c in (("lang", "lang"), ("source", "source"), ("quality", "q"), ("toxic", "t"))]
         items = F.concat(F.coalesce(items, F.array()), F.array_compact(F.array(*tags)))
-    placed = assign_batches(docs.withColumn("items", items).drop("text"), F.floor(F.col("doc_id") / 1000), ["doc_id"], batches)
+    placed = assign_batches(docs.withColumn("items", items).drop("text"), id_units("doc_id"), ["doc_id"], batches)
     return placed.select("period_id", F.col("doc_id").cast("string").alias("txn_id"), F.explode("items").alias("item")).distinct()
 
 
@@ -83,16 +83,15 @@ def attribute_baskets(spark, sf_dir: str, batches: int) -> DataFrame:
         .join(regions, F.col("n_regionkey") == F.col("r_regionkey"))
     )
     tags = [F.concat(F.lit(f"{k}="), F.col(c)) for k, c in (("pri", "o_orderpriority"), ("st", "o_orderstatus"), ("seg", "c_mktsegment"), ("reg", "r_name"))]
-    placed = assign_batches(full.withColumn("items", F.array_compact(F.array(*tags))), F.to_date("o_orderdate"), ["o_orderdate", "o_orderkey"], batches)
+    placed = assign_batches(full.withColumn("items", F.array_compact(F.array(*tags))), [F.floor(F.col("o_orderkey") / 1_000_000), F.to_date("o_orderdate")], ["o_orderdate", "o_orderkey"], batches)
     return placed.select("period_id", F.col("o_orderkey").cast("string").alias("txn_id"), F.explode("items").alias("item"))
 
 
 def conversation_baskets(spark, sf_dir: str, batches: int) -> DataFrame:
-    """Conversations as baskets of roles and of the words of their first lines, in equal batches by id."""
+    """Conversations as baskets of roles and of the words of their whole texts, in equal batches by id."""
     rows = load_table(spark, sf_dir, "conversations").select("conv_id", "role", "text")
-    first = F.split_part(F.col("text"), F.lit("\n"), F.lit(1))
-    flat = rows.select("conv_id", F.explode(F.concat(F.array(F.concat(F.lit("role="), "role")), F.coalesce(words(first), F.array()))).alias("item")).distinct()
-    placed = assign_batches(rows.select("conv_id").distinct(), F.floor(F.col("conv_id") / 1000), ["conv_id"], batches)
+    flat = rows.select("conv_id", F.explode(F.concat(F.array(F.concat(F.lit("role="), "role")), F.coalesce(words("text"), F.array()))).alias("item")).where("item IS NOT NULL").distinct()
+    placed = assign_batches(rows.select("conv_id").distinct(), id_units("conv_id"), ["conv_id"], batches)
     return flat.join(placed, "conv_id").select("period_id", F.col("conv_id").cast("string").alias("txn_id"), "item")
 
 
