@@ -1,17 +1,22 @@
 """Approximate nearest neighbours by randomly rotated one-bit codes.
 
 Every vector is scaled to length 1, rotated by a seeded random rotation and reduced to the signs of its components: one
-packed bit each, and one correction scalar, the inner product of the vector with its own code.  For a query, the inner
-product with the code divided by that scalar estimates the cosine without bias, within a bound that shrinks with the
-square root of the dimension.  A row is reranked, with the exact cosine of the original vectors in double precision,
-only where its upper bound reaches the k-th best lower bound of what the task has seen.
+packed bit each, and one correction scalar, the inner product of the vector with its own code.  A query is rotated too and
+its components are rounded to a few bits; its inner product with a code is then a sum of counts of common bits, one for
+each bit plane of the query.  Divided by the row's scalar it estimates the cosine without bias, within a bound that shrinks
+with the square root of the dimension, plus what the rounding can do at most.  A row is reranked, with the exact cosine of
+the original vectors in double precision, only where its upper bound reaches the k-th best lower bound of what the task has
+seen.
 
-The stated queries go out in blocks of bounded size; each block is compared with every row once, and a task returns k
-rows per query at most.  Rows with equal vectors are one candidate until the reranking, so masses of copies cost little.
+The stated queries go out in blocks of bounded size; each block is compared with every row once, its k best for each query
+are written before the next block is read, and a task returns k rows per query at most.  Rows with equal vectors are one
+candidate until the reranking, so masses of copies cost little.
 
 Defined results: vectors that are null, empty, of length zero, or that hold null or non-finite components take no part,
-neither do rows with a null id; only vectors of the same dimension are compared; repeated ids are separate rows, but no
-row with the query's own id is its neighbour.  Other columns are ignored, whatever their names.
+neither do rows with a null id; finite components of any size do, as vectors are scaled by a power of two first.  Only
+vectors of the same dimension are compared.  Rows that repeat an id are one neighbour, at its nearest vector; queries that
+repeat an id are one query with several vectors; no row with the query's own id is its neighbour.  Other columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -23,12 +28,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import stash
+
 #: Queries of one block; a block is what a task gets besides its rows.
 BLOCK = 16_384
 #: Rows whose codes are held at once, and queries compared with them at once.
 ROWS, QUERIES = 8192, 256
-#: Width of the error bound in standard deviations of the estimate.
-WIDTH = 3.0
+#: Width of the error bound in standard deviations of the estimate; bit planes that a query's components are rounded to.
+WIDTH, PLANES = 3.0, 6
 
 
 def rotation(dimension: int, seed: int = 5) -> np.ndarray:
@@ -38,36 +45,69 @@ def rotation(dimension: int, seed: int = 5) -> np.ndarray:
 
 
 def encode(units: np.ndarray, turn: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Packed sign bits and correction scalars of unit vectors."""
+    """Sign bits, packed into 64-bit words (rows x words), and correction scalars of unit vectors."""
     rotated = units @ turn
-    bits = np.packbits(rotated > 0, axis=1)
-    return bits, np.abs(rotated).sum(axis=1) / np.sqrt(units.shape[1])
+    return _words(rotated > 0), np.abs(rotated).sum(axis=1) / np.sqrt(units.shape[1])
+
+
+def _words(bits: np.ndarray) -> np.ndarray:
+    packed = np.packbits(bits, axis=1, bitorder="little")
+    padded = np.zeros((len(bits), -(-packed.shape[1] // 8) * 8), dtype=np.uint8)
+    padded[:, : packed.shape[1]] = packed
+    return padded.view("<u8")
+
+
+def bit_planes(queries: np.ndarray, turn: np.ndarray, planes: int = PLANES) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Rotated unit queries, rounded to ``low + step * number``: the numbers' bit planes (words), low, step, the sums of the
+    rounded components, and what the rounding can change an inner product with a code of signs by at most."""
+    rotated = queries @ turn
+    low = rotated.min(axis=1)
+    step = np.maximum((rotated.max(axis=1) - low) / ((1 << planes) - 1), 1e-300)
+    number = np.rint((rotated - low[:, None]) / step[:, None]).astype(np.uint8 if planes <= 8 else np.uint16)
+    rounded = low[:, None] + step[:, None] * number
+    return [_words((number >> p) & 1 == 1) for p in range(planes)], low, step, rounded.sum(axis=1), np.abs(rotated - rounded).sum(axis=1)
 
 
-def estimate(queries: np.ndarray, bits: np.ndarray, scalars: np.ndarray, turn: np.ndarray, width: float = WIDTH) -> tuple[np.ndarray, np.ndarray]:
-    """Estimated cosines (queries x rows) and, for each row, the half-width of the bound."""
+def estimate(queries: np.ndarray, words: np.ndarray, scalars: np.ndarray, turn: np.ndarray, width: float = WIDTH) -> tuple[np.ndarray, np.ndarray]:
+    """Estimated cosines (queries x rows) and the half-widths of their bounds, from packed bits and scalars alone.
+
+    A component of a code is 2 * bit - 1, so the inner product is twice the sum of a query's components at the set bits, less
+    the sum of them all; the former is low * (set bits) + step * (counts of common bits, weighted by plane).
+    """
     dimension = turn.shape[0]
-    signs = np.unpackbits(bits, axis=1, count=dimension).astype(np.float32) * 2 - 1
-    raw = (queries @ turn).astype(np.float32) @ signs.T / np.float32(np.sqrt(dimension))
+    planes, low, step, total, lost = bit_planes(queries, turn)
+    ones = np.bitwise_count(words).sum(axis=1, dtype=np.int32)
+    common = np.zeros((len(queries), len(words)), dtype=np.int32)
+    for p, plane in enumerate(planes):
+        for w in range(words.shape[1]):
+            common += np.bitwise_count(plane[:, w, None] & words[None, :, w]).astype(np.int32) << p
+    at_ones = low[:, None].astype(np.float32) * ones + step[:, None].astype(np.float32) * common
+    root = np.float32(np.sqrt(dimension))
+    near = (2 * at_ones - total[:, None].astype(np.float32)) / (root * scalars.astype(np.float32))
     spread = np.sqrt(np.maximum(0.0, 1.0 - scalars**2) / scalars**2 / max(1, dimension - 1))
-    return raw / scalars.astype(np.float32), width * spread + 1e-5
+    return near, width * spread[None, :] + lost[:, None] / (root * scalars[None, :]) + 1e-5
+
+
+def scaled(vectors: np.ndarray) -> np.ndarray:
+    """Each vector (last axis) by the power of two that brings its largest component to between 1/2 and 1: nothing is rounded
+    but what would be lost beside the largest, and no square overflows or vanishes."""
+    return np.ldexp(vectors, -np.frexp(np.abs(vectors).max(axis=-1, keepdims=True))[1])
 
 
 def _vectors(column: pa.Array) -> list[np.ndarray | None]:
-    """Clean vectors, or None."""
+    """Clean vectors, scaled, or None."""
     out: list[np.ndarray | None] = []
     for value in column.to_pylist():
         if not value or None in value:
             out.append(None)
             continue
         vector = np.array(value, dtype=np.float64)
-        length = float(np.sqrt((vector * vector).sum())) if np.isfinite(vector).all() else 0.0
-        out.append(vector if length > 0 and np.isfinite(length) else None)
+        out.append(scaled(vector) if np.isfinite(vector).all() and vector.any() else None)
     return out
 
 
 def cosines(query: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    """Row by row in one order of summation, so equal vectors have equal scores."""
+    """Of scaled vectors; row by row in one order of summation, so equal vectors have equal scores."""
     return (rows * query).sum(axis=1) / (np.sqrt((query * query).sum()) * np.sqrt((rows * rows).sum(axis=1)))
 
 
@@ -94,11 +134,12 @@ def _scan(block: list[tuple[int, np.ndarray]], k: int, seed: int):
             member = member.ravel()
             order = np.lexsort((ids, member))
             edges = np.searchsorted(member[order], np.arange(len(distinct) + 1))
+            repeated = len(np.unique(ids)) < len(ids)  # then the k nearest ids may need any number of vectors
             units = distinct / np.sqrt((distinct * distinct).sum(axis=1))[:, None]
-            bits, scalars = encode(units, turn)
+            words, scalars = encode(units, turn)
             for at in range(0, len(queries), QUERIES):
                 some = queries[at : at + QUERIES]
-                near, half = estimate(some / np.sqrt((some * some).sum(axis=1))[:, None], bits, scalars, turn)
+                near, half = estimate(some / np.sqrt((some * some).sum(axis=1))[:, None], words, scalars, turn)
                 low, high = near - half, near + half
                 # The query itself may be among the k best, and so one more than k stays.
                 enough = min(k + 1, len(distinct))
@@ -106,23 +147,29 @@ def _scan(block: list[tuple[int, np.ndarray]], k: int, seed: int):
                 for row, query in enumerate(some):
                     key = (dimension, at + row)
                     held = best.get(key, [])
-                    bar = max(floor[row] if enough > k else -2.0, -held[k - 1][0] - 1e-9 if len(held) >= k else -2.0)
+                    bar = max(floor[row] if enough > k and not repeated else -2.0, -held[k - 1][0] - 1e-9 if len(held) >= k else -2.0)
                     rerank = np.flatnonzero(high[row] >= bar)
                     if not len(rerank):
                         continue
                     scores = cosines(query, distinct[rerank])
                     own = int(query_ids[at + row])
                     fresh = list(held)
-                    for place in np.argsort(-scores, kind="stable")[: k + 1 + len(held)]:
+                    most = len(scores) if repeated else k + 1 + len(held)
+                    for place in np.argsort(-scores, kind="stable")[:most]:
                         members = order[edges[rerank[place]] : edges[rerank[place] + 1]]
-                        fresh.extend((-float(scores[place]), int(i)) for i in ids[members[: k + 1]] if i != own)
+                        fresh.extend((-float(scores[place]), int(i)) for i in ids[members if repeated else members[: k + 1]] if i != own)
                     # Equal scores of different vectors go by id: all that tie with the last taken come along.
-                    if len(scores) > k + 1 + len(held):
-                        last = -np.sort(-scores)[k + len(held)]
+                    if len(scores) > most:
+                        last = -np.sort(-scores)[most - 1]
                         for place in np.flatnonzero(scores == last):
                             members = order[edges[rerank[place]] : edges[rerank[place] + 1]]
                             fresh.extend((-float(scores[place]), int(i)) for i in ids[members[: k + 1]] if i != own)
-                    best[key] = sorted(set(fresh))[:k]
+                    nearest: dict[int, float] = {}
+                    for score, i in sorted(fresh):
+                        nearest.setdefault(i, score)
+                        if len(nearest) == k:
+                            break
+                    best[key] = [(score, i) for i, score in nearest.items()]
 
         for batch in batches:
             found = [(i, v) for i, v in zip(batch.column(0).to_pylist(), _vectors(batch.column(1)), strict=True) if v is not None]
@@ -150,8 +197,13 @@ def nearest_neighbours(
     for part in range(number):  # one block of queries at a time is in the driver
         some = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(number)) == part) if number > 1 else asked
         held = [(r["vec_id"], v) for r in some.toLocalIterator() for v in _vectors(pa.array([r["vector"]], pa.list_(pa.float64()))) if v is not None]
-        one = rows.mapInArrow(_scan(held, k, seed), FOUND)
+        one = rows.mapInArrow(_scan(held, k, seed), FOUND).groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
+        one = one if number == 1 else stash(_ranked(one, k), "nearest")
         found = one if found is None else found.unionByName(one)
+    return _ranked(found, k) if number == 1 else found
+
+
+def _ranked(found: DataFrame, k: int) -> DataFrame:
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    ranked = found.distinct().withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    ranked = found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
     return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
