@@ -69,10 +69,12 @@ def rule_of(rules: Sequence[Rule], host: Column, path: Column) -> Column:
     return found
 
 
+#: Suffixes of a host whose statistics the trees see, by their number of labels.
+SUFFIXES = {"suffix": 1, "domain": 2}
 FEATURES = [
     "url_length", "host_length", "path_length", "depth", "labels", "digit_ratio", "host_digit_ratio", "upper_ratio",
     "mark_ratio", "parameters", "query_length", "has_fragment", "is_secure", "host_entropy", "path_entropy",
-    "suffix_rate", "suffix_count",
+    *(f"{name}_{kind}" for name in SUFFIXES for kind in ("rate", "count")),
 ]
 
 
@@ -81,14 +83,11 @@ def _ratio(text: Column, pattern: str) -> Column:
 
 
 def _entropy(text: Column) -> Column:
-    """Bits per character over the letters, digits and marks of URLs, with no list of characters made."""
+    """Bits per character of the text's own distribution of characters; 0 for an empty one."""
     n = F.greatest(F.length(text), F.lit(1)).cast("double")
-    classes = [f"[{c}]" for c in "aeiou"] + ["[b-dB-D]", "[f-hF-H]", "[j-nJ-N]", "[p-tP-T]", "[v-zV-Z]", "[AEIOU]", "[0-4]", "[5-9]", r"[./]", r"[-_~%]"]
-    total = F.lit(0.0)
-    for c in classes:
-        p = F.regexp_count(text, F.lit(c)) / n
-        total = total - F.when(p > 0, p * F.log2(p)).otherwise(0.0)
-    return total
+    different = F.array_distinct(F.filter(F.split(text, ""), lambda c: c != ""))
+    shares = F.transform(different, lambda c: (F.length(text) - F.length(F.replace(text, c, F.lit("")))) / n)
+    return F.aggregate(shares, F.lit(0.0), lambda acc, p: acc - p * F.log2(p))
 
 
 def lexical(pages: DataFrame) -> DataFrame:
@@ -103,9 +102,24 @@ def lexical(pages: DataFrame) -> DataFrame:
         "has_fragment": F.contains(u, F.lit("#")).cast("int"), "is_secure": u.startswith("https://").cast("int"),
         "host_entropy": _entropy(host), "path_entropy": _entropy(path),
     }
-    return pages.withColumns({name: column.cast("double") for name, column in made.items()}).withColumn(
-        "suffix", F.regexp_extract(host, r"([^.]*)$", 1)
-    )
+    ends = {name: F.substring_index(host, ".", -labels) for name, labels in SUFFIXES.items()}
+    return pages.withColumns({name: column.cast("double") for name, column in made.items()} | ends)
+
+
+#: Rows of a table of suffixes up to which it is broadcast; a larger one is joined by a shuffle.
+FEW_SUFFIXES = 100_000
+
+
+def with_suffix_rates(rows: DataFrame, labelled: DataFrame, overall: float) -> DataFrame:
+    """Adds, for each kind of suffix, the smoothed share of blocked ones among the labelled URLs that have it and the
+    logarithm of their number; suffixes that none has get the overall share and 0."""
+    for name in SUFFIXES:
+        stats = labelled.groupBy(F.col(name).alias("_end")).agg(F.count("*").alias("_n"), F.sum("label").alias("_bad"))
+        stats = stash(stats.select("_end", ((F.col("_bad") + 4 * overall) / (F.col("_n") + 4.0)).alias("_rate"), F.log1p("_n").alias("_count")), "url-suffixes")
+        few = stats.limit(FEW_SUFFIXES + 1).count() <= FEW_SUFFIXES
+        joined = rows.join(F.broadcast(stats) if few else stats, F.col(name) == F.col("_end"), "left")
+        rows = joined.withColumns({f"{name}_rate": F.coalesce("_rate", F.lit(overall)), f"{name}_count": F.coalesce("_count", F.lit(0.0))}).drop("_end", "_rate", "_count")
+    return rows
 
 
 def tree_column(model: GBTClassificationModel) -> Column:
@@ -135,31 +149,24 @@ def judge_urls(
 ) -> DataFrame:
     """page_id, host, path, rule, verdict, block_score (0 to 1; null where a rule decides).
 
-    Suffix statistics count every labelled URL; the trees learn from at most ``sample_rows`` of them.
+    Suffix statistics count every labelled URL and every suffix; the trees learn from at most ``sample_rows`` of them.
     """
     rows = with_host_path(pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("_url")), "_url")
     rows = rows.withColumn("rule", rule_of(rules, F.col("host"), F.col("path")))
-    known = {rule.name: rule.verdict for rule in rules}
-    by_rule = F.lit(None).cast("string")
-    for name, verdict in known.items():
-        by_rule = F.when(F.col("rule") == name, F.lit(verdict)).otherwise(by_rule)
+    verdicts = [F.lit(x) for rule in rules for x in (rule.name, rule.verdict)]
+    by_rule = F.create_map(*verdicts)[F.col("rule")] if verdicts else F.lit(None).cast("string")
     rows = lexical(rows.withColumn("by_rule", by_rule))
     label = F.when(F.col("by_rule") == "block", 1.0).when(F.col("by_rule") == "allow", 0.0)
-    labelled = rows.where("by_rule IS NOT NULL").withColumn("label", label)
-    # Suffixes of labelled URLs: their smoothed share of blocked ones. The most frequent are statistics enough for trees.
-    suffixes = labelled.groupBy("suffix").agg(F.count("*").alias("n"), F.sum("label").alias("bad")).orderBy(F.desc("n"), "suffix").limit(512)
-    stats = suffixes.collect()  # bounded by the limit above
-    overall = (sum(r["bad"] for r in stats) + 1.0) / (sum(r["n"] for r in stats) + 2.0)
-    rate, count = F.lit(overall), F.lit(0.0)
-    if stats:
-        rates = F.create_map(*(F.lit(x) for r in stats for x in (r["suffix"], (r["bad"] + 4 * overall) / (r["n"] + 4.0))))
-        counts = F.create_map(*(F.lit(x) for r in stats for x in (r["suffix"], float(r["n"]))))
-        rate, count = F.coalesce(rates[F.col("suffix")], rate), F.coalesce(F.log1p(counts[F.col("suffix")]), count)
-    scored = {"suffix_rate": rate, "suffix_count": count}
-    # Trees see the suffix of half of the sample only, so that they also learn what the rest of a URL tells.
+    plain = [name for name in FEATURES if name.rsplit("_", 1)[0] not in SUFFIXES]
+    labelled = stash(rows.withColumn("label", label).where("label IS NOT NULL").select("page_id", "_u", *SUFFIXES, *plain, "label"), "url-labelled", compact=True)
+    total = labelled.agg(F.count("*").alias("n"), F.sum("label").alias("bad")).first()
+    overall = ((total["bad"] or 0.0) + 1.0) / (total["n"] + 2.0)
+    rows = with_suffix_rates(rows, labelled, overall)
+    # Trees see the suffixes of half of the sample only, so that they also learn what the rest of a URL tells.
     hidden = F.pmod(F.xxhash64("_u"), F.lit(2)) == 0
-    sample = labelled.orderBy(F.xxhash64("_u"), "page_id").limit(sample_rows)
-    sample = sample.withColumns({"suffix_rate": F.when(hidden, F.lit(overall)).otherwise(rate), "suffix_count": F.when(hidden, F.lit(0.0)).otherwise(count)})
+    sample = with_suffix_rates(labelled.orderBy(F.xxhash64("_u"), "page_id").limit(sample_rows), labelled, overall)
+    unknown = {"rate": F.lit(overall), "count": F.lit(0.0)}
+    sample = sample.withColumns({f"{name}_{kind}": F.when(hidden, none).otherwise(F.col(f"{name}_{kind}")) for name in SUFFIXES for kind, none in unknown.items()})
     seen = {r["label"] for r in labelled.select("label").distinct().collect()}  # two values at most
     if seen == {0.0, 1.0}:
         sample = stash(sample.select(*FEATURES, "label"), "url-sample")
@@ -169,6 +176,6 @@ def judge_urls(
     else:  # nothing to tell apart: the one label seen, or block nothing
         margin = F.lit(1.0 if seen == {1.0} else -1.0)
     score = 1.0 / (1.0 + F.exp(-2.0 * F.col("_margin")))
-    judged = rows.withColumns(scored).withColumn("_margin", margin)
+    judged = rows.withColumn("_margin", margin)
     verdict = F.coalesce(F.col("by_rule"), F.when(F.col("_margin") > 0, "block").otherwise("allow"))
     return judged.select("page_id", "host", "path", "rule", verdict.alias("verdict"), F.when(F.col("by_rule").isNull(), score).alias("block_score"))
