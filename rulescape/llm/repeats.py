@@ -6,7 +6,7 @@ anchors.  Consecutive windows with one anchor make a *phrase*: the tokens from t
 one's end.  From there:
 
 1. Phrases are folded where they are read: of equal ones of a batch only the least document's travels, the others are
-   covered whole.  The rest is dealt by anchor, so equal windows meet; equal phrases are covered whole but for the least
+   covered whole.  Equal means equal in length and in two independent 64-bit hashes of the content, 128 bits together.  The rest is dealt by anchor, so equal windows meet; equal phrases are covered whole but for the least
    document's.
 2. Two phrases with one anchor that share a window but are not equal must agree on half of what a window holds besides
    the anchor, to the left or to the right of it.  Only such phrases are *open*.
@@ -71,8 +71,9 @@ class RangeHash:
         return mix((sums[stop] - sums[start]) * self.back[start] + (stop - start).astype(np.uint64) * MIX1)
 
 
-#: A phrase: document, first window's start, windows, and hashes of the anchor, its half contexts and the whole.
-PHRASE = ["doc", "start", "n", "key", "left", "right", "whole"]
+#: A phrase: document, first window's start, windows, and hashes of the anchor, its half contexts and, two independent ones
+#: that together name its content, the whole.
+PHRASE = ["doc", "start", "n", "key", "left", "right", "whole", "check"]
 
 
 class Parser:
@@ -164,7 +165,7 @@ def _unpack(blob: bytes, kinds: list[str]) -> list[np.ndarray]:
     return out
 
 
-_TRAVELS = ["<i8", "<u4", "<u1", "<u4", "<u4", "<u8"]  # doc, start, n, left, right, whole
+_TRAVELS = ["<i8", "<u4", "<u1", "<u4", "<u4", "<u8", "<u8"]  # doc, start, n, left, right, whole, check
 _COVERS = ["<i8", "<u4", "<u4"]  # doc, start, stop
 _OPENS = ["<i8", "<u4", "<u1", "<u4"]  # doc, start, n, bucket
 
@@ -199,15 +200,15 @@ def _step1(parser: Parser, buckets: int, owners: int, shift: int):
         got = _split_long(parser.parsed(docs, texts))
         if not len(got["doc"]):
             return _rows([])
-        order = np.lexsort((got["doc"], got["n"], got["whole"]))
+        order = np.lexsort((got["doc"], got["n"], got["check"], got["whole"]))
         got = {name: column[order] for name, column in got.items()}
-        fresh = np.append(True, (np.diff(got["whole"]) != 0) | (np.diff(got["n"]) != 0))
+        fresh = np.append(True, (np.diff(got["whole"]) != 0) | (np.diff(got["check"]) != 0) | (np.diff(got["n"]) != 0))
         least = got["doc"][np.flatnonzero(fresh)][np.cumsum(fresh) - 1]
         again = got["doc"] >> shift != least >> shift
         stop = got["start"] + got["n"] - 1 + parser.window
         rows = [(0, b, x) for b, x in _by_bucket(got["doc"][again] % owners, [got["doc"][again], got["start"][again].astype("<u4"), stop[again].astype("<u4")])]
         kept = {name: column[~again] for name, column in got.items()}
-        columns = [kept["doc"], kept["start"].astype("<u4"), kept["n"].astype("<u1"), kept["left"].astype("<u4"), kept["right"].astype("<u4"), kept["whole"].astype("<u8")]
+        columns = [kept["doc"], kept["start"].astype("<u4"), kept["n"].astype("<u1"), kept["left"].astype("<u4"), kept["right"].astype("<u4"), kept["whole"].astype("<u8"), kept["check"].astype("<u8")]
         rows += [(1, b, x) for b, x in _by_bucket((kept["key"] % _U(buckets)).astype(np.int64), columns)]
         return _rows(rows)
 
@@ -244,12 +245,12 @@ def _step2(parser: Parser, owners: int, shift: int):
                 yield _rows(passed)
         if not parts:
             return
-        doc, start, n, left, right, whole = (np.concatenate(c) for c in zip(*parts, strict=True))
+        doc, start, n, left, right, whole, check = (np.concatenate(c) for c in zip(*parts, strict=True))
         home = np.concatenate(homes)
         del parts, homes
-        order = np.lexsort((doc, n, whole))
-        doc, start, n, left, right, whole, home = (c[order] for c in (doc, start, n, left, right, whole, home))
-        fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(n) != 0))
+        order = np.lexsort((doc, n, check, whole))
+        doc, start, n, left, right, whole, check, home = (c[order] for c in (doc, start, n, left, right, whole, check, home))
+        fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(check) != 0) | (np.diff(n) != 0))
         group = np.cumsum(fresh) - 1
         again = doc >> shift != doc[np.flatnonzero(fresh)][group] >> shift
         stop = start.astype(np.int64) + n - 1 + parser.window

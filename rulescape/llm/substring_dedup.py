@@ -5,8 +5,8 @@ symbols of a random left class followed by one of the right class become a pair
 stands for, so all tasks of all executors give equal content equal names without asking each other.  Whether a symbol
 forms depends on its own words and a few beside them, its *support*; a window that holds the support of a symbol
 holds the symbol wherever the window occurs.  Each window's anchor is its symbol with the least name on the highest
-level that has one (with none at all: the window itself), and shared anchors reveal repeats, which are then verified
-on whole contents.
+level that has one (with none at all: the window itself), and shared anchors reveal repeats.  These are verified by two
+independent hashes of the whole phrase, or, for phrases that agree in part, on the words themselves.
 
 Defined results: words are what lies between ASCII white space, unchanged; a null text has none; rows with a null id
 take no part; rows that repeat an id are one document's texts.  Other columns are ignored, whatever their names.
@@ -130,7 +130,7 @@ class WordPhrases(Parser):
         return {
             "piece": piece, "start": start - firsts[piece], "n": count, "key": self.hashes[0].of(sums[0], low, high),
             "left": half(low - side, high), "right": half(low, high + side),
-            "whole": self.hashes[1].of(sums[1], start, stop),
+            "whole": self.hashes[1].of(sums[1], start, stop), "check": self.hashes[0].of(sums[0], start, stop),
         }
 
     def _least_inside(self, level: _Level, at: np.ndarray, n: int) -> np.ndarray:

@@ -81,7 +81,7 @@ class BytePhrases(Parser):
         return {
             "piece": piece, "start": start - firsts[piece], "n": count, "key": gram[trigger],
             "left": half(trigger - side, trigger + GRAM), "right": half(trigger, trigger + GRAM + side),
-            "whole": self.hashes[1].of(sums[1], start, stop),
+            "whole": self.hashes[1].of(sums[1], start, stop), "check": self.hashes[0].of(sums[0], start, stop),
         }
 
     def content(self, tokens: bytes, start: int, stop: int) -> bytes:
