@@ -15,11 +15,13 @@ PARTITION_BYTES = 32 << 20
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder named in ``spark.checkpoint.dir``; only where none is set (tests), a folder of this process."""
+    """The shared folder named in ``spark.checkpoint.dir``; where none is set and all runs on one machine (tests), a folder of this process."""
     root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         if held.isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rulescape-"))
             held = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = held.get()
@@ -53,6 +55,18 @@ def release_shuffles(spark: SparkSession) -> None:
         time.sleep(0.3)
 
 
+def fresh_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Names like the wanted ones that no column of df has, in any case."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def input_bytes(df: DataFrame) -> int | None:
     """Bytes of the tables that a plan reads; None where Spark does not know (rows from the driver, an RDD).
 

@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_bytes, partitions_for, release_shuffles, stash
+from .common import as_bytes, fresh_names, partitions_for, release_shuffles, stash
 
 #: Bytes of texts that one table may hold before its bucket is split (or, in a map task, before the table is emptied).
 TABLE_BYTES = 48 << 20
@@ -119,6 +119,12 @@ def _fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield emit()
 
 
+def _spill_root() -> str | None:
+    """One of Spark's own local folders on this machine, as Spark names them to its Python workers."""
+    roots = [d for d in os.environ.get("SPARK_LOCAL_DIRS", "").split(",") if d and os.access(d, os.W_OK)]
+    return roots[os.getpid() % len(roots)] if roots else None
+
+
 RESOLVED = "rep long, keep_id long, group_size long, keeper boolean"
 
 
@@ -144,7 +150,7 @@ def _grace(batches: Iterator[pa.RecordBatch], table_bytes: int = TABLE_BYTES) ->
         else:
             yield from grouped(held)
             return
-        with tempfile.TemporaryDirectory(prefix="grace-") as folder:
+        with tempfile.TemporaryDirectory(prefix="grace-", dir=_spill_root()) as folder:
             files = [open(os.path.join(folder, str(i)), "w+b", buffering=1 << 16) for i in range(FANOUT)]  # noqa: SIM115
             try:
                 for source in (held, records):
@@ -214,8 +220,9 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that stay, with all their columns; of repeated rows of one id and text, one stays."""
     groups = exact_groups(docs, id_col, text_col)
-    stay = groups.where("kept").select(F.col("doc_id").alias("_id"), F.col("raw_hash").alias("_raw"))
-    same = (F.col(id_col).cast("long") == F.col("_id")) & (F.xxhash64(F.col(text_col)) == F.col("_raw"))
-    kept = docs.join(stay, same).drop("_id", "_raw")
+    number, raw = fresh_names(docs, "_id", "_raw")
+    stay = groups.where("kept").select(F.col("doc_id").alias(number), F.col("raw_hash").alias(raw))
+    same = (F.col(id_col).cast("long") == F.col(number)) & (F.xxhash64(F.col(text_col)) == F.col(raw))
+    kept = docs.join(stay, same).select(*(F.col(f"`{c}`") for c in docs.columns))
     repeated = groups.where("NOT kept AND doc_id = keep_id").limit(1).count()
     return kept.dropDuplicates([id_col, text_col]) if repeated else kept

@@ -19,7 +19,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import partitions_for, stash
+from .common import fresh_names, partitions_for, stash
 
 #: A word: what lies between ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -71,8 +71,14 @@ def mix_to_weights(
     A source is taken whole floor(target / source_size) times; the rest of its target is taken from the front of its
     random order, and the document at the cut gives just the words still missing.
     """
+    return _mixed(docs, weights, share, max_epochs, id_col, text_col, source_col).drop("text_key")
+
+
+def _mixed(docs: DataFrame, weights: Sequence[float], share: float, max_epochs: float, id_col: str, text_col: str, source_col: str, keyed_by_text: bool = False) -> DataFrame:
+    """The same, and text_key: a hash of the text where rows with one id are to be told apart."""
+    text_key = F.xxhash64(F.col(text_col)) if keyed_by_text else F.lit(0).cast("long")
     rows = docs.select(
-        F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size")
+        F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size"), text_key.alias("text_key")
     ).where("doc_id IS NOT NULL")
     sized = stash(rows, "mix-sizes", compact=True)
     targets = source_targets(sized, weights, share, max_epochs)
@@ -86,7 +92,7 @@ def mix_to_weights(
     plan = starts.join(F.broadcast(targets) if _few_sources(targets) else targets, starts["source"].eqNullSafe(targets["source"])).select(
         starts["source"].alias("s"), F.col("bucket").alias("b"), "start", "source_size", "target"
     )
-    inside = Window.partitionBy("source", "bucket").orderBy("key", "doc_id").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy("source", "bucket").orderBy("key", "doc_id", "text_key").rowsBetween(Window.unboundedPreceding, -1)
     placed = keyed.withColumn("inner", F.coalesce(F.sum("size").over(inside), F.lit(0)))
     joined = placed.join(plan, (placed["bucket"] == plan["b"]) & placed["source"].eqNullSafe(plan["s"]))
     budget = F.round("target").cast("long")
@@ -94,7 +100,7 @@ def mix_to_weights(
     rest = budget - F.col("epochs") * F.col("source_size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("start") - F.col("inner")))
     return joined.withColumn("epochs", epochs).select(
-        "doc_id", "source", "size", "source_size", "target", (F.col("epochs") * F.col("size") + part).cast("long").alias("taken")
+        "doc_id", "text_key", "source", "size", "source_size", "target", (F.col("epochs") * F.col("size") + part).cast("long").alias("taken")
     )
 
 
@@ -103,15 +109,31 @@ def _few_sources(targets: DataFrame, most: int = 10_000) -> bool:
     return targets.limit(most + 1).count() <= most
 
 
-def take_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
+def take_mix(
+    docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float = 1.5, max_epochs: float = 2.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source"
+) -> DataFrame:
     """The mixed rows, with all columns of docs: a document once for each time it is taken whole, and, where the
-    budget cuts it, once more with the words still missing.  Documents without words are not taken."""
-    taken = mix_to_weights(docs, id_col=id_col, text_col=text_col, **how).where("taken > 0").groupBy("doc_id").agg(
-        F.max("size").alias("_size"), F.max("taken").alias("_taken")
-    ).withColumnRenamed("doc_id", "_id")
-    whole = F.floor(F.col("_taken") / F.col("_size")).cast("int")
-    left = (F.col("_taken") % F.col("_size")).cast("int")
+    budget cuts it, once more with the words still missing.  Documents without words are not taken.  Rows that share an id
+    are separate documents, each taken as far as its own place in the mix says."""
+    number, key, source, nth, size, taken, cut = fresh_names(docs, "_id", "_key", "_source", "_nth", "_size", "_taken", "_cut")
+    again = not docs.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias(number)).agg(F.count("*").alias(nth)).where(F.col(nth) > 1).isEmpty()
+    mixed = _mixed(docs, weights, share, max_epochs, id_col, text_col, source_col, again)
+    alike = ["doc_id", "text_key", "source"]
+    if again:  # rows equal in id, text and source are interchangeable: the n-th of them is the n-th of the mix
+        mixed = mixed.withColumn(nth, F.row_number().over(Window.partitionBy(*alike).orderBy(F.desc("taken"))))
+        of_row = Window.partitionBy(F.col(id_col).cast("long"), F.xxhash64(F.col(text_col)), F.col(source_col).cast("string")).orderBy(F.lit(0))
+        docs_in = docs.withColumn(nth, F.row_number().over(of_row))
+    else:
+        mixed, docs_in = mixed.withColumn(nth, F.lit(1)), docs
+    part = mixed.where("taken > 0").select(
+        F.col("doc_id").alias(number), F.col("text_key").alias(key), F.col("source").alias(source), F.col("size").alias(size), F.col("taken").alias(taken), F.col(nth).alias(f"{nth}2")
+    )
+    same = F.col(id_col).cast("long") == F.col(number)
+    if again:
+        same = same & (F.xxhash64(F.col(text_col)) == F.col(key)) & F.col(source_col).cast("string").eqNullSafe(F.col(source)) & (F.col(nth) == F.col(f"{nth}2"))
+    whole = F.floor(F.col(taken) / F.col(size)).cast("int")
+    left = (F.col(taken) % F.col(size)).cast("int")
     parts = F.concat(F.array_repeat(F.lit(0), whole), F.when(left > 0, F.array(left)).otherwise(F.array().cast("array<int>")))
-    cut = F.array_join(F.slice(F.regexp_extract_all(F.col(text_col), F.lit(WORD), F.lit(0)), 1, F.col("_cut")), " ")
-    rows = docs.join(taken, F.col(id_col).cast("long") == F.col("_id")).withColumn("_cut", F.explode(parts))
-    return rows.withColumn(text_col, F.when(F.col("_cut") > 0, cut).otherwise(F.col(text_col))).select(*docs.columns)
+    words = F.array_join(F.slice(F.regexp_extract_all(F.col(text_col), F.lit(WORD), F.lit(0)), 1, F.col(cut)), " ")
+    rows = docs_in.join(part, same).withColumn(cut, F.explode(parts))
+    return rows.withColumn(text_col, F.when(F.col(cut) > 0, words).otherwise(F.col(text_col))).select(*(F.col(f"`{c}`") for c in docs.columns))

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import PARTITION_BYTES, as_bytes, input_bytes, partitions_for, release_shuffles, stash
+from .common import PARTITION_BYTES, as_bytes, fresh_names, input_bytes, partitions_for, release_shuffles, stash
 
 BITS, SEED = 64, 42
 #: Children of an index node; node pairs that are expanded at once; members beyond which a bucket is dealt in tiles.
@@ -496,5 +496,6 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
 def drop_near_copies(docs: DataFrame, words_each: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One document of each class of near copies, the one with the least id, and all others, with all columns."""
     classes = near_copy_classes(docs, words_each, similarity, id_col, text_col)
-    gone = stash(classes.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct(), "near-gone")
-    return docs.join(gone, F.col(id_col).cast("long") == F.col("_id"), "left_anti")
+    (number,) = fresh_names(docs, "_id")
+    gone = stash(classes.where("doc_id <> component_id").select(F.col("doc_id").alias(number)).distinct(), "near-gone")
+    return docs.join(gone, F.col(id_col).cast("long") == F.col(number), "left_anti")
