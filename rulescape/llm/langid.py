@@ -18,11 +18,12 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: About so many training documents at most are learned from: those with the smallest hash of their id.  Document
-#: frequencies and predictions cover all documents, and texts are read whole everywhere.
+#: So many training documents at most are learned from, an equal share of each language (one at least): those with the
+#: smallest hashes.  Languages and document frequencies are those of all training documents, predictions cover all
+#: documents, and texts are read whole everywhere.
 SAMPLE_DOCS = 3000
 UNKNOWN = "und"
 
@@ -244,11 +245,17 @@ def train_language_model(labelled: DataFrame, how: FtrlSettings | None = None, s
     how = how or FtrlSettings()
     frequencies, rows = document_frequencies(labelled, how.bits)
     idf = np.log((1.0 + rows) / (1.0 + frequencies)) + 1.0
-    hashed = labelled.withColumn("h", F.xxhash64("doc_id"))
-    last = hashed.select("h").orderBy("h").limit(sample_docs).agg(F.max("h")).first()[0]
-    taken = _vectors(hashed.where(F.col("h") <= F.lit(last)), idf, how.bits).limit(2 * sample_docs).collect() if last is not None else []
-    taken.sort(key=lambda r: (r["h"], r["doc_id"]))
-    languages = sorted({r["lang"] for r in taken})
+    hashed = labelled.withColumn("h", F.xxhash64("doc_id", "text")).withColumn("lang", F.col("lang").cast("string"))
+    languages = sorted(r["lang"] for r in hashed.select("lang").distinct().collect())  # the classes of the model
+    each = max(1, sample_docs // max(1, len(languages)))
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
+    last = hashed.select("lang", "h").withColumn("nth", nth).where(F.col("nth") <= each).groupBy("lang").agg(F.max("h").alias("last")).collect()
+    bar = F.lit(None).cast("long")
+    for r in last:
+        bar = F.when(F.col("lang") == r["lang"], F.lit(r["last"])).otherwise(bar)
+    chosen = hashed.where(F.col("h") <= bar).dropDuplicates(["lang", "h"])  # repeated rows count once
+    taken = _vectors(chosen, idf, how.bits).collect() if last else []  # at most the sample, by the quotas
+    taken.sort(key=lambda r: (r["h"], r["lang"]))
     place = {lang: i for i, lang in enumerate(languages)}
     rows_of = [(np.frombuffer(r["c"], np.int32), np.frombuffer(r["v"], np.float32).astype(float), place[r["lang"]]) for r in taken]
     learn, kept = [r for at, r in enumerate(rows_of) if at % 5], rows_of[::5]
@@ -279,8 +286,9 @@ def identify_languages(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def keep_identified(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", least: float = 0.3) -> DataFrame:
-    """The documents whose language is told with at least that probability, with all their columns; the others go.
-    Scores are joined back by id and text hash, so repeated ids keep apart; a repeated row stays as often as it comes."""
+    """The documents whose language is told with at least that probability, with all their columns; the others go: texts
+    without a letter, and texts on which the model is little better than a guess (of four languages that is 0.25).  Every row
+    is judged by itself, so rows that repeat an id keep apart and a repeated row stays as often as it comes."""
     names = docs.columns
     keyed = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).alias("lang")).where("doc_id IS NOT NULL")
     model = train_language_model(keyed.where("lang IS NOT NULL"))
