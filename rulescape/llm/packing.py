@@ -27,9 +27,10 @@ from pyspark.sql import functions as F
 from .common import partitions_for, stash
 
 CAPACITY = 2048
-#: Fillings tried around one largest piece, and branches tried in all; beyond them the best-fit filling goes on alone.
-FILLINGS, BRANCHES = 12, 256
-#: Different words of a generation whose ids a worker remembers.
+#: Bounds of the search, all parameters of ``complete_bins``: undominated fillings tried around one largest piece, steps that
+#: enumerate them, and branches in all.  Beyond them the best packing known stands; it is never worse than best fit.
+FILLINGS, STEPS, BRANCHES = 12, 360, 256
+#: Different words of a generation whose ids a worker remembers; two generations take some 250 MB at most.
 REMEMBERED = 600_000
 
 
@@ -120,7 +121,7 @@ def _fits_into(small: tuple[int, ...], large: tuple[int, ...]) -> bool:
     return True
 
 
-def fillings(counts: dict[int, int], largest: int, capacity: int, most: int = FILLINGS) -> list[tuple[int, ...]]:
+def fillings(counts: dict[int, int], largest: int, capacity: int, most: int = FILLINGS, steps: int = STEPS) -> list[tuple[int, ...]]:
     """Undominated ways to fill the bin of the largest piece, least waste first.
 
     A filling is dominated by one whose pieces could hold its own: whatever packing uses the first, one with the second
@@ -133,7 +134,7 @@ def fillings(counts: dict[int, int], largest: int, capacity: int, most: int = FI
         return [()]
     found: list[tuple[int, ...]] = [(sizes[0],)]
     seen = {found[0]}
-    budget = [30 * most]
+    budget = [steps]
 
     def grow(at: int, chosen: tuple[int, ...], left: int) -> None:
         for i in range(at, len(sizes)):
@@ -163,7 +164,7 @@ def fillings(counts: dict[int, int], largest: int, capacity: int, most: int = FI
     return kept
 
 
-def complete_bins(counts: dict[int, int], capacity: int = CAPACITY, branches: int = BRANCHES) -> Packing:
+def complete_bins(counts: dict[int, int], capacity: int = CAPACITY, branches: int = BRANCHES, most: int = FILLINGS, steps: int = STEPS) -> Packing:
     """Branch-and-bound over bin completions; never worse than best-fit decreasing."""
     counts = {x: n for x, n in counts.items() if n > 0}
     if any(not 0 < x <= capacity for x in counts):
@@ -185,7 +186,7 @@ def complete_bins(counts: dict[int, int], capacity: int = CAPACITY, branches: in
             continue
         largest = max(state)
         branch = []
-        for filling in fillings(state, largest, capacity):
+        for filling in fillings(state, largest, capacity, most, steps):
             pieces = (largest, *filling)
             times = min(state[x] // pieces.count(x) for x in set(pieces))
             rest = dict(state)
@@ -282,14 +283,14 @@ class _Ids:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
 
+_worker_memory: dict[str, _Ids] = {}
+
+
 def _worker_ids(path: str) -> _Ids:
     """One memory of words for each Python worker, over all tasks that it runs."""
-    import sys
-
-    held = sys.__dict__.setdefault("_rulescape_ids", {})
-    if path not in held:
-        held[path] = _Ids(path)
-    return held[path]
+    if path not in _worker_memory:
+        _worker_memory[path] = _Ids(path)
+    return _worker_memory[path]
 
 
 PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long"
