@@ -6,7 +6,9 @@ turn with the source, and escaped further until it comes back identical.  The lo
 assistant's turns and nothing else.
 
 Defined results: a null text is empty, a null role is an empty role; turns go by number, null numbers first, repeated
-numbers by role and text; rows with a null conversation id take no part.  Other columns are ignored.
+numbers by role and text; rows with a null conversation id take no part.  A conversation that a template of one's own
+cannot carry, however often escaped, has null formatted text and -1 escapings, and nulls when read back.  Other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -120,6 +122,9 @@ class ChatTemplate:
         raise ValueError("the template cannot carry these turns")
 
 
+#: Characters of formatted text that leave in one batch, about.
+OUT_CHARS = 32 << 20
+
 FORMATTED = "conv_id long, formatted string, escapings int, mask array<struct<start:int,stop:int>>"
 
 
@@ -140,17 +145,33 @@ def format_conversations(
     turns = turns.select("conv_id", F.col("turns.role").alias("roles"), F.col("turns.text").alias("texts"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            done = [template.round_trip(list(zip(r, t, strict=True))) for r, t in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)]
+        def some(ids: list, done: list) -> pa.RecordBatch:
             spans = [[{"start": a, "stop": b} for a, b in mask] for _, mask, _ in done]
-            yield pa.RecordBatch.from_arrays(
+            return pa.RecordBatch.from_arrays(
                 [
-                    batch.column(0), pa.array([x[0] for x in done], pa.string()), pa.array([x[2] for x in done], pa.int32()),
+                    pa.array(ids, pa.int64()), pa.array([x[0] for x in done], pa.string()), pa.array([x[2] for x in done], pa.int32()),
                     pa.array(spans, pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))),
                 ],
                 ["conv_id", "formatted", "escapings", "mask"],
             )
 
+        for batch in batches:
+            ids, done, size = [], [], 0
+            for at in range(batch.num_rows):  # one conversation at a time, and bounded batches out
+                row = [batch.column(i)[at].as_py() for i in range(3)]
+                try:
+                    made = template.round_trip(list(zip(row[1], row[2], strict=True)))
+                except ValueError:
+                    made = (None, [], -1)
+                ids.append(row[0])
+                done.append(made)
+                size += len(made[0] or "")
+                if size > OUT_CHARS:
+                    yield some(ids, done)
+                    ids, done, size = [], [], 0
+            if ids:
+                yield some(ids, done)
+
     return turns.mapInArrow(run, FORMATTED)
 
 
@@ -164,7 +185,11 @@ def read_back(formatted: DataFrame, template: ChatTemplate | None = None) -> Dat
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
-            for conv, text, rounds, mask in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+            for at in range(batch.num_rows):
+                conv, text, rounds, mask = (batch.column(i)[at].as_py() for i in range(4))
+                if text is None:
+                    out.append((conv, None, None, None, None, None, rounds))
+                    continue
                 turns = template.parse(text, rounds)
                 learned = []
                 for span in mask:
