@@ -15,14 +15,14 @@ from pyspark.sql import functions as F
 from rulescape.llm import queries
 from rulescape.llm.chat_format import ChatTemplate, digest_conversations, format_conversations
 from rulescape.llm.exact_dedup import ContentTable, _grace, drop_exact_copies, exact_groups
-from rulescape.llm.langid import identify_languages, keep_identified
+from rulescape.llm.langid import FtrlSettings, _classes, identify_languages, keep_identified, predict_languages, train_language_model
 from rulescape.llm.mixing import mix_to_weights, source_targets, take_mix
 from rulescape.llm.packing import CAPACITY, best_fit, complete_bins, lower_bound, pack_documents, packed_sequences
 from rulescape.llm.simhash import GrayIndex, block_choice, drop_near_copies, gray_rank, near_copy_classes, near_duplicates, near_links
 from rulescape.llm.substring_dedup import remove_repeated_words
 from rulescape.llm.suffix_dedup import remove_repeated_bytes
-from rulescape.llm.url_filter import judge_urls, parse_rules
-from rulescape.llm.vector_search import nearest_neighbours
+from rulescape.llm.url_filter import _entropy, judge_urls, parse_rules
+from rulescape.llm.vector_search import encode, estimate, nearest_neighbours, rotation
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, extra string"
 TABLES = "documents embeddings pages benchmark labels conversations".split()
@@ -531,3 +531,154 @@ def test_vector_edges(spark):
     assert nearest_neighbours(df.limit(0), F.col("vec_id") == 0).count() == 0
     blocks = nearest_neighbours(df, F.col("vec_id").isin(0, 9), block=1).orderBy("query_id", "rank").collect()
     assert [tuple(r) for r in blocks] == [tuple(r) for r in got]
+
+
+def test_vector_extremes_and_repeated_ids(spark):
+    rows = [(0, [1e200, 0.0]), (1, [1e-200, 1e-200]), (2, [3e307, 1e200]), (3, [0.0, 5e-324]), (4, [-1e308, 1e308]), (4, [1e300, 1e300]), (4, [1.0, 0.1]), (5, [2.0, 2.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    by = {}
+    for r in nearest_neighbours(df, F.col("vec_id") < 2, k=9).orderBy("query_id", "rank").collect():
+        by.setdefault(r["query_id"], []).append((r["vec_id"], round(r["score"], 9)))
+    half = round(0.5**0.5, 9)
+    assert by[0] == [(2, 1.0), (4, round(1 / 1.01**0.5, 9)), (1, half), (5, half), (3, 0.0)]
+    assert by[1] == [(4, 1.0), (5, 1.0), (0, half), (2, half), (3, half)]
+    twice = spark.createDataFrame([(0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [1.0, 0.0]), (2, [0.0, 2.0]), *((3, [1.0, i / 100]) for i in range(40))], "vec_id long, embedding array<double>")
+    got = [(r["vec_id"], round(r["score"], 9)) for r in nearest_neighbours(twice, F.col("vec_id") == 0, k=3).orderBy("rank").collect()]
+    assert got == [(1, 1.0), (2, 1.0), (3, 1.0)]
+
+
+def test_estimates_from_packed_bits():
+    rng = np.random.default_rng(2)
+    for dimension in (3, 64, 100):
+        units = rng.standard_normal((400, dimension))
+        units /= np.linalg.norm(units, axis=1)[:, None]
+        turn = rotation(dimension)
+        words, scalars = encode(units, turn)
+        near, half = estimate(units[:50], words, scalars, turn)
+        assert (np.abs(near - units[:50] @ units.T) <= half).mean() > 0.98
+        signs = np.where(units @ turn > 0, 1.0, -1.0) / np.sqrt(dimension)
+        _, exact = near, (units[:50] @ turn) @ signs.T / scalars
+        assert np.abs(near - exact).max() < 0.2
+
+
+# ---------------------------------------------------------------- clashes
+
+
+def test_stages_keep_columns_of_any_name(spark):
+    rows = [(i, f"w{i} " * 40 if i % 3 else "same words again " * 20, "en", "ab"[i % 2], i, "p", "q", 1, 2) for i in range(30)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, _id long, _raw string, _CUT string, _size int, _taken int").withColumn("_nth", F.lit(3)).withColumn("_key", F.lit("k"))
+    for stage in (drop_exact_copies, drop_near_copies, take_mix):
+        got = stage(table)
+        assert got.columns == table.columns
+        assert all(r["_id"] == r["doc_id"] and (r["_raw"], r["_CUT"], r["_size"], r["_taken"], r["_nth"]) == ("p", "q", 1, 2, 3) for r in got.collect())
+    assert drop_exact_copies(table).count() == 21 == drop_near_copies(table).count()
+
+
+def test_mix_of_rows_that_share_ids(spark):
+    texts = [(7, " ".join(f"a{i}" for i in range(n)), "en", "s") for n in (1, 2, 3, 4, 5)] + [(7, "x y", "en", "s")] * 3 + [(8, "z " * 6, "en", "t"), (9, None, "en", "t")]
+    table = spark.createDataFrame(texts, "doc_id long, text string, lang string, source string")
+    mixed = mix_to_weights(table)
+    target = {r["source_size"]: r["target"] for r in mixed.collect()}
+    words = {r["source"]: r["n"] for r in take_mix(table).select("source", F.size(F.split(F.trim("text"), " +")).alias("n")).groupBy("source").agg(F.sum("n").alias("n")).collect()}
+    assert words == {"s": round(target[21]), "t": round(target[6])}
+
+
+# ---------------------------------------------------------------- evidence
+
+
+def test_bin_completion_beats_best_fit():
+    """Tables of lengths on which best fit needs a bin more than the bound, and completion does not."""
+    rng, wins, missed = random.Random(3), 0, 0
+    for _ in range(1500):
+        capacity, counts = rng.choice([20, 50, 100]), {}
+        for _ in range(rng.randint(6, 14)):
+            length = rng.randint(capacity // 6, capacity // 2 + 5)
+            counts[length] = counts.get(length, 0) + rng.randint(1, 4)
+        plain, bound, found = best_fit(counts, capacity).bins, lower_bound(counts, capacity), complete_bins(counts, capacity)
+        assert bound <= found.bins <= plain
+        used = Counter()
+        for lengths, times in found.patterns:
+            assert sum(lengths) <= capacity
+            for length in lengths:
+                used[length] += times
+        assert dict(used) == counts
+        missed += plain > bound
+        wins += found.bins < plain
+    assert missed > 400 and wins > 200  # where it does not win, the bound may be out of reach
+
+
+def test_language_scores_equal_a_plain_sum(spark):
+    """Prediction against the same model computed gram by gram in plain Python."""
+    rng = random.Random(6)
+    rows = [(i, " ".join(rng.choice(("the", "house", "water", "Ein", "Haus", "wasser")[3 * (i % 2) : 3 * (i % 2) + 3]) for _ in range(9)), ("en", "de")[i % 2]) for i in range(200)]
+    table = spark.createDataFrame([*rows, (1000, "ein x", "xx"), (1001, "1 2", "en")], "doc_id long, text string, lang string")
+    model = train_language_model(table, FtrlSettings(bits=10))
+    assert model.languages == ["de", "en", "xx"]
+    mask, u32 = (1 << 10) - 1, lambda x: x & 0xFFFFFFFF
+
+    def plain(text):
+        letters = [ord(c.lower()[0]) if c.isalpha() else 32 for c in text]
+        letters = [c for at, c in enumerate(letters) if at == 0 or c != 32 or letters[at - 1] != 32]
+        counts = Counter()
+        for n in (1, 2, 3):
+            for at in range(len(letters) - n + 1):
+                gram = u32(letters[at] * 0x9E3779B1)
+                for c in letters[at + 1 : at + n]:
+                    gram = u32(u32((gram ^ (gram >> 15)) * 0x85EBCA77) + u32(c * 0x9E3779B1))
+                counts[u32((gram ^ (gram >> 13)) * 0xC2B2AE3D) >> 22 & mask] += 1
+        vector = {c: k * model.idf[c] for c, k in counts.items()}
+        norm = sum(v * v for v in vector.values()) ** 0.5
+        logits = [sum(v * float(np.float32(model.weights[c, j])) for c, v in vector.items()) / norm / model.temperature for j in range(3)]
+        e = [np.exp(x - max(logits)) for x in logits]
+        return model.languages[int(np.argmax(e))], max(e) / sum(e)
+
+    for r in predict_languages(table.where("doc_id < 60"), model).collect():
+        want = plain(rows[r["doc_id"]][1])
+        assert r["lang_pred"] == want[0] and abs(r["score"] - want[1]) < 1e-4
+    assert len(_classes()) == 1 << 16
+
+
+def test_every_labelled_language_is_learned(spark):
+    words = {"aa": "kaka lolo", "bb": "zin zun", "cc": "qwx qxw"}
+    rows = [(i, words["aa" if i % 2 else "bb"], "aa" if i % 2 else "bb") for i in range(2000)] + [(5000 + i, words["cc"], "cc") for i in range(4)]
+    rows = [(i, f"{text} {text}", lang) for i, text, lang in rows]
+    table = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = train_language_model(table, sample_docs=60)
+    got = {r["doc_id"]: r["lang_pred"] for r in predict_languages(table, model).collect()}
+    assert all(got[i] == lang for i, _, lang in rows)
+
+
+def test_character_entropy(spark):
+    texts = ["", "aaaa", "abab", "a.b/c?x=1&y=é", "x" * 5000 + "yz" * 2500]
+    frame = spark.createDataFrame([(t,) for t in texts], "t string").select("t", _entropy(F.col("t")).alias("e"))
+    for r in frame.collect():
+        counts = Counter(r["t"])
+        want = -sum(c / len(r["t"]) * np.log2(c / len(r["t"])) for c in counts.values())
+        assert abs(r["e"] - want) < 1e-9
+
+
+def test_hosts_paths_and_rules_equal_sql(spark):
+    """What SQL can say of the URL filter: host, path and the longest rule that fits."""
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    rules = ", ".join("('{}', '{}', '{}', '{}')".format(r.partition(" ")[0], *(lambda h, s, p: (h, s + p, h + s + p))(*r.partition(" ")[2].partition("/"))) for r in queries.URL_RULES)
+    want = con.execute(f"""
+WITH rules(verdict, host, path, name) AS (VALUES {rules}),
+u AS (SELECT page_id, CASE WHEN contains(url, '://') THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM '{sf}/pages.parquet'),
+h AS (SELECT page_id, coalesce(rest, '') AS rest, regexp_extract(coalesce(rest, ''), '^[^/?#]*') AS host FROM u),
+p AS (SELECT page_id, translate(host, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(substr(rest, length(host) + 1), '^[^?#]*') AS path FROM h)
+SELECT p.page_id, p.host, p.path, arg_max(rules.name, length(rules.name)) AS rule, arg_max(rules.verdict, length(rules.name)) AS verdict
+FROM p LEFT JOIN rules ON (p.host = rules.host OR ends_with(p.host, '.' || rules.host)) AND starts_with(p.path, rules.path) GROUP BY ALL""").fetchall()
+    got = {r["page_id"]: r for r in queries.op10_url_filter(spark, sf).collect()}
+    assert len(got) == len(want)
+    for page, host, path, rule, verdict in want:
+        r = got[page]
+        assert (r["host"], r["path"], r["rule"]) == (host, path, rule) and (verdict is None or r["verdict"] == verdict)
+
+
+def test_chat_that_no_escape_can_carry(spark):
+    """A turn end that a text can begin by itself: no escape is due, and the end is found a character early."""
+    df = spark.createDataFrame([(1, 0, "user", "a"), (1, 1, "assistant", "xs"), (2, 0, "user", "plain")], "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: r for r in format_conversations(df, ChatTemplate(end="ss")).collect()}
+    assert got[1]["formatted"] is None and got[1]["escapings"] == -1 and got[1]["mask"] == [] and got[2]["escapings"] == 0
+    assert {r["conv_id"]: r["n_turns"] for r in digest_conversations(df, ChatTemplate(end="ss")).collect()} == {1: None, 2: 1}
