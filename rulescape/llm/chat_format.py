@@ -58,12 +58,13 @@ class ChatTemplate:
         """The formatted conversation and the spans under the loss mask; ``rounds``: how often texts are escaped."""
         out, at, mask = [self.start], len(self.start), []
         for role, text in turns:
+            kind = role
             for _ in range(rounds):
                 role, text = self.escaped(role), self.escaped(text)
-            if role == self.learner:
+            if kind == self.learner:
                 pieces = (" ", text, self.end)
                 mask.append((at + 1, at + 1 + len(text)))
-            elif role == "user":
+            elif kind == "user":
                 pieces = (self.user_open, " ", text, " ", self.user_close)
             else:
                 pieces = (self.user_open, role.replace("%", "%25").replace("\n", "%0A"), "\n", text, self.user_close, self.end)
