@@ -67,6 +67,20 @@ def sizes(index: RuleIndex, param: str = "support") -> dict[str, int]:
     }
 
 
+def stored_bytes(index: RuleIndex) -> dict[str, int]:
+    """C6 in bytes of Parquet on disk, by table."""
+    spark = index.rules.sparkSession
+    conf = spark.sparkContext._jsc.hadoopConfiguration()
+    out = {}
+    for name in ("itemsets", "rules", "locations", "archive", "regions", "edges", "grid", "shards"):
+        table = getattr(index, name)
+        if table is None:
+            continue
+        paths = [spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f) for f in table.inputFiles()]
+        out[name] = sum(p.getFileSystem(conf).getFileStatus(p).getLen() for p in paths)
+    return out
+
+
 def explain_text(df: DataFrame) -> str:
     """The formatted physical plan, for checks of pruning and pushed filters."""
     return df._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))

@@ -8,8 +8,9 @@ from pyspark.sql import functions as F
 from ..config import MiningConfig, Thresholds
 from ..operators import baselines, explore, mining, rollup
 from ..operators import rules as ruleset
+from ..operators.index import answers
 from ..operators.timeline import PeriodSpec
-from .costs import offline_by_task, orders_of_magnitude, overhead, sizes, timed
+from .costs import offline_by_task, orders_of_magnitude, overhead, response_split, sizes, stored_bytes, timed
 from .workloads import WORKLOADS, index_of, static_index_of, transactions
 
 #: Fixed ladders of thresholds: (fixed confidence, supports), (fixed support, confidences).
@@ -41,6 +42,7 @@ def mining_queries(spark: SparkSession, sf_dir: str, name: str, vary: str = "sup
     for s, c in _points(name, vary):
         ways = {
             "main": lambda s=s, c=c: explore.mine_rules(index, s, c, spec, "single"),
+            "regions": lambda s=s, c=c: explore.mine_rules(index, s, c, spec, "single", via="index"),
             "itemset": lambda s=s, c=c: baselines.itemset_query(index.itemsets, periods, s, c, spec, newest, w.mining.thresholds),
             "static": lambda s=s, c=c: baselines.static_query(static, w.periods, txn, s, c, spec),
             "scratch": lambda s=s, c=c: baselines.scratch_query(txn, periods, s, c, spec, newest, w.max_len, w.mining.thresholds),
@@ -67,6 +69,7 @@ def compare_queries(spark: SparkSession, sf_dir: str, name: str, vary: str = "su
     for second in points:
         ways = {
             "main": lambda b=second: explore.compare_settings(index, points[0], b, spec, "exact"),
+            "regions": lambda b=second: explore.compare_settings(index, points[0], b, spec, "exact", via="index"),
             "itemset": lambda b=second: baselines.itemset_compare(index.itemsets, periods, points[0], b, spec),
             "scratch": lambda b=second: baselines.scratch_compare(txn, periods, points[0], b, spec, w.max_len),
         }
@@ -82,8 +85,15 @@ def offline_cost(spark: SparkSession, sf_dir: str, name: str) -> dict:
 
 
 def stored_sizes(spark: SparkSession, sf_dir: str, name: str) -> dict:
-    """E7."""
-    return {"workload": name, **sizes(index_of(spark, sf_dir, name))}
+    """E7, in entries and in bytes of Parquet."""
+    index = index_of(spark, sf_dir, name)
+    return {"workload": name, **sizes(index), "bytes": stored_bytes(index)}
+
+
+def lookup_split(spark: SparkSession, sf_dir: str, name: str, vary: str = "support") -> list[dict]:
+    """C4 along a ladder: seconds and finds of searching the region, collecting what it dominates, and fetching the rules."""
+    index, n = index_of(spark, sf_dir, name), WORKLOADS[name].periods
+    return [{"workload": name, "support": s, "confidence": c, **response_split(index, s, c, n)} for s, c in _points(name, vary)]
 
 
 def shard_cost(spark: SparkSession, sf_dir: str, name: str, item: str, runs: int = 3) -> dict:
@@ -94,6 +104,21 @@ def shard_cost(spark: SparkSession, sf_dir: str, name: str, item: str, runs: int
     return {"workload": name, "item": item, "plain": plain["median"], "shards": shards["median"]}
 
 
+def shard_sweep(spark: SparkSession, sf_dir: str, name: str, item: str, vary: str = "support", runs: int = 3) -> list[dict]:
+    """E8 along a ladder, from many rules to few: Q1 with Q5 in the newest period, by the rules' arrays, by the regions' rules,
+    and by merging the item shards of the regions collected."""
+    index, n = index_of(spark, sf_dir, name, shards=True), WORKLOADS[name].periods
+    rows = []
+    for s, c in _points(name, vary):
+        ways = {
+            "plain": lambda s=s, c=c: explore.search_items(index.rules.where((F.col("period_id") == n) & (F.col("support") >= s) & (F.col("confidence") >= c)), [item]).select("rule_key"),
+            "regions": lambda s=s, c=c: explore.search_items(answers(index, s, c, [n]), [item]).select("rule_key"),
+            "shards": lambda s=s, c=c: explore.mine_items(index, s, c, PeriodSpec.each(n, n), [item]),
+        }
+        rows.append({"workload": name, "support": s, "confidence": c, "rules": ways["plain"]().count(), **{k: timed(make, runs)["median"] for k, make in ways.items()}})
+    return rows
+
+
 def rollup_errors(spark: SparkSession, sf_dir: str, name: str, width: int, thetas: tuple[float, ...], lams: tuple[float, ...]) -> list[dict]:
     """Errors and bounds of rolled-up rules as the primary thresholds move."""
     txn, periods = transactions(spark, sf_dir, name)
