@@ -283,14 +283,18 @@ class _Ids:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
 
-_worker_memory: dict[str, _Ids] = {}
+def _worker_ids(path: str) -> _Ids:
+    """One memory of words for each Python worker, over all tasks that it runs.
 
+    This subpackage is pickled by value, so its own globals are new in every task; a module of the worker's process is not.
+    """
+    import sys
+    from types import ModuleType
 
-def _worker_ids(path: str) -> _Ids:
-    """One memory of words for each Python worker, over all tasks that it runs."""
-    if path not in _worker_memory:
-        _worker_memory[path] = _Ids(path)
-    return _worker_memory[path]
+    memory = sys.modules.setdefault("rulescape_worker_memory", ModuleType("rulescape_worker_memory")).__dict__
+    if path not in memory:
+        memory[path] = _Ids(path)
+    return memory[path]
 
 
 PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long"
