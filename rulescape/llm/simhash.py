@@ -420,23 +420,32 @@ def _rest(many: DataFrame, linked: DataFrame, similarity: float) -> DataFrame:
     return dealt.mapInArrow(_meet_rest(similarity), "a long, b long").distinct()
 
 
+#: Bytes of a shingle's hash that travel for the check; sets of many thousands agree by chance in none of 2^40.
+HASH_BYTES = 5
+
+
 def _shingle_sets(words_each: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [_shingles(text, words_each).tobytes() for text in as_bytes(batch.column(1))]
+            sets = [_shingles(text, words_each).view(np.uint8).reshape(-1, 8)[:, 8 - HASH_BYTES :].tobytes() for text in as_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.binary())], ["id", "shingles"])
 
     return run
 
 
+def _numbers(packed: bytes) -> np.ndarray:
+    out = np.zeros((len(packed) // HASH_BYTES, 8), dtype=np.uint8)
+    out[:, :HASH_BYTES] = np.frombuffer(packed, np.uint8).reshape(-1, HASH_BYTES)
+    return out.view("<u8").ravel()
+
+
 def _similar(similarity: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
             for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
-                small, large = min(len(x), len(y)), max(len(x), len(y))
-                common = len(np.intersect1d(x, y, assume_unique=True)) if small >= similarity * large else 0
+                small, large = sorted((len(x) // HASH_BYTES, len(y) // HASH_BYTES))
+                common = len(np.intersect1d(_numbers(x), _numbers(y))) if small >= similarity * large else 0
                 keep.append(common >= similarity * (small + large - common))
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(i).filter(mask) for i in range(2)], ["a", "b"])
@@ -445,11 +454,12 @@ def _similar(similarity: float):
 
 
 def _checked(texts: DataFrame, edges: DataFrame, words_each: int, similarity: float) -> DataFrame:
-    """The edges a, b whose shingle sets are similar."""
+    """The edges a, b whose shingle sets are similar.  The set of an edge's a goes to its b."""
     wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
     sets = stash(texts.join(wanted, "id", "left_semi").mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets", compact=True)
     release_shuffles(texts.sparkSession)
-    left, right = (sets.select(F.col("id").alias(n), F.col("shingles").alias(f"s{n}")) for n in "ab")
+    left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")).join(edges.select("a").distinct(), "a", "left_semi")
+    right = sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")).join(edges.select("b").distinct(), "b", "left_semi")
     pairs = edges.join(left, "a").join(right, "b").select("a", "b", "sa", "sb")
     linked = stash(pairs.mapInArrow(_similar(similarity), "a long, b long"), "near-linked", compact=True)
     release_shuffles(texts.sparkSession)
@@ -462,9 +472,11 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
 
     Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
     of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
-    in that order; the sample decides the work, never the result.  Equal sets fold into one first.
-    Every link is checked on the shingles.  Of more than eight holders of a shingle, each is first held against three of
-    them; then all that are not in one class by that meet pairwise, so that no candidate is left unchecked.
+    in that order; the sample decides the work, never the result.  Equal sets (by a 128-bit digest) fold into one first.
+    Every other link is checked on the shingles: first each text's candidate with the least id alone, which settles most
+    members of a class at one comparison each; then the candidates that this left in different classes.  Of more than eight
+    holders of a shingle, candidates are those with three of them; what is then still in different classes meets pairwise,
+    so that no candidate is left unchecked.
     """
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
@@ -481,10 +493,18 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     met = rows.repartition(partitions_for(docs, PARTITION_BYTES // 4), "key", "tile").mapInArrow(_meet(similarity), "a long, b long, key long, size int, place int")
     met = stash(met, "near-met", compact=True)
     release_shuffles(spark)
-    same = marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
-    edges = stash(met.where("key IS NULL").select("a", "b").unionByName(same).distinct(), "near-candidates")
+    same = stash(marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b")), "near-same", compact=True)
+    pairs = stash(met.where("key IS NULL").groupBy("a", "b").agg(F.lit(0).alias("n")).select("a", "b"), "near-candidates", compact=True)
+    first = stash(pairs.groupBy("a").agg(F.min("b").alias("b")), "near-first", compact=True)
+    release_shuffles(spark)
+    linked = stash(_checked(texts, first, words_each, similarity).unionByName(same), "near-linked", compact=True)
+    label = least_members(linked)
+    of = lambda end: label.select(F.col("v").alias(end), F.col("least").alias(f"of_{end}"))
+    others = pairs.join(first, ["a", "b"], "left_anti").join(of("a"), "a", "left").join(of("b"), "b", "left")
+    others = stash(others.where(F.coalesce("of_a", "a") != F.coalesce("of_b", "b")).select("a", "b"), "near-others", compact=True)
     release_shuffles(spark)
-    linked = _checked(texts, edges, words_each, similarity)
+    if others.limit(1).count():
+        linked = linked.unionByName(_checked(texts, others, words_each, similarity))
     many = met.where("key IS NOT NULL").select(F.col("a").alias("id"), "key", "size", "place")
     if many.limit(1).count():
         left = stash(_rest(many, linked, similarity), "near-rest", compact=True)
