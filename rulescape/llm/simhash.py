@@ -262,20 +262,34 @@ def _shingles(text: bytes | None, words_each: int) -> np.ndarray:
     return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, shingles), dtype="<u8"))
 
 
+#: Least width of a parity map in bits.
+LEAST_WIDTH = 512
+
+
+def _parities(found: np.ndarray) -> bytes:
+    """For each place of a map of a power of two of bits, at least one for each member: whether an odd number of members fall there."""
+    width = max(LEAST_WIDTH, 1 << (len(found) - 1).bit_length())
+    hit = np.bincount((found & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1
+    return np.packbits(hit.astype(np.uint8), bitorder="little").tobytes()
+
+
 def _digests(words_each: int, every: int):
-    """For each text a digest of its set and, for one set in ``every``, the set."""
+    """For each text a digest, the size and the parity map of its set and, for one set in ``every``, the set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         none = np.empty(0, dtype="<u8")
         for batch in batches:
-            digests, sample = [], [none]
+            digests, sample, sizes, maps = [], [none], [], []
             for text in as_bytes(batch.column(1)):
                 found = _shingles(text, words_each)
+                sizes.append(len(found))
+                maps.append(_parities(found))
                 digests.append(xxhash.xxh3_128_digest(found.tobytes()))
                 sample.append(none if int.from_bytes(digests[-1][:8], "little") % every else found)
             ends = pa.array(np.cumsum([len(x) for x in sample]), pa.int32())
             lists = pa.ListArray.from_arrays(ends, pa.array(np.concatenate(sample).view(np.int64)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digests, pa.binary()), lists], ["id", "digest", "sample"])
+            columns = [batch.column(0), pa.array(digests, pa.binary()), lists, pa.array(sizes, pa.int32()), pa.array(maps, pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, ["id", "digest", "sample", "size", "parity"])
 
     return run
 
@@ -420,6 +434,39 @@ def _rest(many: DataFrame, linked: DataFrame, similarity: float) -> DataFrame:
     return dealt.mapInArrow(_meet_rest(similarity), "a long, b long").distinct()
 
 
+def _close_maps(similarity: float):
+    """Pairs whose parity maps differ in no more places than the sets of a similar pair have members that are not shared."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sizes = [batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (2, 3)]
+            most = np.floor((1 - similarity) / (1 + similarity) * (sizes[0] + sizes[1]) + 1e-6).astype(np.int64)
+            apart = []
+            for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True):
+                short, width = sorted((len(x), len(y)))
+                x, y = int.from_bytes(x, "little"), int.from_bytes(y, "little")
+                differing = x ^ y
+                while width > short:  # a map of half the width is one half laid over the other
+                    width //= 2
+                    differing = (differing >> 8 * width) ^ (differing & ((1 << 8 * width) - 1))
+                apart.append(differing.bit_count())
+            mask = pa.array(np.array(apart, dtype=np.int64) <= most)
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(mask) for i in range(2)], ["a", "b"])
+
+    return run
+
+
+def _plausible(edges: DataFrame, marked: DataFrame, similarity: float) -> DataFrame:
+    """The edges a, b whose parity maps allow that the sets are similar: every similar pair stays, few others do.
+
+    A member of one set only flips one bit between the maps and a shared one none, so the differing bits are at most the
+    members that are not shared.  A map has about one bit for each member, where the set itself has forty.
+    """
+    side = lambda end: marked.select(F.col("id").alias(end), F.col("size").alias(f"n{end}"), F.col("parity").alias(f"m{end}"))
+    pairs = edges.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "ma", "mb")
+    return pairs.mapInArrow(_close_maps(similarity), "a long, b long")
+
+
 #: Bytes of a shingle's hash that travel for the check; sets of many thousands agree by chance in none of 2^40.
 HASH_BYTES = 5
 
@@ -456,6 +503,7 @@ def _similar(similarity: float):
 def _checked(texts: DataFrame, edges: DataFrame, words_each: int, similarity: float) -> DataFrame:
     """The edges a, b whose shingle sets are similar.  The set of an edge's a goes to its b."""
     wanted = edges.select(F.col("a").alias("id")).unionByName(edges.select(F.col("b").alias("id"))).distinct()
+    wanted = stash(wanted, "near-wanted", compact=True)  # of a known size: while it is small, the texts stay where they are
     sets = stash(texts.join(wanted, "id", "left_semi").mapInArrow(_shingle_sets(words_each), "id long, shingles binary"), "shingle-sets", compact=True)
     release_shuffles(texts.sparkSession)
     left = sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")).join(edges.select("a").distinct(), "a", "left_semi")
@@ -473,7 +521,7 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
     of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
     in that order; the sample decides the work, never the result.  Equal sets (by a 128-bit digest) fold into one first.
-    Every other link is checked on the shingles: first each text's candidate with the least id alone, which settles most
+    Candidates go whose parity maps differ too much for similar sets; every other link is checked on the shingles: first each text's candidate with the least id alone, which settles most
     members of a class at one comparison each; then the candidates that this left in different classes.  Of more than eight
     holders of a shingle, candidates are those with three of them; what is then still in different classes meets pairwise,
     so that no candidate is left unchecked.
@@ -482,19 +530,21 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
     size = input_bytes(docs) or SAMPLE_BYTES
     every = min(SAMPLE_MOST, max(1, size // SAMPLE_BYTES))
-    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>"), "near-digests", compact=True)
+    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>, size int, parity binary"), "near-digests", compact=True)
     seen = marked.select(F.explode("sample").alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 2")
     seen = seen.orderBy(F.desc("n"), "key").limit(COMMON).toArrow()
     common, counts = seen["key"].to_numpy().view(np.uint64), seen["n"].to_numpy()
     order = np.argsort(common)
     codes = stash(marked.groupBy("digest").agg(F.min("id").alias("rep")), "near-codes")
     prefix = _prefixes(words_each, similarity, common[order], counts[order], every)
-    rows = texts.join(codes.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(prefix, "key long, tile int, id long, size int, place int")
+    same = stash(marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b")), "near-same", compact=True)
+    idle = same.select(F.col("a").alias("id")).join(codes.select(F.col("rep").alias("id")), "id", "left_anti").distinct()
+    idle = stash(idle, "near-idle", compact=True)
+    rows = texts.join(idle, "id", "left_anti").mapInArrow(prefix, "key long, tile int, id long, size int, place int")
     met = rows.repartition(partitions_for(docs, PARTITION_BYTES // 4), "key", "tile").mapInArrow(_meet(similarity), "a long, b long, key long, size int, place int")
     met = stash(met, "near-met", compact=True)
     release_shuffles(spark)
-    same = stash(marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b")), "near-same", compact=True)
-    pairs = stash(met.where("key IS NULL").groupBy("a", "b").agg(F.lit(0).alias("n")).select("a", "b"), "near-candidates", compact=True)
+    pairs = stash(_plausible(met.where("key IS NULL").select("a", "b").distinct(), marked, similarity), "near-candidates", compact=True)
     first = stash(pairs.groupBy("a").agg(F.min("b").alias("b")), "near-first", compact=True)
     release_shuffles(spark)
     linked = stash(_checked(texts, first, words_each, similarity).unionByName(same), "near-linked", compact=True)
@@ -507,7 +557,7 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
         linked = linked.unionByName(_checked(texts, others, words_each, similarity))
     many = met.where("key IS NOT NULL").select(F.col("a").alias("id"), "key", "size", "place")
     if many.limit(1).count():
-        left = stash(_rest(many, linked, similarity), "near-rest", compact=True)
+        left = stash(_plausible(_rest(many, linked, similarity), marked, similarity), "near-rest", compact=True)
         release_shuffles(spark)
         linked = linked.unionByName(_checked(texts, left, words_each, similarity))
     return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))

@@ -8,6 +8,7 @@ from collections import Counter
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -18,7 +19,7 @@ from rulescape.llm.exact_dedup import ContentTable, _grace, drop_exact_copies, e
 from rulescape.llm.langid import FtrlSettings, _classes, identify_languages, keep_identified, predict_languages, train_language_model
 from rulescape.llm.mixing import mix_to_weights, source_targets, take_mix
 from rulescape.llm.packing import CAPACITY, best_fit, complete_bins, lower_bound, pack_documents, packed_sequences
-from rulescape.llm.simhash import GrayIndex, block_choice, drop_near_copies, gray_rank, near_copy_classes, near_duplicates, near_links
+from rulescape.llm.simhash import GrayIndex, _close_maps, _parities, block_choice, drop_near_copies, gray_rank, near_copy_classes, near_duplicates, near_links
 from rulescape.llm.substring_dedup import remove_repeated_words
 from rulescape.llm.suffix_dedup import remove_repeated_bytes
 from rulescape.llm.url_filter import _entropy, judge_urls, parse_rules
@@ -222,6 +223,21 @@ def test_near_copies_of_every_kind_of_edit(spark):
     assert len(got) > 60 and got == _near_classes(rows)
 
 
+def test_parity_maps_keep_every_similar_pair():
+    """Maps of any two widths: the differing bits never exceed the members not shared, and tell different sets apart."""
+    rng = np.random.default_rng(5)
+    names = ["a", "b", "na", "nb", "ma", "mb"]
+    for size in (1, 7, 500, 513, 1000, 1030, 40_000):
+        whole = np.unique(rng.integers(0, 2**63, size, dtype=np.uint64))
+        similar = [whole, whole[: max(1, -(-4 * len(whole) // 5))]]
+        different = [np.unique(rng.integers(0, 2**63, size, dtype=np.uint64)) for _ in range(2)]
+        for pair, stays in ((similar, True), (similar[::-1], True), (different, size == 1 and None)):
+            columns = [[1], [2], *([len(x)] for x in pair), *([_parities(x)] for x in pair)]
+            batch = pa.RecordBatch.from_arrays([pa.array(x) for x in columns], names)
+            kept = next(_close_maps(0.8)(iter([batch]))).num_rows
+            assert stays is None or kept == stays, size
+
+
 @pytest.mark.parametrize("tile", [4, 40_000])
 def test_near_copies_beyond_the_leaders(spark, monkeypatch, tile):
     """Texts cut from one long one at steps: all share much with many, and each is similar to its neighbours only."""
