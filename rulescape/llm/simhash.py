@@ -521,16 +521,16 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
     of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
     in that order; the sample decides the work, never the result.  Equal sets (by a 128-bit digest) fold into one first.
-    Candidates go whose parity maps differ too much for similar sets; every other link is checked on the shingles: first each text's candidate with the least id alone, which settles most
-    members of a class at one comparison each; then the candidates that this left in different classes.  Of more than eight
-    holders of a shingle, candidates are those with three of them; what is then still in different classes meets pairwise,
-    so that no candidate is left unchecked.
+    Candidates go whose parity maps differ too much for similar sets; every other link is checked on the shingles: first
+    each text's candidate with the least id alone, which settles most members of a class at one comparison each; then the
+    candidates that this left in different classes.  Of more than eight holders of a shingle, candidates are those with
+    three of them; what is then still in different classes meets pairwise, so that no candidate is left unchecked.
     """
     spark = docs.sparkSession
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
     size = input_bytes(docs) or SAMPLE_BYTES
     every = min(SAMPLE_MOST, max(1, size // SAMPLE_BYTES))
-    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>, size int, parity binary"), "near-digests", compact=True)
+    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>, size int, parity binary"), "near-digests")
     seen = marked.select(F.explode("sample").alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 2")
     seen = seen.orderBy(F.desc("n"), "key").limit(COMMON).toArrow()
     common, counts = seen["key"].to_numpy().view(np.uint64), seen["n"].to_numpy()
