@@ -6,6 +6,17 @@ from rulescape.plans import catalog, workloads
 from rulescape.plans.catalog import FROM_TABLES, QUERIES, SQL
 
 
+def test_what_the_session_holds_stays(spark, sf, monkeypatch):
+    seen = []
+    real = workloads.period_table
+    monkeypatch.setattr(workloads, "period_table", lambda txn: seen.append(1) or real(txn))
+    held = workloads.transactions(spark, sf, "w6")
+    seen.clear()
+    assert QUERIES["granularity_quarters"](spark, sf).count() == held[1].count() and seen == [1]
+    assert workloads.transactions(spark, sf, "w6") is held and seen == [1]
+    assert set(QUERIES) >= FROM_TABLES
+
+
 @pytest.mark.parametrize("name", sorted(FROM_TABLES))
 def test_nothing_held_is_found(monkeypatch, name):
     """Each of them asks for its workload while the session's memory is out of sight."""
