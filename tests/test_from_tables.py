@@ -1,11 +1,30 @@
 """Queries over small stored tables read the given tables, not what an earlier query of the session left."""
 
+import duckdb
 import pytest
 
 from rulescape.plans import catalog, workloads
 from rulescape.plans.catalog import FROM_TABLES, QUERIES, SQL
 
 
+def shown(rows):
+    return sorted(str(tuple(float(f"{x:.9g}") if isinstance(x, float) else x for x in r)) for r in rows)
+
+
+def test_a_changed_table_changes_the_answer(spark, sf, tmp_path):
+    """The same path with other rows: an index of the session would still give the first answer."""
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for part in (0, 1):
+        events.where(f"user_id % 3 <> {part}").write.mode("overwrite").parquet(str(tmp_path / "events.parquet"))
+        spark.catalog.refreshByPath(str(tmp_path / "events.parquet"))
+        con = duckdb.connect()
+        con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+        df = QUERIES["locations_w5"](spark, str(tmp_path))
+        ran = con.execute(SQL["locations_w5"])
+        names = [x[0] for x in ran.description]
+        assert shown(tuple(r) for r in df.select(*names).collect()) == shown(ran.fetchall())
+
+
 def test_what_the_session_holds_stays(spark, sf, monkeypatch):
     seen = []
     real = workloads.period_table
