@@ -36,6 +36,13 @@ def test_what_the_session_holds_stays(spark, sf, monkeypatch):
     assert set(QUERIES) >= FROM_TABLES
 
 
+def test_max_rules_counts_the_orders(spark, sf):
+    rows = QUERIES["max_rules"](spark, sf).collect()
+    orders = spark.read.parquet(f"{sf}/lineitem.parquet").select("l_orderkey").distinct().count()
+    assert sum(r["baskets"] for r in rows) == orders
+    assert {(r["n"], r["exact"], r["printed"]) for r in rows} >= {(2, 2, 6)}
+
+
 @pytest.mark.parametrize("name", sorted(FROM_TABLES))
 def test_nothing_held_is_found(monkeypatch, name):
     """Each of them asks for its workload while the session's memory is out of sight."""
