@@ -27,11 +27,15 @@ from pyspark.sql import functions as F
 from .common import PARTITION_BYTES, as_bytes, fresh_names, input_bytes, partitions_for, release_shuffles, stash
 
 BITS, SEED = 64, 42
+#: Words of a shingle under a fingerprint, and the bits in which linked ones differ at most.
+FINGERPRINT_WORDS, DISTANCE = 3, 3
 #: Children of an index node; node pairs that are expanded at once; members beyond which a bucket is dealt in tiles.
 FANOUT, SLICE, TILE = 8, 16_384, 40_000
 #: Holders of a shingle up to which all pairs are held against each other at once; bytes of input that the sample of common
 #: shingles stands for and its least share; how many common shingles are told to every task.
 SMALL, SAMPLE_BYTES, SAMPLE_MOST, COMMON = 8, 16 << 20, 64, 200_000
+#: Pairs of holders of a shingle that a task forms at once.
+PAIRS = 100_000
 
 
 # ---------------------------------------------------------------- fingerprints
@@ -237,7 +241,7 @@ def least_members(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def near_duplicates(docs: DataFrame, words_each: int = 3, distance: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, words_each: int = FINGERPRINT_WORDS, distance: int = DISTANCE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id (the least doc_id reachable over links)."""
     spark = docs.sparkSession
     marked = stash(fingerprints(docs, words_each, id_col, text_col), "fingerprints", compact=True)
@@ -274,13 +278,15 @@ def _parities(found: np.ndarray) -> bytes:
 
 
 def _digests(words_each: int, every: int):
-    """For each text a digest, the size and the parity map of its set and, for one set in ``every``, the set."""
+    """For each text its fingerprint, a digest, the size and the parity map of its set and, for one set in ``every``, the set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         none = np.empty(0, dtype="<u8")
+        digest = partial(xxhash.xxh64_intdigest, seed=SEED)
         for batch in batches:
-            digests, sample, sizes, maps = [], [none], [], []
+            digests, sample, sizes, maps, codes = [], [none], [], [], []
             for text in as_bytes(batch.column(1)):
+                codes.append(_fingerprint(text, FINGERPRINT_WORDS, digest))
                 found = _shingles(text, words_each)
                 sizes.append(len(found))
                 maps.append(_parities(found))
@@ -288,8 +294,8 @@ def _digests(words_each: int, every: int):
                 sample.append(none if int.from_bytes(digests[-1][:8], "little") % every else found)
             ends = pa.array(np.cumsum([len(x) for x in sample]), pa.int32())
             lists = pa.ListArray.from_arrays(ends, pa.array(np.concatenate(sample).view(np.int64)))
-            columns = [batch.column(0), pa.array(digests, pa.binary()), lists, pa.array(sizes, pa.int32()), pa.array(maps, pa.binary())]
-            yield pa.RecordBatch.from_arrays(columns, ["id", "digest", "sample", "size", "parity"])
+            columns = [batch.column(0), pa.array(digests, pa.binary()), lists, pa.array(sizes, pa.int32()), pa.array(maps, pa.binary()), pa.array(np.array(codes, dtype=np.uint64).view(np.int64))]
+            yield pa.RecordBatch.from_arrays(columns, ["id", "digest", "sample", "size", "parity", "fp"])
 
     return run
 
@@ -384,23 +390,36 @@ def _meet(similarity: float):
     return run
 
 
+def _folded(parity: bytes) -> bytes:
+    """A parity map at the least width: halves laid over each other, which adds no differing bit."""
+    while 8 * len(parity) > LEAST_WIDTH:
+        half = len(parity) // 2
+        parity = (int.from_bytes(parity[:half], "little") ^ int.from_bytes(parity[half:], "little")).to_bytes(half, "little")
+    return parity
+
+
 def _meet_rest(similarity: float):
-    """All pairs of holders of a shingle that are not in one class yet."""
+    """All pairs of holders of a shingle that are not in one class yet and whose parity maps, at the least width, are close.
+
+    The maps are compared where the holders meet: a text that shares a shingle with a large class of others makes no row
+    for each of these.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _columns(batches, ["key", "tile", "id", "size", "place", "label"])
+        got = _columns(batches, ["key", "tile", "id", "size", "place", "label", "parity"])
         if got is None:
             return
-        key, tile, ids, size, place, label = got
+        key, tile, ids, size, place, label, parity = got
         order = np.lexsort((ids, size, tile, key))
-        key, tile, ids, size, place, label = (x[order] for x in (key, tile, ids, size, place, label))
+        key, tile, ids, size, place, label, parity = (x[order] for x in (key, tile, ids, size, place, label, parity))
+        maps = np.frombuffer(b"".join(map(_folded, parity)), dtype="<u8").reshape(len(ids), -1)
         start = np.flatnonzero(np.append(True, (np.diff(key) != 0) | (np.diff(tile) != 0)))
         pairs, waiting = [], 0
         for low, high in zip(start, np.append(start[1:], len(key)), strict=True):
             ends = np.searchsorted(size[low:high], size[low:high] / similarity + 1e-6, side="right") + low
             at = low
             while at < high:  # members are sorted by size: each meets the later ones that are not too large
-                until = min(high, at + max(1, 1_000_000 // int(high - low)))
+                until = min(high, at + max(1, PAIRS // int(high - low)))
                 span = ends[at - low : until - low] - np.arange(at, until) - 1
                 x = np.repeat(np.arange(at, until), span)
                 if len(x):
@@ -409,10 +428,12 @@ def _meet_rest(similarity: float):
                     apart = label[x] != label[y]
                     x, y = x[apart], y[apart]
                     fits = _may_match(similarity, size, place, x, y)
-                    pairs.append(_pair_batch(ids, x[fits], y[fits]))
+                    x, y = x[fits], y[fits]
+                    close = np.bitwise_count(maps[x] ^ maps[y]).sum(axis=1, dtype=np.int64) <= _most_apart(similarity, size[x], size[y])
+                    pairs.append(_pair_batch(ids, x[close], y[close]))
                     waiting += len(pairs[-1])
                 at = until
-                if waiting > 500_000 or (at == high == len(key) and waiting):
+                if waiting > PAIRS or (at == high == len(key) and waiting):
                     found = np.unique(np.concatenate(pairs), axis=0)
                     yield pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], ["a", "b"])
                     pairs, waiting = [], 0
@@ -420,27 +441,32 @@ def _meet_rest(similarity: float):
     return run
 
 
-def _rest(many: DataFrame, linked: DataFrame, similarity: float) -> DataFrame:
+def _rest(many: DataFrame, linked: DataFrame, marked: DataFrame, similarity: float) -> DataFrame:
     """a, b: candidates of shingles with many holders that the leaders left in different classes."""
     labels = least_members(linked)
     rows = many.join(labels, many["id"] == labels["v"], "left").select("key", "id", "size", "place", F.coalesce("least", "id").alias("label"))
     rows = stash(rows, "near-many", compact=True)
     keys = rows.groupBy("key").agg(F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high")
     rows = rows.join(keys.select("key", F.ceil(F.col("n") / TILE).cast("int").alias("tiles")), "key")
-    rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int"))
+    rows = rows.join(marked.select("id", "parity"), "id").withColumn("own", F.pmod(F.xxhash64("id"), F.col("tiles")).cast("int"))
     meets = F.transform(F.sequence(F.lit(0), F.col("tiles") - 1), lambda t: F.least(t, F.col("own")) * 65536 + F.greatest(t, F.col("own")))
-    dealt = rows.withColumn("tile", F.explode(meets)).select("key", "tile", "id", "size", "place", "label")
+    dealt = rows.withColumn("tile", F.explode(meets)).select("key", "tile", "id", "size", "place", "label", "parity")
     dealt = dealt.repartition(partitions_for(rows, PARTITION_BYTES // 4), "key", "tile")
     return dealt.mapInArrow(_meet_rest(similarity), "a long, b long").distinct()
 
 
+def _most_apart(similarity: float, nx: np.ndarray, ny: np.ndarray) -> np.ndarray:
+    """How many members two similar sets of these sizes may have that are not shared."""
+    return np.floor((1 - similarity) / (1 + similarity) * (nx.astype(np.int64) + ny) + 1e-6).astype(np.int64)
+
+
 def _close_maps(similarity: float):
     """Pairs whose parity maps differ in no more places than the sets of a similar pair have members that are not shared."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes = [batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in (2, 3)]
-            most = np.floor((1 - similarity) / (1 + similarity) * (sizes[0] + sizes[1]) + 1e-6).astype(np.int64)
+            most = _most_apart(similarity, *sizes)
             apart = []
             for x, y in zip(batch.column(4).to_pylist(), batch.column(5).to_pylist(), strict=True):
                 short, width = sorted((len(x), len(y)))
@@ -514,13 +540,31 @@ def _checked(texts: DataFrame, edges: DataFrame, words_each: int, similarity: fl
     return linked
 
 
+def _fingerprint_pairs(marked: DataFrame) -> DataFrame:
+    """a, b: links of fingerprints (equal ones to the least id, the rest by the index in Gray order), as spanning forests."""
+    codes = stash(marked.groupBy("fp").agg(F.min("id").alias("rep")), "near-codes", compact=True)
+    equal = marked.join(codes, "fp").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    links = near_links(codes, DISTANCE).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    return stash(equal.unionByName(links).distinct(), "near-links", compact=True)
+
+
+def _apart(pairs: DataFrame, label: DataFrame) -> DataFrame:
+    """a, b, low, high: the pairs whose ends are in different classes, and the two classes."""
+    of = lambda end: label.select(F.col("v").alias(end), F.col("least").alias(f"of_{end}"))
+    ends = F.coalesce("of_a", "a"), F.coalesce("of_b", "b")
+    known = pairs.join(of("a"), "a", "left").join(of("b"), "b", "left").where(ends[0] != ends[1])
+    return known.select("a", "b", F.least(*ends).alias("low"), F.greatest(*ends).alias("high"))
+
+
 def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, component_id of the documents that have a near copy: shingle sets whose shared part of the union reaches
     ``similarity``.
 
-    Candidates come from the shingles themselves: with the shingles of every set in one order, two similar sets share one
-    of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample, come last
-    in that order; the sample decides the work, never the result.  Equal sets (by a 128-bit digest) fold into one first.
+    Equal sets (by a 128-bit digest) fold into one first.  The first candidates are the links of SimHash fingerprints, found
+    through the index above and checked on the shingles; what they join is not held against each other again.  Pairs that
+    differ in more bits come from the shingles themselves: with the shingles of every set in one order, two similar sets
+    share one of their first few, so no similar pair goes unseen, whatever the edit.  Common shingles, known from a sample,
+    come last in that order; the sample decides the work, never the result.
     Candidates go whose parity maps differ too much for similar sets; every other link is checked on the shingles: first
     each text's candidate with the least id alone, which settles most members of a class at one comparison each; then the
     candidates that this left in different classes.  Of more than eight holders of a shingle, candidates are those with
@@ -530,7 +574,7 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id IS NOT NULL")
     size = input_bytes(docs) or SAMPLE_BYTES
     every = min(SAMPLE_MOST, max(1, size // SAMPLE_BYTES))
-    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>, size int, parity binary"), "near-digests")
+    marked = stash(texts.mapInArrow(_digests(words_each, every), "id long, digest binary, sample array<long>, size int, parity binary, fp long"), "near-digests")
     seen = marked.select(F.explode("sample").alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 2")
     seen = seen.orderBy(F.desc("n"), "key").limit(COMMON).toArrow()
     common, counts = seen["key"].to_numpy().view(np.uint64), seen["n"].to_numpy()
@@ -540,26 +584,36 @@ def near_copy_classes(docs: DataFrame, words_each: int = 5, similarity: float =
     same = stash(marked.join(codes, "digest").where("id <> rep").select(F.col("id").alias("a"), F.col("rep").alias("b")), "near-same", compact=True)
     idle = same.select(F.col("a").alias("id")).join(codes.select(F.col("rep").alias("id")), "id", "left_anti").distinct()
     idle = stash(idle, "near-idle", compact=True)
+    alike = _fingerprint_pairs(marked.join(idle, "id", "left_anti"))
+    alike = stash(_plausible(alike, marked, similarity), "near-alike", compact=True)
+    linked = stash(_checked(texts, alike, words_each, similarity).unionByName(same), "near-linked", compact=True)
+    label = least_members(linked)
     rows = texts.join(idle, "id", "left_anti").mapInArrow(prefix, "key long, tile int, id long, size int, place int")
     met = rows.repartition(partitions_for(docs, PARTITION_BYTES // 4), "key", "tile").mapInArrow(_meet(similarity), "a long, b long, key long, size int, place int")
     met = stash(met, "near-met", compact=True)
     release_shuffles(spark)
-    pairs = stash(_plausible(met.where("key IS NULL").select("a", "b").distinct(), marked, similarity), "near-candidates", compact=True)
+    pairs = _apart(met.where("key IS NULL").select("a", "b").distinct(), label).select("a", "b")
+    pairs = stash(_plausible(pairs, marked, similarity), "near-candidates", compact=True)
     first = stash(pairs.groupBy("a").agg(F.min("b").alias("b")), "near-first", compact=True)
     release_shuffles(spark)
-    linked = stash(_checked(texts, first, words_each, similarity).unionByName(same), "near-linked", compact=True)
-    label = least_members(linked)
-    of = lambda end: label.select(F.col("v").alias(end), F.col("least").alias(f"of_{end}"))
-    others = pairs.join(first, ["a", "b"], "left_anti").join(of("a"), "a", "left").join(of("b"), "b", "left")
-    others = stash(others.where(F.coalesce("of_a", "a") != F.coalesce("of_b", "b")).select("a", "b"), "near-others", compact=True)
+    linked = stash(_checked(texts, first, words_each, similarity).unionByName(linked), "near-linked", compact=True)
+    others = _apart(pairs.join(first, ["a", "b"], "left_anti"), least_members(linked)).select("a", "b")
+    others = stash(others, "near-others", compact=True)
     release_shuffles(spark)
     if others.limit(1).count():
         linked = linked.unionByName(_checked(texts, others, words_each, similarity))
     many = met.where("key IS NOT NULL").select(F.col("a").alias("id"), "key", "size", "place")
     if many.limit(1).count():
-        left = stash(_plausible(_rest(many, linked, similarity), marked, similarity), "near-rest", compact=True)
+        left = stash(_rest(many, linked, marked, similarity), "near-met-rest", compact=True)
+        left = stash(_plausible(left, marked, similarity), "near-rest", compact=True)
         release_shuffles(spark)
-        linked = linked.unionByName(_checked(texts, left, words_each, similarity))
+        both = _apart(left, least_members(linked))
+        one = stash(both.groupBy("low", "high").agg(F.min(F.struct("a", "b")).alias("e")).select("e.a", "e.b"), "near-first", compact=True)
+        linked = stash(_checked(texts, one, words_each, similarity).unionByName(linked), "near-linked", compact=True)
+        others = _apart(left.join(one, ["a", "b"], "left_anti"), least_members(linked)).select("a", "b")
+        others = stash(others, "near-others", compact=True)
+        if others.limit(1).count():
+            linked = linked.unionByName(_checked(texts, others, words_each, similarity))
     return least_members(linked).select(F.col("v").alias("doc_id"), F.col("least").alias("component_id"))
 
 
