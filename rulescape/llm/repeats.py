@@ -6,16 +6,19 @@ anchors.  Consecutive windows with one anchor make a *phrase*: the tokens from t
 one's end.  From there:
 
 1. Phrases are folded where they are read: of equal ones of a batch only the least document's travels, the others are
-   covered whole.  Equal means equal in length and in two independent 64-bit hashes of the content, 128 bits together.  The rest is dealt by anchor, so equal windows meet; equal phrases are covered whole but for the least
-   document's.
-2. Two phrases with one anchor that share a window but are not equal must agree on half of what a window holds besides
-   the anchor, to the left or to the right of it.  Only such phrases are *open*.
-3. Texts meet their covered ranges, by document.  Documents without open phrases are done; of the others, the open
-   phrases' contents travel once more and are compared in full.
+   covered whole.  Equal means equal in length and in two independent 64-bit hashes of the content, 128 bits together.
+   Each window holds half of what it holds besides the anchor to the left of it, or else to the right, so a phrase is a
+   *left half* (its first windows) and a *right half* (the others), each with the hash of the anchor and that context.
+   Halves are dealt by this hash, never by the anchor alone: a frequent anchor has very many different contexts.
+2. Equal phrases meet with their left halves (by content, without one) and are covered whole but for the least
+   document's.  Different phrases that share a window agree in the half that has it.  Only such halves are *open*.
+3. Texts meet their covered ranges, by document.  Documents without open halves are done; of the others, the open
+   halves' contents travel once more and are compared in full.
 4. The remaining documents meet what that gave.
 
-Everything that travels is packed in blobs per bucket, with bounded batches on either side; a passage in very many
-documents leaves a batch once, whatever the number of its copies.
+Everything that travels is packed in blobs per bucket, one bucket for each task, with bounded batches on either side; a
+passage in very many documents leaves a batch once, whatever the number of its copies.  Tasks unpack and compare in
+passes over a part of the contexts, so beside the blobs a task holds no more than a pass needs.
 """
 
 from __future__ import annotations
@@ -25,13 +28,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import as_bytes, partitions_for, release_shuffles, stash
 
 #: Bytes of text parsed together; bytes of one vectorised chunk.
 BATCH_BYTES, CHUNK = 6 << 20, 1 << 18
+#: Phrases that meet, and windows that are compared, in one pass of a task (more only if they have one context).
+MEET, COMPARE = 1 << 19, 1 << 19
 #: Bytes of input files for each shuffle partition.
 EACH = 10 << 20
 
@@ -71,9 +76,9 @@ class RangeHash:
         return mix((sums[stop] - sums[start]) * self.back[start] + (stop - start).astype(np.uint64) * MIX1)
 
 
-#: A phrase: document, first window's start, windows, and hashes of the anchor, its half contexts and, two independent ones
-#: that together name its content, the whole.
-PHRASE = ["doc", "start", "n", "key", "left", "right", "whole", "check"]
+#: A phrase: document, first window's start, windows, windows of the left half, hashes of the anchor with each half context
+#: (0 without such a half) and, two independent ones that together name its content, the whole.
+PHRASE = ["doc", "start", "n", "near", "left", "right", "whole", "check"]
 
 
 class Parser:
@@ -86,14 +91,14 @@ class Parser:
         raise NotImplementedError
 
     def phrases(self, pieces: list) -> dict[str, np.ndarray]:
-        """Phrases of several pieces at once: arrays piece, start (in the piece), n and the hashes."""
+        """Phrases of several pieces at once: arrays piece, start (in the piece), n, near and the hashes."""
         raise NotImplementedError
 
     def content(self, tokens, start: int, stop: int) -> bytes:
         raise NotImplementedError
 
-    def least_owners(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes]) -> np.ndarray:
-        """For each window of each content (counts of them, in order): the least doc in whose content it is."""
+    def in_lesser(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes], shift: int) -> np.ndarray:
+        """For each window of each content (counts of them, in order): whether a lesser doc's content has it too."""
         raise NotImplementedError
 
     def kept(self, tokens, covered: np.ndarray) -> bytes:
@@ -130,7 +135,7 @@ class Parser:
                 at += len(piece) - self.window + 1
         flush()
         if not found:
-            return {name: np.zeros(0, dtype=np.int64 if name in ("doc", "start", "n") else np.uint64) for name in PHRASE}
+            return {name: np.zeros(0, dtype=np.int64 if name in ("doc", "start", "n", "near") else np.uint64) for name in PHRASE}
         return {name: np.concatenate([f[name] for f in found]) for name in PHRASE}
 
 
@@ -165,9 +170,29 @@ def _unpack(blob: bytes, kinds: list[str]) -> list[np.ndarray]:
     return out
 
 
-_TRAVELS = ["<i8", "<u4", "<u1", "<u4", "<u4", "<u8", "<u8"]  # doc, start, n, left, right, whole, check
+_LEFTS = ["<i8", "<u4", "<u1", "<u1", "<u4", "<u8", "<u8"]  # doc, start, n, near, left, whole, check
+_RIGHTS = ["<i8", "<u4", "<u1", "<u4", "<u8"]  # doc, start, n (both of the half), right, whole
 _COVERS = ["<i8", "<u4", "<u4"]  # doc, start, stop
-_OPENS = ["<i8", "<u4", "<u1", "<u4"]  # doc, start, n, bucket
+_OPENS = ["<i8", "<u4", "<u1", "<u4"]  # doc, start, n, home
+_CONTENTS = ["<i8", "<u4", "<u1", "<u4", "<u4"]  # doc, start, n, home, length
+
+
+def _home(half: np.ndarray, whole: np.ndarray) -> np.ndarray:
+    """Where halves meet, 31 bits: their context's hash (which is odd); phrases without such a half meet by content."""
+    return np.where(half != 0, half.astype(np.uint32) >> np.uint32(1), (whole & _U(0x7FFFFFFF)).astype(np.uint32))
+
+
+class Owners:
+    """Which task owns a document; the same in numpy and SQL, and even whatever step the ids have."""
+
+    def __init__(self, parts: int) -> None:
+        self.parts, self.prime = parts, _prime(16 * parts)
+
+    def __call__(self, doc: np.ndarray) -> np.ndarray:
+        return doc % self.prime % self.parts
+
+    def column(self, name: str) -> Column:
+        return F.pmod(F.pmod(name, F.lit(self.prime)), F.lit(self.parts)).cast("int")
 
 
 def _by_bucket(bucket: np.ndarray, columns: list[np.ndarray]) -> Iterator[tuple[int, bytes]]:
@@ -193,8 +218,9 @@ def _rows(rows: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
 # ---------------------------------------------------------------- the four steps
 
 
-def _step1(parser: Parser, buckets: int, owners: int, shift: int):
-    """Documents to phrases (kind 1, by anchor) and to ranges that the batch itself shows covered (kind 0, by owner)."""
+def _step1(parser: Parser, buckets: int, owners: Owners, shift: int):
+    """Documents to phrases (kind 1, by left half; kind 2, those with a right half, by that) and to ranges that the batch
+    itself shows covered (kind 0, by owner)."""
 
     def emit(docs: list[int], texts: list[bytes]) -> pa.RecordBatch:
         got = _split_long(parser.parsed(docs, texts))
@@ -206,10 +232,13 @@ def _step1(parser: Parser, buckets: int, owners: int, shift: int):
         least = got["doc"][np.flatnonzero(fresh)][np.cumsum(fresh) - 1]
         again = got["doc"] >> shift != least >> shift
         stop = got["start"] + got["n"] - 1 + parser.window
-        rows = [(0, b, x) for b, x in _by_bucket(got["doc"][again] % owners, [got["doc"][again], got["start"][again].astype("<u4"), stop[again].astype("<u4")])]
-        kept = {name: column[~again] for name, column in got.items()}
-        columns = [kept["doc"], kept["start"].astype("<u4"), kept["n"].astype("<u1"), kept["left"].astype("<u4"), kept["right"].astype("<u4"), kept["whole"].astype("<u8"), kept["check"].astype("<u8")]
-        rows += [(1, b, x) for b, x in _by_bucket((kept["key"] % _U(buckets)).astype(np.int64), columns)]
+        rows = [(0, b, x) for b, x in _by_bucket(owners(got["doc"][again]), [got["doc"][again], got["start"][again].astype("<u4"), stop[again].astype("<u4")])]
+        doc, start, n, near, left, right, whole, check = (got[name][~again] for name in PHRASE)
+        columns = [doc, start.astype("<u4"), n.astype("<u1"), near.astype("<u1"), left.astype("<u4"), whole.astype("<u8"), check.astype("<u8")]
+        rows += [(1, b, x) for b, x in _by_bucket(_home(left, whole).astype(np.int64) % buckets, columns)]
+        two = np.flatnonzero(right)
+        columns = [doc[two], (start + near)[two].astype("<u4"), (n - near)[two].astype("<u1"), right[two].astype("<u4"), whole[two].astype("<u8")]
+        rows += [(2, b, x) for b, x in _by_bucket(_home(right[two], whole[two]).astype(np.int64) % buckets, columns)]
         return _rows(rows)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -228,45 +257,83 @@ def _step1(parser: Parser, buckets: int, owners: int, shift: int):
     return run
 
 
-def _step2(parser: Parser, owners: int, shift: int):
-    """Phrases that meet by anchor: covered whole (kind 0), or open (kind 1); both by owner."""
+def _joint(parts: list[list[np.ndarray]], kinds: list[str]) -> list[np.ndarray]:
+    return [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, dtype=k) for k in kinds]
+
+
+def _passes(blobs: list[bytes], kinds: list[str], half: int, whole: int, buckets: int) -> Iterator[list[np.ndarray]]:
+    """What the blobs hold, a part of the homes at a time."""
+    passes = 1 + sum(int.from_bytes(b[:4], "little") for b in blobs) // MEET
+    for number in range(passes):
+        parts = []
+        for blob in blobs:
+            columns = _unpack(blob, kinds)
+            if passes > 1:
+                mine = _home(columns[half], columns[whole]) // np.uint32(buckets) % np.uint32(passes) == number
+                columns = [c[mine] for c in columns]
+            parts.append(columns)
+        yield _joint(parts, kinds)
+
+
+def _leads(doc: np.ndarray, fresh: np.ndarray, shift: int) -> np.ndarray:
+    """Of phrases in order of content and document, with the first of each content: those of the content's least document."""
+    return doc >> shift == (doc[np.flatnonzero(fresh)] >> shift)[np.cumsum(fresh) - 1]
+
+
+def _mixed(doc: np.ndarray, half: np.ndarray, shift: int) -> np.ndarray:
+    """Places of the halves whose context is in another document, too."""
+    real = np.flatnonzero(half)
+    order = real[np.argsort(half[real], kind="stable")]
+    edge = np.append(True, np.diff(half[order]) != 0)[: len(order)]
+    first = np.flatnonzero(edge)
+    if not len(first):
+        return first
+    low, high = np.minimum.reduceat(doc[order], first), np.maximum.reduceat(doc[order], first)
+    return order[(low >> shift != high >> shift)[np.cumsum(edge) - 1]]
+
+
+def _step2(parser: Parser, buckets: int, owners: Owners, shift: int):
+    """Halves that meet by context: phrases covered whole (kind 0), or open halves (kind 1); both by owner."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, homes = [], []
+        lefts, rights = [], []
         for batch in batches:
             passed = []
             for kind, bucket, blob in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
                 if kind == 0:
                     passed.append((0, bucket, blob))
                 else:
-                    parts.append(_unpack(blob, _TRAVELS))
-                    homes.append(np.full(len(parts[-1][0]), bucket, dtype="<u4"))
+                    (lefts if kind == 1 else rights).append(blob)
             if passed:
                 yield _rows(passed)
-        if not parts:
-            return
-        doc, start, n, left, right, whole, check = (np.concatenate(c) for c in zip(*parts, strict=True))
-        home = np.concatenate(homes)
-        del parts, homes
-        order = np.lexsort((doc, n, check, whole))
-        doc, start, n, left, right, whole, check, home = (c[order] for c in (doc, start, n, left, right, whole, check, home))
-        fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(check) != 0) | (np.diff(n) != 0))
-        group = np.cumsum(fresh) - 1
-        again = doc >> shift != doc[np.flatnonzero(fresh)][group] >> shift
-        stop = start.astype(np.int64) + n - 1 + parser.window
-        yield _rows([(0, b, x) for b, x in _by_bucket(doc[again] % owners, [doc[again], start[again], stop[again].astype("<u4")])])
-        lead = np.flatnonzero(~again)
-        open_ = np.zeros(len(lead), dtype=bool)
-        for half in (left[lead], right[lead]):
-            side = np.lexsort((doc[lead], half))
-            h, d = half[side], doc[lead][side]
-            edge = np.append(True, np.diff(h) != 0)
-            first = np.flatnonzero(edge)
-            low, high = np.minimum.reduceat(d, first), np.maximum.reduceat(d, first)
-            mixed = ((low >> shift != high >> shift) & (h[first] != 0))[np.cumsum(edge) - 1]
-            open_[side[mixed]] = True
-        lead = lead[open_]
-        yield _rows([(1, b, x) for b, x in _by_bucket(doc[lead] % owners, [doc[lead], start[lead], n[lead], home[lead]])])
+        covers, opens = [], []
+        for columns in _passes(lefts, _LEFTS, 4, 5, buckets):
+            doc, start, n, near, left, whole, check = columns
+            if not len(doc):
+                continue
+            order = np.lexsort((doc, n, check, whole))
+            doc, start, n, near, left, whole, check = (c[order] for c in columns)
+            fresh = np.append(True, (np.diff(whole) != 0) | (np.diff(check) != 0) | (np.diff(n) != 0))
+            lead = _leads(doc, fresh, shift)
+            covers.append([doc[~lead], start[~lead], (start[~lead].astype(np.int64) + n[~lead] - 1 + parser.window).astype("<u4")])
+            lead = np.flatnonzero(lead)
+            lead = lead[_mixed(doc[lead], left[lead], shift)]
+            opens.append([doc[lead], start[lead], near[lead], _home(left[lead], whole[lead])])
+        lefts.clear()
+        for columns in _passes(rights, _RIGHTS, 3, 4, buckets):
+            doc, start, n, right, whole = columns
+            if not len(doc):
+                continue
+            order = np.lexsort((doc, whole))
+            doc, start, n, right, whole = (c[order] for c in columns)
+            lead = np.flatnonzero(_leads(doc, np.append(True, np.diff(whole) != 0), shift))
+            lead = lead[_mixed(doc[lead], right[lead], shift)]
+            opens.append([doc[lead], start[lead], n[lead], _home(right[lead], whole[lead])])
+        rows = []
+        for kind, parts, kinds in ((0, covers, _COVERS), (1, opens, _OPENS)):
+            found = _joint(parts, kinds)
+            rows += [(kind, b, x) for b, x in _by_bucket(owners(found[0]), found)]
+        yield _rows(rows)
 
     return run
 
@@ -282,8 +349,7 @@ class _Owned:
     """What one owner bucket has gathered for its documents, by document."""
 
     def __init__(self, blobs: list[bytes], kinds: list[str]) -> None:
-        parts = [_unpack(b, kinds) for b in blobs]
-        columns = [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.zeros(0, dtype=k) for k in kinds]
+        columns = _joint([_unpack(b, kinds) for b in blobs], kinds)
         order = np.argsort(columns[0], kind="stable")
         self.doc, *self.rest = (c[order] for c in columns)
 
@@ -293,15 +359,15 @@ class _Owned:
 
 
 def _step3(parser: Parser, phrase_buckets: int):
-    """Owner buckets in order, each with its ranges (kind 0) and open phrases (kind 1) before its documents (kind 2).
+    """Owner buckets in order, each with its ranges (kind 0) and open halves (kind 1) before its documents (kind 2).
 
-    Gives finished documents (0), documents to be finished with the ranges known (1), and contents of open phrases (2).
+    Gives finished documents (0), documents to be finished with the ranges known (1), and contents of open halves (2).
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, covers, opens, ready = None, [], [], None
         out: list[tuple] = []
-        contents: dict[int, list[tuple[int, int, int, bytes]]] = {}
+        contents: dict[int, list[tuple[int, int, int, int, bytes]]] = {}
         size = 0
 
         def batch_of(rows: list[tuple]) -> pa.RecordBatch:
@@ -331,9 +397,9 @@ def _step3(parser: Parser, phrase_buckets: int):
                 begin, n, home = ready[1].of(doc)
                 if len(begin):
                     tokens = parser.tokens(text)
-                    for s, count, b in zip(begin.tolist(), n.tolist(), home.tolist(), strict=True):
+                    for s, count, h in zip(begin.tolist(), n.tolist(), home.tolist(), strict=True):
                         content = parser.content(tokens, s, s + count - 1 + parser.window)
-                        contents.setdefault(b % phrase_buckets, []).append((doc, s, count, content))
+                        contents.setdefault(h % phrase_buckets, []).append((doc, s, count, h, content))
                         size += len(content)
                     out.append((1, doc, None, None, None, None, at, text.decode("utf-8", "replace"), _pack([np.full(len(start), doc, "<i8"), start.astype("<u4"), stop.astype("<u4")])))
                 else:
@@ -347,10 +413,10 @@ def _step3(parser: Parser, phrase_buckets: int):
     return run
 
 
-def _pack_contents(rows: list[tuple[int, int, int, bytes]]) -> bytes:
-    doc, start, n, content = zip(*rows, strict=True)
+def _pack_contents(rows: list[tuple[int, int, int, int, bytes]]) -> bytes:
+    doc, start, n, home, content = zip(*rows, strict=True)
     lengths = np.array([len(c) for c in content], dtype="<u4")
-    return _pack([np.array(doc, "<i8"), np.array(start, "<u4"), np.array(n, "<u1"), lengths]) + b"".join(content)
+    return _pack([np.array(doc, "<i8"), np.array(start, "<u4"), np.array(n, "<u1"), np.array(home, "<u4"), lengths]) + b"".join(content)
 
 
 def _outcome(parser: Parser, text: bytes, start: np.ndarray, stop: np.ndarray) -> tuple[int, int, int, str]:
@@ -366,37 +432,54 @@ def _outcome(parser: Parser, text: bytes, start: np.ndarray, stop: np.ndarray) -
     return count, int(covered.sum()), spans, hashlib.sha256(parser.kept(tokens, covered)).hexdigest()
 
 
-def _step4(parser: Parser, owners: int, shift: int):
-    """Contents of open phrases, compared in full: ranges covered by windows of lesser documents (kind 0, by owner)."""
+def _step4(parser: Parser, owners: Owners, shift: int):
+    """Contents of open halves, compared in full: ranges covered by windows of lesser documents (kind 0, by owner)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        docs, starts, counts, contents = [], [], [], []
+        parts, bodies = [], []
         for batch in batches:
             for blob in batch.column(1).to_pylist():
-                doc, start, n, lengths = _unpack(blob, ["<i8", "<u4", "<u1", "<u4"])
-                at = len(blob) - int(lengths.sum())
-                docs.append(doc)
-                starts.append(start)
-                counts.append(n)
-                for length in lengths.tolist():
-                    contents.append(blob[at : at + length])
-                    at += length
-        if not docs:
+                parts.append(_unpack(blob, _CONTENTS))
+                bodies.append(blob[len(blob) - int(parts[-1][4].sum()) :])
+        if not parts:
             return
-        doc, start, count = np.concatenate(docs), np.concatenate(starts).astype(np.int64), np.concatenate(counts).astype(np.int64)
-        least = parser.least_owners(doc, count, contents)
-        owner = np.repeat(doc, count)
-        place = np.repeat(start - np.append(0, np.cumsum(count)[:-1]), count) + np.arange(int(count.sum()))
-        hit = np.flatnonzero(least >> shift < owner >> shift)
-        if len(hit):
-            # Neighbouring windows of one phrase make one range.
-            apart = (np.diff(hit) != 1) | (np.diff(place[hit]) != 1) | (np.diff(owner[hit]) != 0)
-            first, last = hit[np.append(True, apart)], hit[np.append(apart, True)]
-            yield _rows([(0, b, x) for b, x in _by_bucket(owner[first] % owners, [owner[first], place[first].astype("<u4"), (place[last] + parser.window).astype("<u4")])])
+        doc, start, count, home, length = (c.astype(np.int64) for c in _joint(parts, _CONTENTS))
+        raw = b"".join(bodies)
+        del parts, bodies
+        order = np.argsort(home, kind="stable")
+        doc, start, count, at, length, home = (c[order] for c in (doc, start, count, np.cumsum(length) - length, length, home))
+        found = []
+        for a, b in _slices(np.append(True, np.diff(home) != 0), count, COMPARE):
+            contents = [raw[i:j] for i, j in zip(at[a:b].tolist(), (at[a:b] + length[a:b]).tolist(), strict=True)]
+            hit = np.flatnonzero(parser.in_lesser(doc[a:b], count[a:b], contents, shift))
+            if not len(hit):
+                continue
+            before = np.cumsum(count[a:b]) - count[a:b]
+            of = np.searchsorted(before, hit, side="right") - 1
+            place = start[a:b][of] + hit - before[of]
+            # Neighbouring windows of one half make one range.
+            apart = (np.diff(hit) != 1) | (np.diff(of) != 0)
+            first, last = np.append(True, apart), np.append(apart, True)
+            found.append([doc[a:b][of[first]], place[first].astype("<u4"), (place[last] + parser.window).astype("<u4")])
+        if found:
+            columns = _joint(found, _COVERS)
+            yield _rows([(0, x, y) for x, y in _by_bucket(owners(columns[0]), columns)])
 
     return run
 
 
+def _slices(fresh: np.ndarray, sizes: np.ndarray, limit: int) -> Iterator[tuple[int, int]]:
+    """Ranges of whole groups (fresh marks the first of each) that hold up to the limit in all, or one group."""
+    first = np.flatnonzero(fresh)
+    ends = np.append(first[1:], len(fresh))[: len(first)]
+    total = np.cumsum(sizes)[ends - 1]
+    a = done = 0
+    while a < len(first):
+        b = max(int(np.searchsorted(total, done + limit, side="right")), a + 1)
+        yield int(first[a]), int(ends[b - 1])
+        a, done = b, int(total[b - 1])
+
+
 def _prime(least: int) -> int:
     while any(least % p == 0 for p in range(2, int(least**0.5) + 1)):
         least += 1
@@ -433,22 +516,22 @@ def covered_by_lesser(docs: DataFrame, parser: Parser, id_col: str, text_col: st
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
     parts = partitions_for(rows, EACH)
     rows, shift = _numbered(rows)
-    owners, buckets = _prime(3 * parts), 3 * parts
-    met = rows.mapInArrow(_step1(parser, buckets, owners, shift), BLOBS).repartition(parts, "kind", "bucket").mapInArrow(_step2(parser, owners, shift), BLOBS)
+    owners = Owners(parts)
+    met = rows.mapInArrow(_step1(parser, parts, owners, shift), BLOBS).repartitionById(parts, "bucket").mapInArrow(_step2(parser, parts, owners, shift), BLOBS)
     met = stash(met, "repeat-met", compact=True)
     release_shuffles(spark)
 
     def joined(found: DataFrame, texts: DataFrame) -> DataFrame:
         empty = [F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("text")]
         both = found.select("bucket", "kind", *empty, "blob").unionByName(texts.select("bucket", F.lit(2).alias("kind"), "doc_id", "text", "blob"))
-        return both.repartition(parts, "bucket").sortWithinPartitions("bucket", "kind")
+        return both.repartitionById(parts, "bucket").sortWithinPartitions("bucket", "kind")
 
-    texts = rows.select(F.pmod("doc_id", F.lit(owners)).cast("int").alias("bucket"), "doc_id", "text", F.lit(None).cast("binary").alias("blob"))
-    step = stash(joined(met, texts).mapInArrow(_step3(parser, buckets), DONE), "repeat-step")
+    texts = rows.select(owners.column("doc_id").alias("bucket"), "doc_id", "text", F.lit(None).cast("binary").alias("blob"))
+    step = stash(joined(met, texts).mapInArrow(_step3(parser, parts), DONE), "repeat-step")
     release_shuffles(spark)
-    contents = step.where("kind = 2").select("bucket", "blob").repartition(parts, "bucket")
+    contents = step.where("kind = 2").select("bucket", "blob").repartitionById(parts, "bucket")
     found = contents.mapInArrow(_step4(parser, owners, shift), BLOBS)
-    rest = joined(found, step.where("kind = 1").select("bucket", "doc_id", "text", "blob")).mapInArrow(_step3(parser, buckets), DONE)
+    rest = joined(found, step.where("kind = 1").select("bucket", "doc_id", "text", "blob")).mapInArrow(_step3(parser, parts), DONE)
     wanted = ["doc_id", "n_tokens", "n_removed", "n_spans", "kept_sha256"]
     done = step.where("kind = 0").select(*wanted).unionByName(rest.where("kind = 0").select(*wanted))
     return done.withColumn("doc_id", F.shiftright("doc_id", shift)) if shift else done

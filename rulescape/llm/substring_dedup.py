@@ -127,9 +127,10 @@ class WordPhrases(Parser):
             out[inside] = (self.hashes[0].of(sums[0], a[inside], b[inside]) >> _U(32)) | _U(1)
             return out
 
+        near = np.clip(low - side - start + 1, 0, count)
         return {
-            "piece": piece, "start": start - firsts[piece], "n": count, "key": self.hashes[0].of(sums[0], low, high),
-            "left": half(low - side, high), "right": half(low, high + side),
+            "piece": piece, "start": start - firsts[piece], "n": count, "near": near,
+            "left": np.where(near > 0, half(low - side, high), _U(0)), "right": np.where(near < count, half(low, high + side), _U(0)),
             "whole": self.hashes[1].of(sums[1], start, stop), "check": self.hashes[0].of(sums[0], start, stop),
         }
 
@@ -158,9 +159,9 @@ class WordPhrases(Parser):
     def content(self, tokens: list[bytes], start: int, stop: int) -> bytes:
         return b" ".join(tokens[start:stop])
 
-    def least_owners(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes]) -> np.ndarray:
+    def in_lesser(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes], shift: int) -> np.ndarray:
         window = self.window
-        owner = np.repeat(docs, counts)
+        owner = np.repeat(docs >> shift, counts)
         words = [c.split(b" ") for c in contents]
         codes = np.fromiter((self.codes[w] for ws in words for w in ws), dtype=np.uint64)
         firsts = np.cumsum([0, *map(len, words)])[:-1]
@@ -169,7 +170,7 @@ class WordPhrases(Parser):
         order = np.argsort(code, kind="stable")
         same = np.diff(code[order]) == 0
         again = np.flatnonzero(np.append(same, False) | np.append(False, same))
-        least = owner.copy()
+        covered = np.zeros(len(owner), dtype=bool)
         content_of = np.repeat(np.arange(len(words)), counts)
         first_of = np.repeat(np.cumsum(counts) - counts, counts)
         lowest: dict[bytes, int] = {}
@@ -183,8 +184,8 @@ class WordPhrases(Parser):
             if lowest.get(key, doc) >= doc:
                 lowest[key] = doc
         for w, key in keys:
-            least[w] = lowest[key]
-        return least
+            covered[w] = lowest[key] < owner[w]
+        return covered
 
     def kept(self, tokens: list[bytes], covered: np.ndarray) -> bytes:
         if not covered.any():

@@ -16,7 +16,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 
-from .repeats import MIX1, Parser, RangeHash, covered_by_lesser, mix
+from .repeats import CHUNK, COMPARE, MIX1, Parser, RangeHash, _slices, covered_by_lesser, mix
 
 #: Bytes under the rolling hash; bits that hold a place beside a hash.
 GRAM, PLACE = 8, 28
@@ -78,50 +78,57 @@ class BytePhrases(Parser):
             out[inside] = (self.hashes[0].of(sums[0], a[inside], b[inside]) >> _U(32)) | _U(1)
             return out
 
+        near = np.clip(trigger - side - start + 1, 0, count)
         return {
-            "piece": piece, "start": start - firsts[piece], "n": count, "key": gram[trigger],
-            "left": half(trigger - side, trigger + GRAM), "right": half(trigger, trigger + GRAM + side),
+            "piece": piece, "start": start - firsts[piece], "n": count, "near": near,
+            "left": np.where(near > 0, half(trigger - side, trigger + GRAM), _U(0)), "right": np.where(near < count, half(trigger, trigger + GRAM + side), _U(0)),
             "whole": self.hashes[1].of(sums[1], start, stop), "check": self.hashes[0].of(sums[0], start, stop),
         }
 
     def content(self, tokens: bytes, start: int, stop: int) -> bytes:
         return tokens[start:stop]
 
-    def least_owners(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes]) -> np.ndarray:
+    def in_lesser(self, docs: np.ndarray, counts: np.ndarray, contents: list[bytes], shift: int) -> np.ndarray:
         window = self.window
         raw = np.frombuffer(b"".join(contents), dtype=np.uint8)
-        firsts = np.cumsum([0, *map(len, contents)])[:-1]
-        total = int(counts.sum())
-        at = np.arange(total) + np.repeat(firsts - (np.cumsum(counts) - counts), counts)
-        owner = np.repeat(docs, counts)
-        sums = self.hashes[0].sums(self.tables[0][raw])
-        code = self.hashes[0].of(sums, at, at + window)
+        lengths = np.array([len(c) for c in contents])
+        firsts, before = np.cumsum(lengths) - lengths, np.cumsum(counts) - counts
+        code = np.empty(int(counts.sum()), dtype=np.uint64)
+        for a, b in _slices(np.ones(len(contents), bool), lengths, CHUNK):
+            sums = self.hashes[0].sums(self.tables[0][raw[firsts[a] : firsts[b - 1] + lengths[b - 1]]])
+            of = np.repeat(np.arange(a, b), counts[a:b])
+            at = np.arange(before[a], before[a] + len(of)) - before[of] + firsts[of] - firsts[a]
+            code[before[a] : before[a] + len(of)] = self.hashes[0].of(sums, at, at + window)
         # Only windows whose hash comes again can be equal to another.
         order = np.argsort(code, kind="stable")
-        same = np.diff(code[order]) == 0
-        again = order[np.append(same, False) | np.append(False, same)]
-        least = owner.copy()
-        if not len(again):
-            return least
-        # The suffix array of these, to the window's depth: eight bytes at a time, from the last to the first.
+        code = code[order]
+        same = np.diff(code) == 0
+        many = np.append(same, False) | np.append(False, same)
+        again, code = order[many], code[many]
+        covered = np.zeros(len(order), dtype=bool)
+        del order, same, many
+        # The suffix array of these, to the window's depth, hash by hash: eight bytes at a time, from the last to the first.
         words = -(-window // 8)
         padded = np.append(raw, np.zeros(8 * words, dtype=np.uint8))
-        keys = []
-        for k in range(words):
-            value = np.zeros(len(again), dtype=np.uint64)
-            for b in range(8):
-                byte = padded[at[again] + 8 * k + b] if 8 * k + b < window else np.zeros(len(again), np.uint8)
-                value = (value << _U(8)) | byte.astype(np.uint64)
-            keys.append(value)
-        array = np.lexsort(keys[::-1])
-        differ = np.zeros(len(array) - 1, dtype=bool)
-        for value in keys:
-            differ |= np.diff(value[array]) != 0
-        edge = np.append(True, differ)
-        sorted_at = again[array]
-        lowest = np.minimum.reduceat(owner[sorted_at], np.flatnonzero(edge))
-        least[sorted_at] = lowest[np.cumsum(edge) - 1]
-        return least
+        for a, b in _slices(np.append(True, np.diff(code) != 0)[: len(code)], np.ones(len(code), np.int64), COMPARE):
+            mine = again[a:b]
+            of = np.searchsorted(before, mine, side="right") - 1
+            at, owner = firsts[of] + mine - before[of], docs[of] >> shift
+            keys = []
+            for k in range(words):
+                value = np.zeros(len(mine), dtype=np.uint64)
+                for i in range(8):
+                    byte = padded[at + 8 * k + i] if 8 * k + i < window else np.zeros(len(mine), np.uint8)
+                    value = (value << _U(8)) | byte.astype(np.uint64)
+                keys.append(value)
+            array = np.lexsort(keys[::-1])
+            differ = np.zeros(len(array) - 1, dtype=bool)
+            for value in keys:
+                differ |= np.diff(value[array]) != 0
+            edge = np.append(True, differ)
+            least = np.minimum.reduceat(owner[array], np.flatnonzero(edge))
+            covered[mine[array]] = least[np.cumsum(edge) - 1] < owner[array]
+        return covered
 
     def kept(self, tokens: bytes, covered: np.ndarray) -> bytes:
         return np.frombuffer(tokens, dtype=np.uint8)[~covered].tobytes() if covered.any() else tokens
