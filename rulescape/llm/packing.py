@@ -24,14 +24,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import partitions_for, stash
+from .common import partitions_for, stash, text_runs, tidied
 
 CAPACITY = 2048
 #: Bounds of the search, all parameters of ``complete_bins``: undominated fillings tried around one largest piece, steps that
 #: enumerate them, and branches in all.  Beyond them the best packing known stands; it is never worse than best fit.
 FILLINGS, STEPS, BRANCHES = 12, 360, 256
-#: Different words of a generation whose ids a worker remembers; two generations take some 250 MB at most.
+#: Different words of a generation whose ids a worker remembers; two generations take some 130 MB at most.
 REMEMBERED = 600_000
+#: Texts that a worker takes up at once: rows, and bytes unless one text alone has more.  Split into words, a text takes some
+#: ten times its bytes, so a whole Arrow batch (10,000 texts) would take more than all that is remembered.
+RUN_ROWS, RUN_BYTES = 512, 1 << 20
 
 
 # ---------------------------------------------------------------- solving a table of counts
@@ -320,12 +323,11 @@ def tokenised_pieces(docs: DataFrame, tokenizer_path: str, capacity: int, id_col
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)][: 5 + with_ids], names)
 
         for batch in batches:
-            docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for at in range(0, len(docs), 512):
-                yield some(docs[at : at + 512], texts[at : at + 512])
+            for at, n in text_runs(batch.column(1), RUN_ROWS, RUN_BYTES):
+                yield some(*(batch.column(i).slice(at, n).to_pylist() for i in range(2)))
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL")
-    return rows.mapInArrow(run, PIECES + (", ids binary" if with_ids else ""))
+    return rows.mapInArrow(tidied(run), PIECES + (", ids binary" if with_ids else ""))
 
 
 # ---------------------------------------------------------------- places
